@@ -10,6 +10,7 @@ from .common import table
 from .decontaminate import contamination
 from .near_duplicates import near_duplicates
 from .quality import judge, learn_rules
+from .url_filter import judge_urls
 
 
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -20,6 +21,10 @@ def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return judge_urls(table(spark, sf_dir, "pages"))
+
+
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return judge(docs, learn_rules(docs, table(spark, sf_dir, "labels")))
@@ -29,6 +34,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_near_duplicates": op2_near_duplicates,
         "op3_decontaminate": op3_decontaminate,
+        "op4_url_filter": op4_url_filter,
         "op6_quality_rules": op6_quality_rules,
     }
 
@@ -63,5 +69,27 @@ FROM dw d LEFT JOIN marked m USING (doc_id) LEFT JOIN found f USING (doc_id)
 """
 
 
+OP4_SQL = r"""
+WITH parts AS (
+  SELECT page_id,
+         CASE WHEN url LIKE '%://%' THEN
+           translate(regexp_extract(substr(url, strpos(url, '://') + 3), '^[^/?#]*'),
+                     'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') ELSE '' END AS host,
+         CASE WHEN url LIKE '%://%' THEN
+           regexp_extract(substr(url, strpos(url, '://') + 3), '^[^/?#]*([^?#]*)', 1) ELSE '' END AS path
+  FROM pages),
+rules(rule, verdict, rh, rp) AS (VALUES
+  ('com/', 'allow', 'com', '/'), ('example.com/en/', 'block', 'example.com', '/en/'),
+  ('www.example.com/en/', 'allow', 'www.example.com', '/en/'), ('net/es/', 'block', 'net', '/es/'),
+  ('net/fr/', 'block', 'net', '/fr/')),
+met AS (
+  SELECT page_id, rule, verdict, row_number() OVER (PARTITION BY page_id ORDER BY length(rule) DESC) AS r
+  FROM parts JOIN rules ON (host = rh OR ends_with(host, '.' || rh))
+       AND starts_with(CASE WHEN path = '' THEN '/' ELSE path END, rp))
+SELECT p.page_id, p.host, p.path, m.rule, coalesce(m.verdict, 'allow') AS verdict
+FROM parts p LEFT JOIN met m ON p.page_id = m.page_id AND m.r = 1
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op3_decontaminate": OP3_SQL}
+    return {"op3_decontaminate": OP3_SQL, "op4_url_filter": OP4_SQL}
