@@ -11,6 +11,7 @@ from .common import table
 from .decontaminate import contamination
 from .near_duplicates import near_duplicates
 from .quality import judge, learn_rules
+from .toxicity import learn, score
 from .url_filter import judge_urls
 from .warc import read_warc, write_warc
 
@@ -40,6 +41,11 @@ def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(docs, learn_rules(docs, table(spark, sf_dir, "labels")))
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return score(docs, learn(docs, table(spark, sf_dir, "labels")))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_warc": op1_warc,
@@ -47,6 +53,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_decontaminate": op3_decontaminate,
         "op4_url_filter": op4_url_filter,
         "op6_quality_rules": op6_quality_rules,
+        "op10_toxicity": op10_toxicity,
     }
 
 
