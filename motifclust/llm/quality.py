@@ -214,9 +214,10 @@ def learn_rules(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", t
     text = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     # the labelled side is bounded by max_labelled rows of two numbers, whatever the corpus
     joined = text.join(F.broadcast(chosen), "id").select("id", "good", statistics(F.col("text")).alias("s"))
-    joined = joined.filter(F.col("s.n_words") >= MIN_WORDS)
     f = features(F.col("s"))
-    rows = joined.select("id", "good", *(f[k].cast("double").alias(k) for k in FEATURES)).orderBy(F.xxhash64("id"), "id").limit(max_labelled).collect()
+    found = joined.select("id", "good", F.col("s.n_words").alias("n_words"), *(f[k].cast("double").alias(k) for k in FEATURES))
+    # too short texts are left out here: as a filter of the plan that would be judged before the join, on every document
+    rows = [r for r in found.orderBy(F.xxhash64("id"), "id").limit(max_labelled).collect() if r["n_words"] >= MIN_WORDS]
     x = {k: np.array([r[k] for r in rows], float) for k in FEATURES}
     return fit_rules(x, np.array([r["good"] == 0 for r in rows], bool))
 
