@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from ..scratch import fresh_path
 from .common import table
 from .decontaminate import contamination
+from .exact_substrings import remove_repeats
 from .near_duplicates import near_duplicates
 from .quality import judge, learn_rules
 from .toxicity import learn, score
@@ -41,6 +42,10 @@ def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(docs, learn_rules(docs, table(spark, sf_dir, "labels")))
 
 
+def op9_exact_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return score(docs, learn(docs, table(spark, sf_dir, "labels")))
@@ -53,6 +58,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_decontaminate": op3_decontaminate,
         "op4_url_filter": op4_url_filter,
         "op6_quality_rules": op6_quality_rules,
+        "op9_exact_substrings": op9_exact_substrings,
         "op10_toxicity": op10_toxicity,
     }
 
