@@ -5,12 +5,12 @@ sets form a class, and only class representatives go on. A representative
 retains its K least hashes. Inverted lists of retained values generate pairs,
 but first each class keeps only its rarest ones: a pair at the threshold shares
 at least ``least_overlap`` of its retained values (the chance that it does not is
-below 1e-8), so the rarest ``shared - least_overlap + 1`` of both must meet.
+about 1e-8), so the rarest ``shared - least_overlap + 1`` of both must meet.
 Pairs then pass an estimate on the union of both sketches and are confirmed by
 the Jaccard index of the full sets.
 
 No list is expanded into all its pairs. Its members are first held against two
-hubs of the list; the confirmed links give components; and only then members
+hubs of the list (its least id, and the member that shares most values); the confirmed links give components; and only then members
 outside the commonest component of a list are held against the members of other
 components. Every pair of different components that shares a list is therefore
 tested, while a group of thousands of copies costs a few rows a member.
@@ -39,9 +39,9 @@ from .common import LOWER_ASCII, slices
 
 SHINGLE = 5
 PERCENT = 75
-K = 24
-#: Retained values that two sketches at the threshold share at least: P(fewer of 24 at 0.75 each) < 1e-8.
-LEAST_OVERLAP = 5
+K = 48
+#: Retained values that two sketches at the threshold share at least: P(fewer of 48 at 0.75 each) is about 1e-8.
+LEAST_OVERLAP = 18
 #: Ids that may be broadcast (8 bytes each) to pick the texts to verify; beyond it the pick is a shuffled join.
 BROADCAST_IDS = 500_000
 
@@ -154,15 +154,16 @@ def near_duplicates(
     classes = materialize(classes, "classes")
     named = classes.filter("rep IS NOT NULL")
 
-    values = named.select("rep", "n", F.explode("sketch").alias("v"))
+    values = named.select("rep", F.explode("sketch").alias("v"))
     often = values.groupBy("v").agg(F.count("*").alias("df")).filter("df > 1")
     shared = values.join(often, "v")
     by_rep = Window.partitionBy("rep")
     ranked = shared.select("*", F.count("*").over(by_rep).alias("s"), F.row_number().over(by_rep.orderBy("df", "v")).alias("r"))
-    lists = materialize(ranked.filter(F.col("r") <= F.col("s") - _least_overlap(F.col("n"), percent) + 1).select("v", "rep", "n"), "lists")
+    ranked = ranked.join(named.select("rep", "n"), "rep")
+    lists = materialize(ranked.filter(F.col("r") <= F.col("s") - _least_overlap(F.col("n"), percent) + 1).select("v", "rep", "n", "s"), "lists")
 
     hubs = lists.groupBy("v").agg(
-        F.min(F.struct("rep", "n")).alias("h1"), F.min(F.struct(F.xxhash64("rep").alias("x"), "rep", "n")).alias("h2"), F.count("*").alias("c")
+        F.min(F.struct("rep", "n")).alias("h1"), F.max(F.struct("s", "rep", "n")).alias("h2"), F.count("*").alias("c")
     ).filter("c > 1").select("v", F.explode(F.array(F.struct("h1.rep", "h1.n"), F.struct("h2.rep", "h2.n"))).alias("h"))
     starred = lists.join(hubs, "v").filter(F.col("h.rep") != F.col("rep")).filter(_similar_size(F.col("n"), F.col("h.n"), percent))
     first = materialize(starred.select(F.least("rep", "h.rep").alias("a"), F.greatest("rep", "h.rep").alias("b")).distinct(), "first")
