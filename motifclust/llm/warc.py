@@ -33,7 +33,6 @@ import pyarrow as pa
 from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from .common import slices
 
@@ -151,11 +150,13 @@ def write_warc(
     width = max(1, -(-(high - low + 1) // BINS))
     numbered = f"coalesce(cast((cast(page_id as decimal(38,0)) - {low}) div {width} as int), 0)"
     weights = slim.groupBy(F.expr(numbered).alias("bin")).agg(F.sum(F.col("size") + RECORD_OVERHEAD).alias("w"))
-    # at most BINS rows, so one window over all of them and a broadcast are bounded
-    before = F.sum("w").over(Window.orderBy("bin").rowsBetween(Window.unboundedPreceding, -1))
-    shards = weights.select("bin", F.floor(F.coalesce(before, F.lit(0)) / shard_bytes).cast("int").alias("shard")).collect()
-    count = max((r["shard"] for r in shards), default=0) + 1
-    borders = F.broadcast(spark.createDataFrame([(r["bin"], r["shard"]) for r in shards], "bin int, shard int"))
+    # at most BINS rows come to the driver, and at most BINS rows are broadcast
+    shards, total = [], 0
+    for r in sorted(weights.collect(), key=lambda r: r["bin"]):
+        shards.append((r["bin"], total // shard_bytes))
+        total += r["w"]
+    count = max((s for _, s in shards), default=0) + 1
+    borders = F.broadcast(spark.createDataFrame(shards, "bin int, shard int"))
 
     again = slim.filter((F.col("size") >= least_shared) & F.col("page_id").isNotNull())
     firsts = again.groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("c")).filter("c > 1").drop("c")
