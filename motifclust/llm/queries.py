@@ -10,7 +10,9 @@ from ..scratch import fresh_path
 from .common import table
 from .decontaminate import contamination
 from .exact_substrings import remove_repeats
+from .line_templates import dedup_lines
 from .near_duplicates import near_duplicates
+from .packing import pack_documents
 from .quality import judge, learn_rules
 from .toxicity import learn, score
 from .url_filter import judge_urls
@@ -37,11 +39,19 @@ def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge_urls(table(spark, sf_dir, "pages"))
 
 
+def op5_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dedup_lines(table(spark, sf_dir, "documents")).drop("text")
+
+
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return judge(docs, learn_rules(docs, table(spark, sf_dir, "labels")))
 
 
+def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack_documents(table(spark, sf_dir, "documents")).drop("row")
+
+
 def op9_exact_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents"))
 
@@ -57,7 +67,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_near_duplicates": op2_near_duplicates,
         "op3_decontaminate": op3_decontaminate,
         "op4_url_filter": op4_url_filter,
+        "op5_line_templates": op5_line_templates,
         "op6_quality_rules": op6_quality_rules,
+        "op8_packing": op8_packing,
         "op9_exact_substrings": op9_exact_substrings,
         "op10_toxicity": op10_toxicity,
     }
