@@ -10,6 +10,7 @@ from ..scratch import fresh_path
 from .common import table
 from .decontaminate import contamination
 from .exact_substrings import remove_repeats
+from .language_model import score_documents
 from .line_templates import dedup_lines
 from .near_duplicates import near_duplicates
 from .packing import pack_documents
@@ -48,6 +49,10 @@ def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(docs, learn_rules(docs, table(spark, sf_dir, "labels")))
 
 
+def op7_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_documents(table(spark, sf_dir, "documents"))
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents")).drop("row")
 
@@ -69,6 +74,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_url_filter": op4_url_filter,
         "op5_line_templates": op5_line_templates,
         "op6_quality_rules": op6_quality_rules,
+        "op7_language_model": op7_language_model,
         "op8_packing": op8_packing,
         "op9_exact_substrings": op9_exact_substrings,
         "op10_toxicity": op10_toxicity,
