@@ -1,11 +1,11 @@
 """Removal of repeated substrings by suffix arrays over shards of candidate text.
 
-A 400-byte string that starts at two places holds, at both, the same anchor: a
-32-byte gram whose hash is least in some window of grams, chosen by the text
-around it alone. So only anchors that occur twice need a closer look. Anchors
-whose whole surroundings (everything that a 400-byte string through them can
-reach) are equal settle at once. The others give one snippet for each different
-surrounding; all snippets of an anchor go to one shard, whose suffix array and
+A 400-byte string that starts at two places falls, at both, to the same anchor:
+of its 200-byte grams the one with the least hash, a choice made by the string
+alone. So only anchors whose gram occurs twice need a closer look. Where all
+surroundings (the strings that fall to the anchor) are equal they settle at once;
+where neither the text just before nor just after the gram has company, nothing
+is common. The others give one snippet for each different surrounding; all snippets of an anchor go to one shard, whose suffix array and
 permuted common prefixes tell which 400-byte strings start at two places. Spans
 go back to every occurrence of the surrounding.
 
@@ -33,17 +33,19 @@ from .common import slices
 from .suffix_array import permuted_prefixes, sort_suffixes
 
 LENGTH = 400
-GRAM = 32
-SHARD_BYTES = 4 << 20
+GRAM = 200
+SHARD_BYTES = 1 << 20
 MOST_SNIPPETS = 20_000
 #: Row ids that may be broadcast (8 bytes each) to pick the texts that snippets are cut from.
 BROADCAST_IDS = 500_000
+_LOW_BITS = 12
+_LOW = (1 << _LOW_BITS) - 1
 _BASE = 0x9E3779B97F4A7C15
 _SPAN = "struct<a:int,b:int>"
 
 
 class AnchorFinder:
-    """Positions of the anchors of a text."""
+    """Anchors of a text: for every window of grams the one with the least hash, with the strings that fall to it."""
 
     def __init__(self, length: int = LENGTH, gram: int = GRAM):
         self.length, self.gram, self.window = length, gram, length - gram + 1
@@ -58,20 +60,15 @@ class AnchorFinder:
             steps = lambda b: np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(size - 1, b, np.uint64)]))
             self.power, self.inverse = steps(_BASE), steps(pow(_BASE, -1, 1 << 64))
 
-    @staticmethod
-    def _slide(x: np.ndarray, w: int, reduce: np.ufunc, fill: int) -> np.ndarray:
-        """Minimum or maximum of every window of ``w``."""
-        n = len(x)
-        padded = np.concatenate([x, np.full(-n % w + w, fill, np.uint64)]).reshape(-1, w)
-        ahead = reduce.accumulate(padded, axis=1).ravel()
-        behind = reduce.accumulate(padded[:, ::-1], axis=1)[:, ::-1].ravel()
-        return reduce(behind[: n - w + 1], ahead[w - 1 : n])
-
-    def find(self, raw: bytes) -> tuple[np.ndarray, np.ndarray]:
-        """(positions, gram hashes)."""
-        n = len(raw)
+    def find(self, raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(position, gram hash, begin, end): all strings of the wanted length inside [begin, end) belong to the anchor.
+
+        The low bits of a key hold the position, so equal grams of one window have an
+        order; which of them is taken does not matter, for they share their hash.
+        """
+        n, none = len(raw), np.empty(0, np.int64)
         if n < self.length:
-            return np.empty(0, np.int64), np.empty(0, np.uint64)
+            return none, none, none, none
         self._powers(n + 1)
         total = np.zeros(n + 1, np.uint64)
         np.cumsum(self.value[np.frombuffer(raw, np.uint8)] * self.power[:n], out=total[1:])
@@ -79,37 +76,46 @@ class AnchorFinder:
         h ^= h >> np.uint64(31)
         h *= np.uint64(0xBF58476D1CE4E5B9)
         h ^= h >> np.uint64(29)
+        low = np.uint64(_LOW)
+        key = (h & ~low) | (low - (np.arange(len(h), dtype=np.uint64) & low))
         w = self.window
-        least = self._slide(h, w, np.minimum, (1 << 64) - 1)
-        edge = np.zeros(w - 1, np.uint64)
-        chosen = self._slide(np.concatenate([edge, least, edge]), w, np.maximum, 0) == h
-        at = np.flatnonzero(chosen)
-        return at, h[at]
+        padded = np.concatenate([key, np.full(-len(key) % w + w, (1 << 64) - 1, np.uint64)]).reshape(-1, w)
+        ahead = np.minimum.accumulate(padded, axis=1).ravel()
+        behind = np.minimum.accumulate(padded[:, ::-1], axis=1)[:, ::-1].ravel()
+        least = np.minimum(behind[: len(key) - w + 1], ahead[w - 1 : len(key)])
+        begin = np.concatenate([[0], np.flatnonzero(least[1:] != least[:-1]) + 1])
+        end = np.append(begin[1:] - 1, len(least) - 1) + self.length
+        mine = least[begin]
+        place = (low - (mine & low)).astype(np.int64)
+        return begin + (place - begin) % (_LOW + 1), (mine >> np.uint64(_LOW_BITS)).astype(np.int64), begin, end
 
 
 def _anchors(rows: DataFrame, length: int, gram: int) -> DataFrame:
+    """(gram, rid, pos, left, right, around, before, after): hashes of the surroundings and of what lies next to the gram."""
+    near = (length - gram) // 2
+
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         finder = AnchorFinder(length, gram)
+        digest = xxhash.xxh64_intdigest
         for part in slices(batches, "text"):
-            cols: list[list] = [[], [], [], [], [], []]
+            cols: list[list] = [[] for _ in range(8)]
             for rid, text in zip(part.column("rid").to_pylist(), part.column("text").to_pylist(), strict=True):
                 raw = (text or "").encode()
-                at, h = finder.find(raw)
+                at, h, begin, end = finder.find(raw)
                 if not len(at):
                     continue
-                left = np.minimum(at, length - gram)
-                right = np.minimum(len(raw) - at, length)
-                begin, end = (at - left).tolist(), (at + right).tolist()
-                around = [xxhash.xxh64_intdigest(raw[b:e]) for b, e in zip(begin, end, strict=True)]
-                for col, x in zip(cols, (h.view(np.int64), np.full(len(at), rid, np.int64), at, left, right, np.array(around, np.uint64).view(np.int64)), strict=True):
+                signed = lambda x: np.array(x, np.uint64).view(np.int64)
+                around = [digest(raw[b:e], p - b) for p, b, e in zip(at.tolist(), begin.tolist(), end.tolist(), strict=True)]
+                before = [digest(raw[max(p - near, 0) : p], 1) for p in at.tolist()]
+                after = [digest(raw[p + gram : p + gram + near], 2) for p in at.tolist()]
+                for col, x in zip(cols, (h, np.full(len(at), rid, np.int64), at, at - begin, end - at, signed(around), signed(before), signed(after)), strict=True):
                     col.append(x)
             if cols[0]:
-                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64())
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate(c)).cast(k) for c, k in zip(cols, kinds, strict=True)], ["gram", "rid", "pos", "left", "right", "around"]
-                )
+                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
+                names = ["gram", "rid", "pos", "left", "right", "around", "before", "after"]
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)).cast(k) for c, k in zip(cols, kinds, strict=True)], names)
 
-    return rows.mapInArrow(find, "gram long, rid long, pos int, left int, right int, around long")
+    return rows.mapInArrow(find, "gram long, rid long, pos int, left int, right int, around long, before long, after long")
 
 
 def _snippets(rows: DataFrame, reps: DataFrame) -> DataFrame:
@@ -249,11 +255,18 @@ def repeated_spans(rows: DataFrame, *, length: int = LENGTH, gram: int = GRAM, s
     anchors = materialize(_anchors(rows, length, gram), "anchors")
     twice = anchors.groupBy("gram").agg(F.count("*").alias("n"), F.min("around").alias("lo"), F.max("around").alias("hi")).filter("n > 1")
     met = materialize(anchors.join(twice.select("gram", (F.col("lo") == F.col("hi")).alias("alike")), "gram"), "met")
-    alike = met.filter("alike").select("rid", F.col("pos").alias("p"), F.array(F.struct((-F.col("left")).alias("a"), F.col("right").alias("b"))).alias("spans"))
-    reps = met.filter("NOT alike").groupBy("gram", "around").agg(
-        F.count("*").alias("copies"), F.min(F.struct("rid", "pos", "left", "right")).alias("r")
-    ).select("gram", "around", "copies", "r.*")
-    reps = materialize(reps, "reps")
+    groups = met.groupBy("gram", "around", "alike").agg(
+        F.count("*").alias("copies"), F.min(F.struct("rid", "pos", "left", "right", "before", "after")).alias("r")
+    ).select("gram", "around", "alike", "copies", "r.*")
+    groups = materialize(groups, "groups")
+    # surroundings that occur twice are common throughout, whatever else the anchor's group holds
+    doubles = groups.filter("copies > 1").select("gram", "around", F.array(F.struct((-F.col("left")).alias("a"), F.col("right").alias("b"))).alias("spans"))
+    reps = groups.filter("NOT alike").drop("alike")
+    # a common string reaches over half of what a gram leaves free, before it or after it: without company there, nothing is common
+    sides = reps.select("gram", "around", F.explode(F.array("before", "after")).alias("side"))
+    shared = sides.groupBy("gram", "side").agg(F.count("*").alias("c")).filter("c > 1").select("gram", "side")
+    company = sides.join(shared, ["gram", "side"]).select("gram", "around").distinct()
+    reps = materialize(reps.join(company, ["gram", "around"], "left_semi").drop("before", "after"), "reps")
     many = materialize(reps.groupBy("gram").agg(F.count("*").alias("c")).filter(F.col("c") > most_snippets).select("gram"), "many")
     hot = not many.isEmpty()
     snippets = _snippets(rows, reps)
@@ -264,9 +277,8 @@ def repeated_spans(rows: DataFrame, *, length: int = LENGTH, gram: int = GRAM, s
         )
     else:
         marks = _by_suffix_arrays(snippets, length, shard_bytes)
-    marks = materialize(marks, "marks")
-    unlike = met.filter("NOT alike").join(marks, ["gram", "around"]).select("rid", F.col("pos").alias("p"), "spans")
-    placed = alike.unionByName(unlike).select("rid", F.explode("spans").alias("s"), "p")
+    marks = materialize(marks.unionByName(doubles), "marks")
+    placed = met.join(marks, ["gram", "around"]).select("rid", F.explode("spans").alias("s"), F.col("pos").alias("p"))
     placed = placed.select("rid", F.struct((F.col("p") + F.col("s.a")).alias("a"), (F.col("p") + F.col("s.b")).alias("b")).alias("s"))
     return placed.groupBy("rid").agg(F.collect_set("s").alias("spans"))
 
