@@ -134,8 +134,9 @@ def _by_fetching(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, ar
     ended = None
     for _ in range(max_rounds):
         wanted = state.select("seed", F.col("node").alias("u"))
-        rows_of = wanted.join(w, "u").join(deg.select(F.col("u").alias("v"), F.col("wdeg").alias("vdeg")), "v").select("seed", "u", "v", "weight", "vdeg")
-        now = materialize(state.groupBy("seed").cogroup(rows_of.groupBy("seed")).applyInPandas(run, state_type), "state")
+        here = w.select("u", "v", "weight")
+        rows_of = wanted.join(here, "u").join(deg.select(F.col("u").alias("v"), F.col("wdeg").alias("vdeg")), "v").select("seed", "u", "v", "weight", "vdeg")
+        now = materialize(state.groupBy("seed").cogroup(rows_of.withColumnRenamed("seed", "owner").groupBy("owner")).applyInPandas(run, state_type), "state")
         over = now.filter("done").drop("done")
         ended = over if ended is None else ended.unionByName(over)
         state = now.filter("NOT done")

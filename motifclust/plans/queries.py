@@ -437,8 +437,9 @@ def share_of_minima(spark, sf):
 
 
 @query(
-    _local_sql(2).rstrip() + ",\n" + "c AS (SELECT 2 * sum(next_cliques) / CAST(sum(wedges) AS DOUBLE) AS coef FROM loc),\n" + _scan_sql(2).replace("WITH ", "", 1).replace(S.G4.replace("held", "shared") + ",\n" + S.BOTH + ",\n", "")
-    + """SELECT coef, (1 - coef) / (1 - coef + pow(coef / (1 + sqrt(1 - coef)), 2)) AS bound, least(2 * (1 - coef), 1.0) AS weak_bound, best_phi, bound_applies,
+    _local_sql(2).rstrip() + ",\n" + "c AS (SELECT 2 * sum(next_cliques) / CAST(sum(wedges) AS DOUBLE) AS coef FROM loc),\n" + ",\n".join([S.NODES, S.EGO, S.instances("mi", "e", "src dst"), S.ego_scan(2, "mi").replace("held", "touched")])
+    + """
+SELECT coef, (1 - coef) / (1 - coef + pow(coef / (1 + sqrt(1 - coef)), 2)) AS bound, least(2 * (1 - coef), 1.0) AS weak_bound, best_phi, bound_applies,
   (NOT bound_applies) OR best_phi <= (1 - coef) / (1 - coef + pow(coef / (1 + sqrt(1 - coef)), 2)) + 1e-12 AS holds
 FROM c CROSS JOIN (SELECT min(phi) AS best_phi, bool_and(bound_applies) AS bound_applies FROM scan)"""
 )
@@ -674,7 +675,7 @@ def isolated_parts(spark, sf):
 )
 def contact_edges(spark, sf):
     """Events of one type within a minute of each other: time bins of a minute, then the exact condition."""
-    e = table(spark, sf, "events").select("event_id", "user_id", "event_type", "ts", F.floor(F.unix_micros("ts") / 60_000_000).alias("bin"))
+    e = table(spark, sf, "events").select("event_id", "user_id", "event_type", "ts", F.floor(F.unix_seconds(F.col("ts").cast("timestamp")) / 60).alias("bin"))
     a = e.withColumn("bin", F.explode(F.array("bin", F.col("bin") + 1)))
     a = a.select("event_type", "bin", F.col("event_id").alias("i"), F.col("user_id").alias("x"), F.col("ts").alias("t"))
     hit = a.join(e, ["event_type", "bin"]).filter("ts >= t AND ts <= t + INTERVAL 60 SECOND AND event_id != i AND user_id != x")
