@@ -8,13 +8,14 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from ..operators.kernel import Csr, Work, choose, push_fixed, sweep
 
 PHI_SQL = "CREATE OR REPLACE TEMPORARY FUNCTION phi_of(cut DOUBLE, vol DOUBLE, total DOUBLE) RETURNS DOUBLE RETURN CASE WHEN least(vol, total - vol) > 0 THEN cut / least(vol, total - vol) END"
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def cosine(a: pd.Series, b: pd.Series) -> pd.Series:
     """Cosine of two array columns; null or zero vectors give null."""
 
@@ -27,7 +28,7 @@ def cosine(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([one(x, y) for x, y in zip(a, b, strict=True)], dtype="float64")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def phi_agg(cut: pd.Series, vol: pd.Series, total: pd.Series) -> float:
     """Grouped conductance: sums of cut and volume against the total."""
     c, v, t = float(cut.sum()), float(vol.sum()), float(total.max()) if len(total) else 0.0

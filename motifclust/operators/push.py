@@ -200,8 +200,30 @@ def push_stats(ppr: DataFrame) -> DataFrame:
     return ppr.groupBy("seed").agg(F.max("pushes").alias("pushes"), F.max("pushed_degree").alias("pushed_degree"), F.max("rounds").alias("rounds"), F.sum((F.col("p") > 0).cast("long")).alias("support"))
 
 
-def exact_ppr(w: DataFrame, seeds: DataFrame, *, walk_prob: float = 0.98, tol: float = 1e-12, every: int = 8) -> DataFrame:
-    """(seed, node, p) by power iteration until what still walks is below ``tol``."""
+def _exact_in_kernel(g: Csr, rows: DataFrame, walk_prob: float, tol: float) -> DataFrame:
+    sent = rows.sparkSession.sparkContext.broadcast(g)
+
+    def run(key: tuple, seed: pd.DataFrame) -> pd.DataFrame:
+        g = sent.value
+        p, x = start_state(g, seed, "float")
+        owner = np.repeat(np.arange(len(g.nodes)), np.diff(g.start))
+        t = g.weight / np.maximum(g.wdeg, 1)[owner]
+        left = float(x.sum())
+        while left > tol:
+            p += (1 - walk_prob) * x
+            x = walk_prob * np.bincount(g.near, weights=x[owner] * t, minlength=len(x))
+            left *= walk_prob
+        on = np.flatnonzero(p)
+        return pd.DataFrame({"seed": key[0], "node": g.nodes[on], "p": p[on]})
+
+    return rows.groupBy("seed").applyInPandas(run, "seed long, node long, p double")
+
+
+def exact_ppr(w: DataFrame, seeds: DataFrame, *, walk_prob: float = 0.98, tol: float = 1e-12, every: int = 8, most_rows: int = BROADCAST_ROWS) -> DataFrame:
+    """(seed, node, p) by power iteration until what still walks is below ``tol``; in one task a seed if the graph is small."""
+    g = csr_of(w, most_rows)
+    if g is not None:
+        return _exact_in_kernel(g, seed_rows(seeds), walk_prob, tol)
     deg = w.groupBy("u").agg(F.sum("weight").alias("wdeg"))
     step = materialize(w.join(deg, "u").select("u", "v", (F.col("weight") / F.col("wdeg")).alias("t")), "steps")
     front = seed_rows(seeds).join(deg, F.col("node") == F.col("u"), "left_semi").select("seed", "node", F.col("mass").alias("x"))
