@@ -40,8 +40,10 @@ _DIGIT = re.compile(r"\d")
 
 
 def tokens_of(line: str) -> list[str]:
-    """Lower-cased tokens; one with a digit is a variable field."""
-    return [VARIABLE if _DIGIT.search(t) else t for t in line.lower().split()]
+    """Lower-cased tokens; one with a digit is a variable field, unless that would leave mostly variables."""
+    plain = line.lower().split()
+    masked = [VARIABLE if _DIGIT.search(t) else t for t in plain]
+    return masked if 2 * masked.count(VARIABLE) <= len(plain) else plain
 
 
 def leaf_of(tokens: list[str], leading: int = LEADING) -> int:
