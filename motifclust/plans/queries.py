@@ -300,7 +300,7 @@ def edge_against_triangle_phi(spark, sf):
 
 # push and sweep ----------------------------------------------------------------
 
-EPS = 2e-4
+EPS = 1e-6
 _SEEDS = "seeds AS (SELECT node AS seed FROM (SELECT u AS node, sum(weight) AS d FROM w GROUP BY u) ORDER BY d DESC, node LIMIT 4)"
 _RECURSIVE = "WITH RECURSIVE " + ",\n".join([S.G4, S.T3, S.pair_weights("w", "t3", "a b c"), _SEEDS, S.push_sql("w", "seeds", int(EPS * 10**12 + 1e-3))]) + "\n"
 _ORDER = """ordered AS (SELECT p.seed, p.node, d.d AS wdeg, row_number() OVER (PARTITION BY p.seed ORDER BY round(CAST(p.p AS DOUBLE) / CAST(d.d AS DOUBLE) / 1e12, 18) DESC, p.node) AS rank
@@ -340,7 +340,7 @@ def push_work(spark, sf):
 @query()
 def push_against_exact(spark, sf):
     w, ppr = _pushed(spark, sf)
-    return check_approximation(exact_ppr(w, heavy_seeds(w), tol=1e-6), ppr, w, EPS)
+    return check_approximation(exact_ppr(w, heavy_seeds(w)), ppr, w, EPS)
 
 
 @query(_RECURSIVE.rstrip() + ",\n" + _ORDER + "\nSELECT seed, k, node, cut, vol, round(phi, 9) AS phi FROM profile")
