@@ -14,7 +14,7 @@ from .ego import ego_local_minima
 from .graph import Graph
 from .kernel import UNIT, Csr, Work, choose, push_fixed, push_float, sweep
 from .motifs import Mixture, Motif
-from .push import BROADCAST_ROWS, approx_ppr, csr_of, eps_ladder, push_stats, seed_rows, start_state
+from .push import BROADCAST_ROWS, approx_ppr, csr_of, eps_ladder, push_stats, seed_rows, spread, start_state
 from .sweep import best_prefix, prefix_members, sweep_order, sweep_profile, sweep_profile_motif
 from .weights import motif_degrees, motif_instances, motif_weights, size_of
 
@@ -39,8 +39,9 @@ class Weighted:
         return Weighted(g, motif, w, total / (size_of(motif) - 1) / n, total / n)
 
     def ladder(self, eps: str | float | list[float], scale: str = "motif_degree") -> list[float]:
-        if eps == "ladder":
-            return eps_ladder(self.mean_motif_degree if scale == "motif_degree" else self.mean_weighted_degree)
+        if isinstance(eps, str):  # "ladder", or "ladder:2,3" for these powers of ten only
+            powers = tuple(map(int, eps.partition(":")[2].split(","))) if ":" in eps else (2, 3, 4)
+            return eps_ladder(self.mean_motif_degree if scale == "motif_degree" else self.mean_weighted_degree, powers)
         return [float(x) for x in (eps if isinstance(eps, (list, tuple)) else [eps])]
 
 
@@ -74,7 +75,7 @@ def _in_kernel(g: Csr, rows: DataFrame, walk_prob: float, tolerances: list[float
              "no_motif": False, "pushes": work.pushes, "pushed_degree": work.pushed_degree, "support": support}
         )
 
-    return rows.groupBy("seed").applyInPandas(run, RESULT)
+    return spread(rows).groupBy("seed").applyInPandas(run, RESULT)
 
 
 def _names() -> list[str]:

@@ -73,6 +73,12 @@ def approx_ppr(
     return _by_fetching(w, rows, walk_prob, eps, arithmetic, max_rounds)
 
 
+def spread(rows: DataFrame) -> DataFrame:
+    """Seeds dealt over all cores: few small rows stand for long work, so they must not be coalesced into one task."""
+    spark = rows.sparkSession
+    return rows.repartition(max(2 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions"))), "seed")
+
+
 def _result_type(arithmetic: str) -> str:
     kind = "long" if arithmetic == "fixed" else "double"
     return f"seed long, node long, p {kind}, r {kind}, pushes long, pushed_degree long, rounds long"
@@ -93,7 +99,7 @@ def _by_kernel(g: Csr, rows: DataFrame, walk_prob: float, eps: float, arithmetic
         push(g, p, r, eps, walk_prob, work)
         return _frame(key[0], g.nodes, p, r, work)
 
-    return rows.groupBy("seed").applyInPandas(run, _result_type(arithmetic))
+    return spread(rows).groupBy("seed").applyInPandas(run, _result_type(arithmetic))
 
 
 def _by_fetching(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, arithmetic: str, max_rounds: int) -> DataFrame:
@@ -216,7 +222,7 @@ def _exact_in_kernel(g: Csr, rows: DataFrame, walk_prob: float, tol: float) -> D
         on = np.flatnonzero(p)
         return pd.DataFrame({"seed": key[0], "node": g.nodes[on], "p": p[on]})
 
-    return rows.groupBy("seed").applyInPandas(run, "seed long, node long, p double")
+    return spread(rows).groupBy("seed").applyInPandas(run, "seed long, node long, p double")
 
 
 def exact_ppr(w: DataFrame, seeds: DataFrame, *, walk_prob: float = 0.98, tol: float = 1e-12, every: int = 8, most_rows: int = BROADCAST_ROWS) -> DataFrame:

@@ -582,7 +582,7 @@ def overlap_recovery(spark, sf):
     out = None
     for mu in (0.1, 0.4):
         g = _kept(overlapping_benchmark(members, 20.0, mu, f"w2-{mu}"))
-        rows = _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, members).select(F.lit(mu).alias("mu"), "*")
+        rows = _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, members, eps="ladder:2,3").select(F.lit(mu).alias("mu"), "*")
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -592,7 +592,7 @@ def directed_recovery(spark, sf):
     """Edge against the three directed triangles on a directed planted partition."""
     members = materialize(nation_members(table(spark, sf, "customer")), "members")
     g = _kept(planted_partition(members, 0.3, 0.0125, "d1", directed=True))
-    return _recovery({"edge": (g, Motif.edge()), **{k: (g, Motif.triangle(k)) for k in ("any", "cyc", "ffl")}}, members)
+    return _recovery({"edge": (g, Motif.edge()), **{k: (g, Motif.triangle(k)) for k in ("any", "cyc", "ffl")}}, members, eps="ladder:2,3")
 
 
 @query()
@@ -601,7 +601,7 @@ def coorder_recovery(spark, sf):
     truth = order_communities(spark, sf)
     truth = materialize(truth.join(select_communities(truth), "community", "left_semi"), "truth")
     g = _kept(build.part_coorder_graph(spark, sf))
-    return _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, truth)
+    return _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, truth, eps="ladder:2,3")
 
 
 @query()
