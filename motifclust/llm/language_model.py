@@ -7,10 +7,13 @@ back on. A window attends causally within itself, in one masked batch of many
 windows. The next id is predicted digit by digit (three digits in base 37), so a
 token costs 111 outputs, not 50,257; the first digit's bias starts from counts.
 
-The model is trained by gradient steps on windows drawn from a bounded sample of
-training texts (``train_tokens``, by hash of doc_id over the whole corpus); the
-digit biases, and all word counts of the base score, come from every training
-document.
+The model starts from gradient steps on windows drawn from a small sample of
+training texts (``train_tokens``, by hash of doc_id over the whole corpus). Then
+every training document is learned from: trainers, one for each ``TRAINER_CHARS``
+of training text, go on from that start and take every token of their documents as
+a goal once. What they moved is averaged, a row that belongs to an id by how often
+each trainer met the id, the rest by windows. Digit biases and word counts come
+from every training document too.
 
 The base score is that of a smoothed word model. Word counts are summed over all
 training texts. The ``head`` commonest words, a bounded table, travel to the
@@ -42,9 +45,14 @@ FOLDS = 10
 HEAD = 200_000
 MAX_HELD = 400_000
 BASE = 37
-#: Tokens of training texts that the attention weights are fitted on at most.
+#: Tokens of training texts in the sample that the attention weights start from.
 TRAIN_TOKENS = 1_500_000
+#: Characters of training text that one trainer goes through, about; rows of a table that travel together.
+TRAINER_CHARS, BLOCK_ROWS = 16 << 20, 256
 WINDOW, DIM, HIDDEN = 32, 16, 32
+BATCH, RATE, SHUFFLED = 128, 0.02, 32
+#: Tables with a row for each id or pair of digits: a step touches few of their rows.
+BY_ROW = ("emb", "r", "b3", "e2")
 END = "\x00"
 #: Shares of the white space before a word in the word model; any other has what is left.
 SPACE_LOG = {" ": math.log(0.9), "\n": math.log(0.06), "": math.log(0.03)}
@@ -149,8 +157,8 @@ class AttentionModel:
         owner = np.repeat(np.arange(len(texts)), [len(s) for s in spans])
         return np.bincount(owner, mixed, len(texts)) / math.log(10)
 
-    def step(self, ids: np.ndarray, target: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
-        """Mean loss of windows and the gradients (dense but for ``emb`` and ``r``, which are summed by id)."""
+    def step(self, ids: np.ndarray, target: np.ndarray) -> tuple[float, dict[str, np.ndarray | tuple]]:
+        """Mean loss of windows and the gradients (dense, but for BY_ROW: rows, how often each occurs, sums)."""
         p, f = self.p, self.encode(ids)
         last = ids.ravel()
         t = target.ravel()
@@ -158,7 +166,7 @@ class AttentionModel:
         logits, digit = self.digits(z, last, t)
         a, ab = t // (BASE * BASE), t // BASE
         rows, n = np.arange(len(t)), len(t)
-        g: dict[str, np.ndarray] = {}
+        g: dict[str, np.ndarray | tuple] = {}
         dz = np.zeros_like(z)
         loss = 0.0
         for k, (logit, d) in enumerate(zip(logits, digit, strict=True), 1):
@@ -173,11 +181,11 @@ class AttentionModel:
             dz += back
             if k == 1:
                 g["b1"] = e.sum(0)
-                g["r"] = _sum_rows(last, e, len(p["r"]))
+                g["r"] = _sum_rows(last, e)
             elif k == 2:
-                g["b2"], g["e1"] = _sum_rows(a, e, BASE), _sum_rows(a, back, BASE)
+                g["b2"], g["e1"] = _dense(_sum_rows(a, e), BASE), _dense(_sum_rows(a, back), BASE)
             else:
-                g["b3"], g["e2"] = _sum_rows(ab, e, BASE * BASE), _sum_rows(ab, back, BASE * BASE)
+                g["b3"], g["e2"] = _sum_rows(ab, e), _sum_rows(ab, back)
         dz = dz.reshape(f["z"].shape)
         g["g"] = np.tensordot(f["h"], dz, ((0, 1), (0, 1)))
         dh = (dz @ p["g"].T) * (f["h"] > 0)
@@ -194,24 +202,77 @@ class AttentionModel:
             g[name] = np.tensordot(f["x"], d, ((0, 1), (0, 1)))
             dx += d @ p[name].T
         g["pos"] = dx.sum(0)
-        g["emb"] = _sum_rows(last, dx.reshape(-1, DIM), len(p["emb"]))
+        g["emb"] = _sum_rows(last, dx.reshape(-1, DIM))
         return loss, g
 
 
 _MASK = np.triu(np.full((WINDOW, WINDOW), -1e9, np.float32), 1)
 
 
-def _sum_rows(index: np.ndarray, rows: np.ndarray, size: int) -> np.ndarray:
-    out = np.zeros((size, rows.shape[1]), np.float32)
+def _sum_rows(index: np.ndarray, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(values of ``index``, how often each occurs, sums of their rows)."""
     order = np.argsort(index, kind="stable")
     at = index[order]
     begin = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
-    out[at[begin]] = np.add.reduceat(rows[order], begin, axis=0)
+    return at[begin], np.diff(begin, append=len(at)), np.add.reduceat(rows[order], begin, axis=0)
+
+
+def _dense(summed: tuple[np.ndarray, np.ndarray, np.ndarray], size: int) -> np.ndarray:
+    at, _, sums = summed
+    out = np.zeros((size, sums.shape[1]), np.float32)
+    out[at] = sums
     return out
 
 
-def train(texts: list[list[int]], counts: np.ndarray, vocabulary: int, *, steps: int = 400, batch: int = 128, rate: float = 0.02, seed: int = 7) -> AttentionModel:
-    """Adagrad on random windows; digit biases start from ``counts`` of ids."""
+class Trainer:
+    """A model under Adagrad steps, and how often each row of the BY_ROW tables was met."""
+
+    def __init__(self, model: AttentionModel, square: dict[str, np.ndarray] | None = None):
+        self.model = model
+        self.square = square or {k: np.full(v.shape, 1e-6, np.float32) for k, v in model.p.items()}
+        self.met = {k: np.zeros(len(model.p[k]), np.int64) for k in BY_ROW}
+        self.windows = 0
+
+    def step(self, window: np.ndarray, rate: float, dense_rate: float) -> float:
+        """One step on windows of WINDOW ids and the one that follows."""
+        p, square = self.model.p, self.square
+        goal = np.minimum(window[:, 1:], self.model.vocabulary)  # a start id inside a window is taken as an end
+        loss, g = self.model.step(window[:, :-1], goal)
+        self.windows += len(window)
+        for k, v in g.items():
+            if k in BY_ROW:
+                rows, n, v = v
+                self.met[k][rows] += n
+                square[k][rows] += v**2
+                p[k][rows] -= rate * v / np.sqrt(square[k][rows])
+            else:
+                square[k] += v**2
+                p[k] -= dense_rate * v / np.sqrt(square[k])
+        return loss
+
+    def learn(self, texts: Iterator[list[int]], *, batch: int = BATCH, rate: float = RATE, seed: int = 7) -> None:
+        """Every id of every text (lists that end with the end id) is a goal once."""
+        rng, start = np.random.default_rng(seed), self.model.vocabulary + 1
+        most, held = SHUFFLED * batch * WINDOW, []
+
+        def take(flat: np.ndarray) -> None:
+            windows = flat[np.arange(0, len(flat) - 1, WINDOW)[:, None] + np.arange(WINDOW + 1)]
+            windows = windows[rng.permutation(len(windows))]
+            for b in range(0, len(windows), batch):
+                self.step(windows[b : b + batch], rate, 0.3 * rate)
+
+        for t in texts:
+            held.append(start)
+            held.extend(t)
+            while len(held) > most:
+                take(np.array(held[: most + 1], np.int32))
+                held = held[most:]
+        if len(held) > 1:
+            take(np.array([start] * (-(len(held) - 1) % WINDOW + 1) + held[1:], np.int32))  # held[0] was a goal before
+
+
+def train(texts: list[list[int]], counts: np.ndarray, vocabulary: int, *, steps: int = 400, batch: int = BATCH, rate: float = RATE, seed: int = 7) -> Trainer:
+    """Steps on random windows; digit biases start from ``counts`` of ids."""
     model = AttentionModel.fresh(vocabulary, seed)
     full = np.zeros(BASE**3)
     full[: len(counts)] = counts + 0.05
@@ -219,26 +280,60 @@ def train(texts: list[list[int]], counts: np.ndarray, vocabulary: int, *, steps:
     model.p["b1"] = np.log(cube.sum((1, 2)) / cube.sum()).astype(np.float32)
     model.p["b2"] = np.log(cube.sum(2) / cube.sum((1, 2))[:, None]).astype(np.float32)
     model.p["b3"] = np.log(cube / cube.sum(2, keepdims=True)).reshape(BASE * BASE, BASE).astype(np.float32)
-    start = vocabulary + 1
+    start, trainer = vocabulary + 1, Trainer(model)
     flat = np.array([i for t in texts for i in [start, *t]], np.int32)
     if len(flat) <= WINDOW + 1:
-        return model
+        return trainer
     rng = np.random.default_rng(seed)
-    square = {k: np.full(v.shape, 1e-6, np.float32) for k, v in model.p.items()}
     for s in range(steps):
         at = rng.integers(0, len(flat) - WINDOW - 1, batch)
-        window = flat[at[:, None] + np.arange(WINDOW + 1)]
-        goal = np.minimum(window[:, 1:], vocabulary)  # a start id inside a window is taken as an end
-        _, g = model.step(window[:, :-1], goal)
-        for k, v in g.items():
-            if k in ("emb", "r", "b3", "e2"):
-                rows = np.flatnonzero(v.any(1))
-                square[k][rows] += v[rows] ** 2
-                model.p[k][rows] -= rate * v[rows] / np.sqrt(square[k][rows])
-            else:
-                square[k] += v**2
-                model.p[k] -= rate * (1 - 0.7 * s / steps) * v / np.sqrt(square[k])
-    return model
+        trainer.step(flat[at[:, None] + np.arange(WINDOW + 1)], rate, rate * (1 - 0.7 * s / steps))
+    return trainer
+
+
+def _go_on(rows: DataFrame, begun: Trainer, trainers: int, vocabulary: str) -> AttentionModel:
+    """The model after every row (text) was learned from by one of ``trainers`` that all go on from ``begun``."""
+    sent = rows.sparkSession.sparkContext.broadcast((begun.model, begun.square))  # weights of fixed size
+
+    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        model, square = sent.value
+        ids = SegmentIds(vocabulary)
+        own = Trainer(AttentionModel({k: v.copy() for k, v in model.p.items()}, model.vocabulary), {k: v.copy() for k, v in square.items()})
+        own.learn([*ids.of(lowered(t).decode()), ids.size] for part in slices(batches, "text", 1 << 20) for t in part.column("text").to_pylist())
+        if not own.windows:
+            return
+        for k, v in model.p.items():
+            met = own.met[k] if k in BY_ROW else np.full(len(v), own.windows)
+            for b in range(0, len(v), BLOCK_ROWS):
+                at = b + np.flatnonzero(met[b : b + BLOCK_ROWS])
+                if len(at):
+                    moved = (own.model.p[k][at] - v[at]).reshape(len(at), -1) * met[at][:, None]
+                    cells = (at.astype(np.int32).tobytes(), met[at].tobytes(), moved.astype(np.float32).tobytes())
+                    yield pa.RecordBatch.from_pylist([dict(zip(("name", "block", "at", "met", "moved"), (k, b, *cells), strict=True))], _MOVED)
+
+    def average(parts: pa.Table) -> pa.Table:
+        name, block = parts.column("name")[0].as_py(), parts.column("block")[0].as_py()
+        width = int(np.prod(sent.value[0].p[name].shape[1:]))
+        met, moved = np.zeros(BLOCK_ROWS, np.int64), np.zeros((BLOCK_ROWS, width))
+        for a, m, d in zip(*(parts.column(c) for c in ("at", "met", "moved")), strict=True):
+            at = np.frombuffer(a.as_buffer(), np.int32) - block
+            met[at] += np.frombuffer(m.as_buffer(), np.int64)
+            moved[at] += np.frombuffer(d.as_buffer(), np.float32).reshape(-1, width)
+        at = np.flatnonzero(met)
+        mean = (moved[at] / met[at][:, None]).astype(np.float32)
+        return pa.Table.from_pylist([{"name": name, "block": block, "at": (at + block).astype(np.int32).tobytes(), "met": met[at].tobytes(), "moved": mean.tobytes()}], _MOVED)
+
+    kind = "name string, block int, at binary, met binary, moved binary"
+    means = rows.select("text").coalesce(trainers).mapInArrow(learn, kind).groupBy("name", "block").applyInArrow(average, kind)
+    out = {k: v.copy() for k, v in begun.model.p.items()}
+    for r in means.select("name", "at", "moved").toLocalIterator():
+        at = np.frombuffer(r["at"], np.int32)
+        out[r["name"]][at] += np.frombuffer(r["moved"], np.float32).reshape(out[r["name"]][at].shape)
+    sent.destroy()
+    return AttentionModel(out, begun.model.vocabulary)
+
+
+_MOVED = pa.schema([("name", pa.string()), ("block", pa.int32()), ("at", pa.binary()), ("met", pa.binary()), ("moved", pa.binary())])
 
 
 class SegmentLogs(dict):
@@ -306,7 +401,7 @@ def _subword_counts(rows: DataFrame, vocabulary: str) -> np.ndarray:
 
 
 def fit_attention(rows: DataFrame, *, vocabulary: str = VOCABULARY, train_tokens: int = TRAIN_TOKENS, steps: int = 400) -> AttentionModel:
-    """The model of training rows (doc_id, text)."""
+    """The model of training rows (doc_id, text): started on a sample, then learned from all of them."""
     n = rows.agg(F.sum(F.length(F.coalesce("text", F.lit("")))).alias("n")).first()["n"] or 0
     share = min(1.0, train_tokens * 2.0 / max(1, n))  # a token is two characters or more
     sample = rows.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_003)) < int(share * 1_000_003) + 1)
@@ -316,7 +411,9 @@ def fit_attention(rows: DataFrame, *, vocabulary: str = VOCABULARY, train_tokens
         held += len(texts[-1])
         if held > train_tokens:
             break
-    return train(texts, _subword_counts(rows.select("text"), vocabulary), ids.size, steps=steps)
+    begun = train(texts, _subword_counts(rows.select("text"), vocabulary), ids.size, steps=steps)
+    del texts
+    return _go_on(rows, begun, max(1, -(-n // TRAINER_CHARS)), vocabulary)
 
 
 def score_documents(

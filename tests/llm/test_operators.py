@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from motifclust.llm.decontaminate import contamination, drop_contaminated, pattern_tables, search
 from motifclust.llm.exact_substrings import remove_repeats
-from motifclust.llm.language_model import END, AttentionModel, held_out, lowered, score_documents
+from motifclust.llm.language_model import END, AttentionModel, Trainer, fit_attention, held_out, lowered, score_documents
 from motifclust.llm.line_templates import dedup_lines, drop_recurring_lines
 from motifclust.llm.near_duplicates import drop_near_duplicates, near_duplicates
 from motifclust.llm.packing import VOCABULARY, SegmentIds, pack, pack_documents
@@ -247,3 +247,27 @@ def test_language_model_base_and_gradient(spark):
     ids = [int(x) for x in rng.integers(0, 50256, 75)]
     long, short = model.token_log_probabilities([ids, ids[:20]]), model.token_log_probabilities([ids[:20]])
     assert np.allclose(long[:20], long[75:], atol=1e-5) and np.allclose(long[:20], short, atol=1e-5)  # only what stands before counts
+
+
+def test_language_model_learns_from_every_training_document(spark):
+    texts = [f"word{k}x other{k * 7} tale{k}" for k in range(120)]
+    model = fit_attention(docs_of(spark, texts).repartition(3).select("doc_id", "text"), train_tokens=100, steps=2)
+    ids = SegmentIds(VOCABULARY)
+    known = sorted({i for t in texts for i in ids.of(lowered(t).decode())})
+    fresh = AttentionModel.fresh(ids.size)
+    assert (model.p["emb"][known] != fresh.p["emb"][known]).any(1).all()  # also ids that only texts outside the first sample have
+    unmet = np.setdiff1d(np.arange(ids.size), known)
+    assert (model.p["emb"][unmet] == fresh.p["emb"][unmet]).all() and all(np.isfinite(v).all() for v in model.p.values())
+
+
+def test_trainer_takes_every_token_as_a_goal_once():
+    begun = AttentionModel.fresh(300)
+    own = Trainer(begun)
+    texts = [[k % 300] * (k % 70) + [300] for k in range(400)]
+    goals = collections.Counter()
+    step = begun.step
+    begun.step = lambda ids, target: (goals.update(target.ravel().tolist()), step(ids, target))[1]
+    own.learn(iter(texts), batch=4)
+    want = collections.Counter(i for t in texts for i in t)
+    assert {i: n for i, n in goals.items() if i < 300} == {i: n for i, n in want.items() if i < 300}
+    assert own.met["emb"].sum() == own.windows * 32 and own.windows == -(-(sum(want.values()) + len(texts) - 1) // 32)
