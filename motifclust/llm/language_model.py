@@ -17,7 +17,9 @@ from every training document too.
 
 The base score is that of a smoothed word model. Word counts are summed over all
 training texts. The ``head`` commonest words, a bounded table, travel to the
-tasks; every other word of every text is joined with its count by a shuffle.
+tasks; every other word of every text is joined with its count by a shuffle, and
+brings the attention log probability of its segment along, so that neither score
+depends on ``head``.
 
 Defined results: null text is empty and has one token, its end; rows that repeat
 a doc_id are scored one by one; a null doc_id hashes as the text "null"; without
@@ -143,19 +145,20 @@ class AttentionModel:
             out.append(self.log_probability(z[real], ids[:, half:].ravel()[real], target[real]))
         return np.concatenate(out)
 
-    def score(self, texts: list[list[int]], spans: list[list[int]], words: list[list[float]]) -> np.ndarray:
-        """log10 probability of each text.
+    def score(self, texts: list[list[int]], spans: list[list[int]], words: list[list[float]]) -> tuple[np.ndarray, np.ndarray]:
+        """(natural log probability of each text, that of each segment under this model alone).
 
         ``spans`` are the ids of each segment, ``words`` the natural log probability that
-        the word model gives it (minus infinity: none). A segment's probability is the
-        even mixture of both models, which is again a distribution over segments.
+        the word model gives it (minus infinity: none; not a number: not known here, its
+        segment is left out of the text's sum but for the half). A segment's probability
+        is the even mixture of both models, which is again a distribution over segments.
         """
         lp = self.token_log_probabilities(texts)
         size = np.array([n for s in spans for n in s])
         attention = np.add.reduceat(lp, np.concatenate([[0], np.cumsum(size)[:-1]]))
-        mixed = np.logaddexp(attention, np.array([x for w in words for x in w])) - math.log(2)
+        mixed = np.nan_to_num(np.logaddexp(attention, np.array([x for w in words for x in w])), nan=0.0, neginf=-np.inf) - math.log(2)
         owner = np.repeat(np.arange(len(texts)), [len(s) for s in spans])
-        return np.bincount(owner, mixed, len(texts)) / math.log(10)
+        return np.bincount(owner, mixed, len(texts)), attention
 
     def step(self, ids: np.ndarray, target: np.ndarray) -> tuple[float, dict[str, np.ndarray | tuple]]:
         """Mean loss of windows and the gradients (dense, but for BY_ROW: rows, how often each occurs, sums)."""
@@ -336,23 +339,32 @@ def _go_on(rows: DataFrame, begun: Trainer, trainers: int, vocabulary: str) -> A
 _MOVED = pa.schema([("name", pa.string()), ("block", pa.int32()), ("at", pa.binary()), ("met", pa.binary()), ("moved", pa.binary())])
 
 
+def space_and_word(segment: str) -> tuple[float, str]:
+    """Natural log share of a segment's white space, and its word."""
+    word = segment.lstrip(SPACES)
+    return SPACE_LOG.get(segment[: len(segment) - len(word)], math.log(0.01)), word
+
+
 class SegmentLogs(dict):
-    """Natural log probability of a segment under the word model: its word, times a share for the white space before it."""
+    """Natural log probability of a segment under the word model: its word, times a share for the white space before it.
+
+    ``unknown`` stands for words that ``value`` does not hold: minus infinity if they have
+    no count, not a number if their count is elsewhere.
+    """
 
-    def __init__(self, value: dict[bytes, float], log_base: float):
-        self.value, self.log_base = value, log_base
+    def __init__(self, value: dict[bytes, float], log_base: float, unknown: float):
+        self.value, self.log_base, self.unknown = value, log_base, unknown
         self.end = self._word(END.encode())
 
     def _word(self, word: bytes) -> float:
         x = self.value.get(word)
-        return -math.inf if x is None else (x - self.log_base) * math.log(10)
+        return self.unknown if x is None else (x - self.log_base) * math.log(10)
 
     def __missing__(self, segment: str) -> float:
         if len(self) > MAX_HELD:
             self.clear()
-        word = segment.lstrip(SPACES)
-        space = segment[: len(segment) - len(word)]
-        out = self[segment] = self._word(word.encode()) + SPACE_LOG.get(space, math.log(0.01))
+        space, word = space_and_word(segment)
+        out = self[segment] = self._word(word.encode()) + space
         return out
 
 
@@ -436,21 +448,22 @@ def score_documents(
         known, attention = sent.value
         value = {w: math.log10(c + 0.1) for w, c in known.items()}
         ids = SegmentIds(vocabulary)
-        segment_log = SegmentLogs(value, log_base)
+        segment_log = SegmentLogs(value, log_base, -math.inf if whole else math.nan)
         end = END.encode()
         for part in slices(batches, "text", 1 << 20):
             raws = [lowered(t) for t in part.column("text").to_pylist()]
-            texts, spans, logs = [], [], []
+            texts, spans, logs, names = [], [], [], []
             for raw in raws:
                 segments = SEGMENT.findall(raw.decode())
                 pieces = [ids[x] for x in segments]
                 texts.append([*(i for x in pieces for i in x), ids.size])
                 spans.append([*map(len, pieces), 1])
                 logs.append([*map(segment_log.__getitem__, segments), segment_log.end])
-            model_scores = attention.score(texts, spans, logs)
+                names.append([*segments, None])
+            model_scores, alone = attention.score(texts, spans, logs)
             rids = part.column("rid").to_pylist()
             n_tokens, n_known, base = [], [], []
-            tail: tuple[list, list, list] = ([], [], [])
+            tail: tuple[list, list, list, list, list] = ([], [], [], [], [])
             for rid, raw in zip(rids, raws, strict=True):
                 words = raw.split()
                 words.append(end)
@@ -463,6 +476,16 @@ def score_documents(
                         tail[0].append(rid)
                         tail[1].append(w)
                         tail[2].append(c)
+                        tail[3].append(None)
+                        tail[4].append(None)
+            k = 0
+            for rid, own_logs, own_names in zip(rids, logs, names, strict=True):
+                for x, name in zip(own_logs, own_names, strict=True):
+                    if x != x:  # a segment whose word has its count elsewhere
+                        space, word = (0.0, END) if name is None else space_and_word(name)
+                        for held, cell in zip(tail, (rid, word.encode(), 0, float(alone[k]), space), strict=True):
+                            held.append(cell)
+                    k += 1
             m, k = len(rids), len(tail[0])
             nothing = lambda n, kind: pa.nulls(n, kind)
             kind = part.schema.field("doc_id").type
@@ -470,24 +493,28 @@ def score_documents(
                 [part.column("rid"), part.column("doc_id"), nothing(m, pa.string()), pa.array(n_tokens, pa.int64()), pa.array(n_known, pa.int64()), pa.array(base, pa.float64()), pa.array(model_scores, pa.float64())],
                 ["rid", "doc_id", "word", "n", "known", "base", "score"],
             )
+            # a word that is not held here: n times in the text (for the base score), or one segment of it (n = 0, with its log probabilities)
             if k:
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(tail[0], pa.int64()), nothing(k, kind), pa.array(tail[1], pa.binary()).cast(pa.string()), pa.array(tail[2], pa.int64()), nothing(k, pa.int64()), nothing(k, pa.float64()), nothing(k, pa.float64())],
+                    [pa.array(tail[0], pa.int64()), nothing(k, kind), pa.array(tail[1], pa.binary()).cast(pa.string()), pa.array(tail[2], pa.int64()), nothing(k, pa.int64()), pa.array(tail[4], pa.float64()), pa.array(tail[3], pa.float64())],
                     ["rid", "doc_id", "word", "n", "known", "base", "score"],
                 )
 
     kind = rows.schema["doc_id"].dataType.simpleString()
     numbered = rows.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "text")
     scored = materialize(numbered.mapInArrow(score, f"rid long, doc_id {kind}, word string, n long, known long, base double, score double"), "scored")
-    texts, rest = scored.filter("word IS NULL"), scored.filter("word IS NOT NULL").select("rid", "word", "n")
+    texts, rest = scored.filter("word IS NULL"), scored.filter("word IS NOT NULL").select("rid", "word", "n", F.col("score").alias("alone"), F.col("base").alias("space"))
     unseen = math.log10(0.1)
     if whole:
-        found = rest.select("rid", "n", F.lit(0).alias("c"))
+        found = rest.select("rid", "n", "alone", "space", F.lit(0).alias("c"))
     else:
-        found = rest.join(counts, "word", "left").select("rid", "n", F.coalesce("c", F.lit(0)).alias("c"))
+        found = rest.join(counts, "word", "left").select("rid", "n", "alone", "space", F.coalesce("c", F.lit(0)).alias("c"))
+    worded = (F.log10(F.col("c") + 0.1) - log_base) * math.log(10) + F.col("space")
+    mixed = F.greatest("alone", worded) + F.log1p(F.exp(-F.abs(F.col("alone") - worded)))
     summed = found.groupBy("rid").agg(
         F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("more"),
         F.sum(F.col("n") * F.when(F.col("c") > 0, F.log10(F.col("c") + 0.1)).otherwise(unseen)).alias("part"),
+        F.sum(F.when(F.col("c") > 0, mixed).otherwise(F.col("alone"))).alias("tail"),
     )
     out = texts.drop("word").join(summed, "rid", "left")
     return out.select(
@@ -497,5 +524,5 @@ def score_documents(
         (F.col("known") + F.coalesce("more", F.lit(0))).cast("long").alias("n_known"),
         F.lit(total).cast("long").alias("train_tokens"),
         (F.col("base") + F.coalesce("part", F.lit(0.0)) - F.col("n") * log_base).alias("base_score"),
-        "score",
+        ((F.col("score") + F.coalesce("tail", F.lit(0.0))) / math.log(10)).alias("score"),
     )

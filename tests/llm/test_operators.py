@@ -271,3 +271,14 @@ def test_trainer_takes_every_token_as_a_goal_once():
     want = collections.Counter(i for t in texts for i in t)
     assert {i: n for i, n in goals.items() if i < 300} == {i: n for i, n in want.items() if i < 300}
     assert own.met["emb"].sum() == own.windows * 32 and own.windows == -(-(sum(want.values()) + len(texts) - 1) // 32)
+
+
+def test_language_model_score_does_not_depend_on_head(spark):
+    rng = np.random.default_rng(18)
+    texts = ["\n".join(" ".join(words(rng, 12, 60)) for _ in range(3)) + "  two\u2003wide" for _ in range(50)] + [None, "", " never  seen\x0bwords "]
+    df = docs_of(spark, texts)
+    got = {head: {r["doc_id"]: r for r in score_documents(df, head=head, steps=3, train_tokens=3000).collect()} for head in (0, 7, 1000)}
+    for k in range(len(texts)):
+        for head in (0, 7):
+            assert got[head][k]["score"] == pytest.approx(got[1000][k]["score"], rel=1e-6)
+            assert got[head][k]["base_score"] == pytest.approx(got[1000][k]["base_score"])
