@@ -4,10 +4,11 @@ A line is a sequence of tokens. The tree has a fixed depth: token count first,
 then the leading tokens, where a token with a digit is taken as a variable
 field. Lines of one leaf whose tokens mostly agree share a template in which the
 differing fields are variable. A template found in ``least_docs`` different texts
-or more recurs: its lines go, except in the document with the smallest id that
-has it.
+or more recurs (one of over ``LONG_TOKENS`` tokens, which clean texts do not share
+by chance, from ``LONG_LEAST_DOCS`` on): its lines go, except in the document with
+the smallest id that has it.
 
-Only leaves that ``least_docs`` texts reach are looked into, and equal lines
+Only leaves that so many texts reach are looked into, and equal lines
 become one row with their texts counted before any of them meet, so a line that
 a third of all documents share costs one row a task. Exact copies of a document
 count as one text: they are the business of document dedup.
@@ -34,6 +35,8 @@ from .common import slices
 LEAST_TOKENS = 5
 LEADING = 3
 LEAST_DOCS = 4
+#: A line of more tokens than this recurs from fewer texts on.
+LONG_TOKENS, LONG_LEAST_DOCS = 50, 2
 SIMILARITY = 0.8
 VARIABLE = "<*>"
 _DIGIT = re.compile(r"\d")
@@ -51,8 +54,8 @@ def leaf_of(tokens: list[str], leading: int = LEADING) -> int:
     return xxhash.xxh64_intdigest("\x00".join([str(len(tokens)), *tokens[:leading]]).encode()) - (1 << 63)
 
 
-def _line_rows(docs: DataFrame, leading: int, least_tokens: int, with_form: bool) -> DataFrame:
-    """(doc_id, body, line, leaf[, form]) of every line long enough; ``body`` stands for the text."""
+def _line_rows(docs: DataFrame, leading: int, least_tokens: int, with_form: bool, least_docs: int = LEAST_DOCS) -> DataFrame:
+    """(doc_id, body, line, leaf, need[, form]) of every line long enough; ``body`` stands for the text, ``need`` is how many make it recur."""
 
     def lines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "text", 1 << 20):
@@ -64,16 +67,17 @@ def _line_rows(docs: DataFrame, leading: int, least_tokens: int, with_form: bool
                 for k, line in enumerate(text.split("\n")):
                     t = tokens_of(line)
                     if len(t) >= least_tokens:
-                        out.append((doc, body, k, leaf_of(t, leading), " ".join(t) if with_form else None))
+                        need = min(least_docs, LONG_LEAST_DOCS) if len(t) > LONG_TOKENS else least_docs
+                        out.append((doc, body, k, leaf_of(t, leading), need, " ".join(t) if with_form else None))
             if out:
                 cols = list(zip(*out, strict=True))
-                kinds = (part.schema.field("doc_id").type, pa.int64(), pa.int32(), pa.int64(), pa.string())
-                names = ["doc_id", "body", "line", "leaf", "form"]
-                keep = 5 if with_form else 4
+                kinds = (part.schema.field("doc_id").type, pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.string())
+                names = ["doc_id", "body", "line", "leaf", "need", "form"]
+                keep = 6 if with_form else 5
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols[:keep], kinds[:keep], strict=True)], names[:keep])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.mapInArrow(lines, f"doc_id {kind}, body long, line int, leaf long" + (", form string" if with_form else ""))
+    return docs.mapInArrow(lines, f"doc_id {kind}, body long, line int, leaf long, need int" + (", form string" if with_form else ""))
 
 
 class Leaf:
@@ -129,18 +133,18 @@ def recurring_lines(
 ) -> DataFrame:
     """(doc_id, body, drop): the line numbers that go from a document's text, with the text's hash."""
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).filter("text IS NOT NULL AND text != ''")
-    slim = _line_rows(rows, leading, least_tokens, False)
+    slim = _line_rows(rows, leading, least_tokens, False, least_docs)
     # bodies of a leaf: counted by distinct (leaf, body), which sums before it shuffles
-    busy = slim.select("leaf", "body").distinct().groupBy("leaf").agg(F.count("*").alias("c")).filter(F.col("c") >= least_docs).select("leaf")
+    busy = slim.select("leaf", "need", "body").distinct().groupBy("leaf", "need").agg(F.count("*").alias("c")).filter("c >= need").select("leaf")
     busy = materialize(busy, "busy")
-    lines = materialize(_line_rows(rows, leading, least_tokens, True).join(busy, "leaf", "left_semi"), "lines")
+    lines = materialize(_line_rows(rows, leading, least_tokens, True, least_docs).join(busy, "leaf", "left_semi"), "lines")
     forms = materialize(lines.select("leaf", "form").distinct(), "forms")
     trees = materialize(_grow_trees(forms, similarity), "trees")
-    placed = lines.join(trees, ["leaf", "form"]).select("doc_id", "body", "line", "leaf", "template")
+    placed = lines.join(trees, ["leaf", "form"]).select("doc_id", "body", "line", "leaf", "template", "need")
     placed = materialize(placed, "placed")
-    texts = placed.select("leaf", "template", "body").distinct().groupBy("leaf", "template").agg(F.count("*").alias("c"))
+    texts = placed.select("leaf", "template", "need", "body").distinct().groupBy("leaf", "template", "need").agg(F.count("*").alias("c"))
     first = placed.groupBy("leaf", "template").agg(F.min("doc_id").alias("keep"))
-    recurring = texts.filter(F.col("c") >= least_docs).join(first, ["leaf", "template"]).select("leaf", "template", "keep")
+    recurring = texts.filter("c >= need").join(first, ["leaf", "template"]).select("leaf", "template", "keep")
     gone = placed.join(recurring, ["leaf", "template"]).filter(~F.col("doc_id").eqNullSafe(F.col("keep")))
     return gone.groupBy("doc_id", "body").agg(F.collect_set("line").alias("drop"))
 

@@ -282,3 +282,13 @@ def test_language_model_score_does_not_depend_on_head(spark):
         for head in (0, 7):
             assert got[head][k]["score"] == pytest.approx(got[1000][k]["score"], rel=1e-6)
             assert got[head][k]["base_score"] == pytest.approx(got[1000][k]["base_score"])
+
+
+def test_long_lines_recur_from_two_texts(spark):
+    rng = np.random.default_rng(19)
+    plain = lambda n: " ".join("".join("abcdefghij"[d] for d in rng.integers(0, 10, 7)) for _ in range(n))
+    long, short, edge = plain(51), plain(20), plain(50)
+    texts = [f"{plain(60)}\n{long}", f"{plain(9)}\n{long}\n{short}", f"{plain(9)}\n{short}\n{edge}", f"{plain(60)}\n{short}\n{edge}"]
+    out = {r["doc_id"]: r for r in dedup_lines(docs_of(spark, texts)).collect()}
+    assert [out[k]["n_dropped"] for k in range(4)] == [0, 1, 0, 0]
+    assert out[1]["text"] == texts[1].replace(long + "\n", "")
