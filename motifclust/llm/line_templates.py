@@ -38,15 +38,19 @@ LEAST_DOCS = 4
 #: A line of more tokens than this recurs from fewer texts on.
 LONG_TOKENS, LONG_LEAST_DOCS = 50, 2
 SIMILARITY = 0.8
+#: Tokens without a digit that a line needs for its other tokens to be variable fields.
+FIXED_TOKENS = 2
+#: Lines of a template in so many texts are joined with it where they lie, not in one task.
+HOT_TEXTS = 2000
 VARIABLE = "<*>"
 _DIGIT = re.compile(r"\d")
 
 
 def tokens_of(line: str) -> list[str]:
-    """Lower-cased tokens; one with a digit is a variable field, unless that would leave mostly variables."""
+    """Lower-cased tokens; one with a digit is a variable field, unless that would leave next to nothing fixed."""
     plain = line.lower().split()
     masked = [VARIABLE if _DIGIT.search(t) else t for t in plain]
-    return masked if 2 * masked.count(VARIABLE) <= len(plain) else plain
+    return masked if len(plain) - masked.count(VARIABLE) >= FIXED_TOKENS else plain
 
 
 def leaf_of(tokens: list[str], leading: int = LEADING) -> int:
@@ -144,8 +148,11 @@ def recurring_lines(
     placed = materialize(placed, "placed")
     texts = placed.select("leaf", "template", "need", "body").distinct().groupBy("leaf", "template", "need").agg(F.count("*").alias("c"))
     first = placed.groupBy("leaf", "template").agg(F.min("doc_id").alias("keep"))
-    recurring = texts.filter("c >= need").join(first, ["leaf", "template"]).select("leaf", "template", "keep")
-    gone = placed.join(recurring, ["leaf", "template"]).filter(~F.col("doc_id").eqNullSafe(F.col("keep")))
+    recurring = texts.filter("c >= need").join(first, ["leaf", "template"]).select("leaf", "template", "keep", "c")
+    recurring = materialize(recurring, "recurring")
+    hot = F.broadcast(recurring.filter(F.col("c") >= HOT_TEXTS).drop("c"))  # at most one for each HOT_TEXTS lines
+    rest = placed.join(hot, ["leaf", "template"], "left_anti").join(recurring.drop("c"), ["leaf", "template"])
+    gone = placed.join(hot, ["leaf", "template"]).unionByName(rest).filter(~F.col("doc_id").eqNullSafe(F.col("keep")))
     return gone.groupBy("doc_id", "body").agg(F.collect_set("line").alias("drop"))
 
 

@@ -292,3 +292,13 @@ def test_long_lines_recur_from_two_texts(spark):
     out = {r["doc_id"]: r for r in dedup_lines(docs_of(spark, texts)).collect()}
     assert [out[k]["n_dropped"] for k in range(4)] == [0, 1, 0, 0]
     assert out[1]["text"] == texts[1].replace(long + "\n", "")
+
+
+@pytest.mark.parametrize("hot", [2000, 3])
+def test_lines_of_mostly_variable_fields_share_a_template(spark, monkeypatch, hot):
+    monkeypatch.setattr("motifclust.llm.line_templates.HOT_TEXTS", hot)
+    log = "2024-01-{0} 10:0{0} 10.0.0.{0} GET page {0}00 {0}ms"
+    texts = [f"{'abcdef'[k] * 3} {'ghijkl'[k] * 4} tells of {'mnopqr'[k] * 5} here\n{log.format(k + 1)}\n{k} 1{k} 2{k} 3{k} 4{k} 5{k}" for k in range(6)]
+    out = {r["doc_id"]: r for r in dedup_lines(docs_of(spark, texts)).collect()}
+    assert [out[k]["n_dropped"] for k in range(6)] == [0, 1, 1, 1, 1, 1]
+    assert all(out[k]["text"].split("\n") == texts[k].split("\n")[::2] for k in range(1, 6))  # rows of numbers only stay
