@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..scratch import materialize
+from ..scratch import discard, materialize
 
 
 def _fingerprint(edges: DataFrame) -> tuple[int, int]:
@@ -41,7 +41,8 @@ def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", m
     for _ in range(max_rounds):
         if mark[0] == 0:
             break
-        now = materialize(_small_star(_large_star(now)), "stars")
+        last, now = now, materialize(_small_star(_large_star(now)), "stars")
+        discard(last)
         was, mark = mark, _fingerprint(now)
         if was == mark:
             break
