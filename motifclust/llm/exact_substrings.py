@@ -12,6 +12,10 @@ go back to every occurrence of the surrounding.
 An anchor with more than ``most_snippets`` different surroundings does not go to
 one task: its 400-byte strings are hashed and grouped over the cluster instead.
 
+A passage of over 50 words can be shorter than 400 bytes, so no byte of it goes;
+``passage`` tells which documents hold one that another document row holds too.
+It is found by the same anchors over words instead of bytes.
+
 Defined results: null text is empty; texts shorter than ``length`` lose nothing;
 rows that repeat a document are different places, so their common strings go;
 null and repeated ids are allowed. Extra columns do not matter.
@@ -28,27 +32,28 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..scratch import materialize
+from ..scratch import discard, materialize
 from .common import slices
 from .suffix_array import permuted_prefixes, sort_suffixes
 
 LENGTH = 400
 GRAM = 200
+#: Words of a passage that is noted where another document has it, and of the grams that lead to it.
+PASSAGE, WORD_GRAM = 51, 17
 SHARD_BYTES = 1 << 20
 MOST_SNIPPETS = 20_000
 #: Row ids that may be broadcast (8 bytes each) to pick the texts that snippets are cut from.
 BROADCAST_IDS = 500_000
-_LOW_BITS = 12
-_LOW = (1 << _LOW_BITS) - 1
 _BASE = 0x9E3779B97F4A7C15
 _SPAN = "struct<a:int,b:int>"
 
 
 class AnchorFinder:
-    """Anchors of a text: for every window of grams the one with the least hash, with the strings that fall to it."""
+    """Anchors of a sequence: for every window of grams the leftmost with the least hash, with the strings that fall to it."""
 
     def __init__(self, length: int = LENGTH, gram: int = GRAM):
         self.length, self.gram, self.window = length, gram, length - gram + 1
+        self.low_bits = (2 * self.window).bit_length()
         rng = np.random.default_rng(20240229)
         self.value = rng.integers(1, 1 << 63, 256, np.uint64) | np.uint64(1)
         self.power = np.ones(1, np.uint64)
@@ -61,33 +66,41 @@ class AnchorFinder:
             self.power, self.inverse = steps(_BASE), steps(pow(_BASE, -1, 1 << 64))
 
     def find(self, raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        return self.find_in(self.value[np.frombuffer(raw, np.uint8)])
+
+    def find_in(self, values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """(position, gram hash, begin, end): all strings of the wanted length inside [begin, end) belong to the anchor.
 
-        The low bits of a key hold the position, so equal grams of one window have an
-        order; which of them is taken does not matter, for they share their hash.
+        A window of grams lies in one block of its width or in two neighbours, so its
+        least is the lesser of a block's tail and the next block's head. The low bits of
+        a key count from the first block's begin: among equal grams the leftmost is
+        taken, which depends on the string alone, never on where it stands.
         """
-        n, none = len(raw), np.empty(0, np.int64)
+        n, none = len(values), np.empty(0, np.int64)
         if n < self.length:
             return none, none, none, none
         self._powers(n + 1)
         total = np.zeros(n + 1, np.uint64)
-        np.cumsum(self.value[np.frombuffer(raw, np.uint8)] * self.power[:n], out=total[1:])
+        np.cumsum(values * self.power[:n], out=total[1:])
         h = (total[self.gram :] - total[: -self.gram]) * self.inverse[: n - self.gram + 1]
         h ^= h >> np.uint64(31)
         h *= np.uint64(0xBF58476D1CE4E5B9)
         h ^= h >> np.uint64(29)
-        low = np.uint64(_LOW)
-        key = (h & ~low) | (low - (np.arange(len(h), dtype=np.uint64) & low))
-        w = self.window
-        padded = np.concatenate([key, np.full(-len(key) % w + w, (1 << 64) - 1, np.uint64)]).reshape(-1, w)
-        ahead = np.minimum.accumulate(padded, axis=1).ravel()
-        behind = np.minimum.accumulate(padded[:, ::-1], axis=1)[:, ::-1].ravel()
-        least = np.minimum(behind[: len(key) - w + 1], ahead[w - 1 : len(key)])
-        begin = np.concatenate([[0], np.flatnonzero(least[1:] != least[:-1]) + 1])
-        end = np.append(begin[1:] - 1, len(least) - 1) + self.length
-        mine = least[begin]
-        place = (low - (mine & low)).astype(np.int64)
-        return begin + (place - begin) % (_LOW + 1), (mine >> np.uint64(_LOW_BITS)).astype(np.int64), begin, end
+        w, bits = self.window, np.uint64(self.low_bits)
+        low = (np.uint64(1) << bits) - np.uint64(1)
+        key = (h & ~low) | (np.arange(len(h)) % w).astype(np.uint64)
+        count = len(h) - w + 1  # windows
+        padded = np.full(-(-(len(h) + 1) // w) * w, (1 << 64) - 1, np.uint64)
+        padded[: len(h)] = key
+        padded = padded.reshape(-1, w)
+        tail = np.minimum.accumulate(padded[:, ::-1], axis=1)[:, ::-1].ravel()[:count]
+        head = np.minimum.accumulate(padded, axis=1).ravel()[w - 1 : w - 1 + count] + np.uint64(w)
+        least = np.minimum(tail, head)
+        at = np.arange(count)
+        place = at - at % w + (least & low).astype(np.int64)
+        begin = np.concatenate([[0], np.flatnonzero(place[1:] != place[:-1]) + 1])
+        end = np.append(begin[1:] - 1, count - 1) + self.length
+        return place[begin], (least[begin] >> bits).astype(np.int64), begin, end
 
 
 def _anchors(rows: DataFrame, length: int, gram: int) -> DataFrame:
@@ -209,7 +222,7 @@ def _marks(rows: list[tuple[int, int, list[tuple[int, int]]]]) -> pa.RecordBatch
     )
 
 
-def _by_suffix_arrays(snippets: DataFrame, length: int, shard_bytes: int) -> DataFrame:
+def _by_suffix_arrays(snippets: DataFrame, length: int, shard_bytes: int, shards: int) -> DataFrame:
     def solve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[dict] = []
         size = 0
@@ -223,7 +236,7 @@ def _by_suffix_arrays(snippets: DataFrame, length: int, shard_bytes: int) -> Dat
         if held:
             yield _marks(repeated_in_shard(held, length))
 
-    return snippets.repartition("gram").sortWithinPartitions("gram", "around").mapInArrow(solve, _MARKS)
+    return snippets.repartition(shards, "gram").sortWithinPartitions("gram", "around").mapInArrow(solve, _MARKS)
 
 
 def _by_grouping(snippets: DataFrame, length: int) -> DataFrame:
@@ -253,34 +266,98 @@ def _by_grouping(snippets: DataFrame, length: int) -> DataFrame:
 def repeated_spans(rows: DataFrame, *, length: int = LENGTH, gram: int = GRAM, shard_bytes: int = SHARD_BYTES, most_snippets: int = MOST_SNIPPETS) -> DataFrame:
     """(rid, spans) of the rows (rid, text) that hold strings starting at two places; spans may overlap."""
     anchors = materialize(_anchors(rows, length, gram), "anchors")
-    twice = anchors.groupBy("gram").agg(F.count("*").alias("n"), F.min("around").alias("lo"), F.max("around").alias("hi")).filter("n > 1")
-    met = materialize(anchors.join(twice.select("gram", (F.col("lo") == F.col("hi")).alias("alike")), "gram"), "met")
-    groups = met.groupBy("gram", "around", "alike").agg(
-        F.count("*").alias("copies"), F.min(F.struct("rid", "pos", "left", "right", "before", "after")).alias("r")
-    ).select("gram", "around", "alike", "copies", "r.*")
-    groups = materialize(groups, "groups")
+    # equal surroundings become one row before grams meet, so a passage that very many texts share costs a row a task
+    groups = materialize(
+        anchors.groupBy("gram", "around").agg(F.count("*").alias("copies"), F.min(F.struct("rid", "pos", "left", "right", "before", "after")).alias("r")).select("gram", "around", "copies", "r.*"),
+        "groups",
+    )
     # surroundings that occur twice are common throughout, whatever else the anchor's group holds
     doubles = groups.filter("copies > 1").select("gram", "around", F.array(F.struct((-F.col("left")).alias("a"), F.col("right").alias("b"))).alias("spans"))
-    reps = groups.filter("NOT alike").drop("alike")
+    mixed = materialize(groups.groupBy("gram").agg(F.count("*").alias("kinds")).filter("kinds > 1").select("gram"), "mixed")
+    reps = materialize(groups.join(mixed, "gram"), "alternatives")
     # a common string reaches over half of what a gram leaves free, before it or after it: without company there, nothing is common
     sides = reps.select("gram", "around", F.explode(F.array("before", "after")).alias("side"))
-    shared = sides.groupBy("gram", "side").agg(F.count("*").alias("c")).filter("c > 1").select("gram", "side")
+    shared = materialize(sides.groupBy("gram", "side").agg(F.count("*").alias("c")).filter("c > 1").select("gram", "side"), "shared")
     company = sides.join(shared, ["gram", "side"]).select("gram", "around").distinct()
     reps = materialize(reps.join(company, ["gram", "around"], "left_semi").drop("before", "after"), "reps")
     many = materialize(reps.groupBy("gram").agg(F.count("*").alias("c")).filter(F.col("c") > most_snippets).select("gram"), "many")
-    hot = not many.isEmpty()
-    snippets = _snippets(rows, reps)
-    if hot:
-        snippets = materialize(snippets, "snippets")
-        marks = _by_suffix_arrays(snippets.join(many, "gram", "left_anti"), length, shard_bytes).unionByName(
-            _by_grouping(snippets.join(many, "gram", "left_semi"), length)
-        )
+    size = reps.agg(F.sum(F.col("left") + F.col("right")).alias("n")).first()["n"] or 0
+    shards = max(1, -(-size // (2 * shard_bytes)))
+    snippets = materialize(_snippets(rows, reps), "snippets")
+    if many.isEmpty():
+        marks = _by_suffix_arrays(snippets, length, shard_bytes, shards)
     else:
-        marks = _by_suffix_arrays(snippets, length, shard_bytes)
+        marks = _by_suffix_arrays(snippets.join(F.broadcast(many), "gram", "left_anti"), length, shard_bytes, shards).unionByName(
+            _by_grouping(snippets.join(F.broadcast(many), "gram", "left_semi"), length)
+        )  # at most one gram in ``many`` for each ``most_snippets`` anchors
     marks = materialize(marks.unionByName(doubles), "marks")
-    placed = met.join(marks, ["gram", "around"]).select("rid", F.explode("spans").alias("s"), F.col("pos").alias("p"))
+    discard(groups, mixed, reps, shared, many, snippets)
+    placed = anchors.select("gram", "around", "rid", "pos").join(marks, ["gram", "around"]).select("rid", F.explode("spans").alias("s"), F.col("pos").alias("p"))
     placed = placed.select("rid", F.struct((F.col("p") + F.col("s.a")).alias("a"), (F.col("p") + F.col("s.b")).alias("b")).alias("s"))
-    return placed.groupBy("rid").agg(F.collect_set("s").alias("spans"))
+    found = materialize(placed.groupBy("rid").agg(F.collect_set("s").alias("spans")), "spans")
+    discard(anchors, marks)
+    return found
+
+
+def _word_anchors(rows: DataFrame, words: int, gram: int) -> DataFrame:
+    """(gram, rid, around): anchors over words, and a hash of the strings that fall to each."""
+
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        finder, digest = AnchorFinder(words, gram), xxhash.xxh64_intdigest
+        for part in slices(batches, "text"):
+            grams, rids, around = [], [], []
+            for rid, text in zip(part.column("rid").to_pylist(), part.column("text").to_pylist(), strict=True):
+                word = (text or "").encode().split()
+                at, h, begin, end = finder.find_in(np.fromiter(map(digest, word), np.uint64, len(word)))
+                if len(at):
+                    grams.append(h)
+                    rids.append(np.full(len(at), rid, np.int64))
+                    around.extend(digest(b" ".join(word[b:e]), p - b) for p, b, e in zip(at.tolist(), begin.tolist(), end.tolist(), strict=True))
+            if grams:
+                cols = (np.concatenate(grams), np.concatenate(rids), np.array(around, np.uint64).view(np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["gram", "rid", "around"])
+
+    return rows.mapInArrow(find, "gram long, rid long, around long")
+
+
+def _windows(rows: DataFrame, wanted: DataFrame, words: int, gram: int) -> DataFrame:
+    """(h, rid): hashes of all strings of ``words`` words that fall to the anchors ``wanted`` (rid, gram)."""
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        finder, digest = AnchorFinder(words, gram), xxhash.xxh64_intdigest
+        for part in slices(batches, "text"):
+            for rid, text, grams in zip(*(part.column(c).to_pylist() for c in ("rid", "text", "grams")), strict=True):
+                word = text.encode().split()
+                _, h, begin, end = finder.find_in(np.fromiter(map(digest, word), np.uint64, len(word)))
+                held = np.isin(h, np.array(grams, np.int64))
+                for b, e in zip(begin[held].tolist(), end[held].tolist(), strict=True):
+                    out = [hashlib.blake2b(b" ".join(word[k : k + words]), digest_size=16).digest() for k in range(b, e - words + 1)]
+                    yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary()), pa.array(np.full(len(out), rid, np.int64))], ["h", "rid"])
+
+    grams = wanted.groupBy("rid").agg(F.collect_set("gram").alias("grams"))
+    return rows.join(grams, "rid").select("rid", "text", "grams").mapInArrow(emit, "h binary, rid long")
+
+
+def _elsewhere(table: DataFrame, *keys: str) -> DataFrame:
+    """The keys that rows of two different ``rid`` have."""
+    return table.groupBy(*keys).agg(F.min("rid").alias("lo"), F.max("rid").alias("hi")).filter("lo < hi").select(*keys)
+
+
+def rows_with_passages(rows: DataFrame, *, words: int = PASSAGE, gram: int = WORD_GRAM) -> DataFrame:
+    """(rid) of the rows (rid, text) that hold ``words`` words in a row which another row holds too."""
+    anchors = materialize(_word_anchors(rows, words, gram), "word_anchors")
+    grams = materialize(_elsewhere(anchors, "gram"), "word_grams")
+    common = materialize(anchors.join(grams, "gram"), "common")
+    alike = materialize(_elsewhere(common, "gram", "around"), "alike")
+    sure = materialize(common.join(alike, ["gram", "around"]).select("rid").distinct(), "sure")
+    # the others are known by their single strings, which only anchors that one of them holds can share
+    open_grams = materialize(common.join(sure, "rid", "left_anti").select("gram").distinct(), "open_grams")
+    wanted = materialize(common.join(open_grams, "gram").select("rid", "gram").distinct(), "wanted")
+    strings = materialize(_windows(rows, wanted, words, gram), "windows")
+    twice = materialize(_elsewhere(strings, "h"), "twice")
+    found = materialize(strings.join(twice, "h").select("rid").union(sure).distinct(), "passages")
+    discard(anchors, grams, common, alike, sure, open_grams, wanted, strings, twice)
+    return found
 
 
 def _numbered(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -293,12 +370,13 @@ def _numbered(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, most_snippets: int = MOST_SNIPPETS, with_bytes: bool = False) -> DataFrame:
-    """One row per document row: doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and ``kept``, the bytes)."""
+    """One row per document row: doc_id, n_bytes, n_removed, n_spans, kept_sha256, passage (and ``kept``, the bytes)."""
     rows = _numbered(docs, id_col, text_col)
     spans = repeated_spans(rows.select("rid", "text"), length=length, gram=gram, most_snippets=most_snippets)
-    joined = rows.join(spans, "rid", "left").select("doc_id", "text", "spans")
+    passages = rows_with_passages(rows.select("rid", "text")).withColumn("passage", F.lit(True))
+    joined = rows.join(spans, "rid", "left").join(passages, "rid", "left").select("doc_id", "text", "spans", F.coalesce("passage", F.lit(False)).alias("passage"))
     kind = joined.schema["doc_id"].dataType.simpleString()
-    schema = f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if with_bytes else "")
+    schema = f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, passage boolean" + (", kept binary" if with_bytes else "")
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "text"):
@@ -313,9 +391,9 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
                 rest = b"".join(kept) + raw[at:]
                 out.append((len(raw), len(raw) - len(rest), len(gone), hashlib.sha256(rest).hexdigest(), rest))
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary())
-            names = ["n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"]
-            cols = [pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)]
-            keep = 5 if with_bytes else 4
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), *cols[:keep]], ["doc_id", *names[:keep]])
+            *cols, kept = [pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)]
+            names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "passage"]
+            cols = [part.column("doc_id"), *cols, part.column("passage")]
+            yield pa.RecordBatch.from_arrays([*cols, kept], [*names, "kept"]) if with_bytes else pa.RecordBatch.from_arrays(cols, names)
 
     return joined.mapInArrow(remove, schema)

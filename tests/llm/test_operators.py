@@ -78,6 +78,49 @@ def test_exact_substrings(spark, most_snippets):
     assert got == brute_repeats([*texts, texts[8]], 400)
 
 
+def test_exact_substrings_of_periodic_texts(spark):
+    """Equal grams in one window, on both sides of byte 4096: the anchor follows the string, not its place."""
+    rng = np.random.default_rng(12)
+    texts = []
+    for period in (1, 2, 7, 150, 199, 201, 260):
+        unit = "".join(rng.choice(list("abcdef"), period))
+        for before, n in ((3800, 500), (3890, 401), (3701, 412), (0, 400), (4090, 430)):
+            texts.append("".join(rng.choice(list("uvwxyz"), before)) + (unit * n)[:n] + "".join(rng.choice(list("uvwxyz"), 50)))
+    got = rows(remove_repeats(docs_of(spark, texts)).select("n_bytes", "n_removed", "n_spans", "kept_sha256"))
+    assert got == brute_repeats(texts, 400)
+
+
+def test_passages_of_over_fifty_words(spark):
+    rng = np.random.default_rng(13)
+    shared = [f"p{k}" for k in range(51)]
+    texts = [" ".join([*words(rng, a), *shared[:n], *words(rng, b)]) for a, b, n in ((80, 10, 51), (0, 200, 51), (60, 60, 50), (9, 9, 51), (70, 0, 30))]
+    same = " ".join(words(rng, 100))
+    texts += [same, same, " ".join(["x", *["periodic"] * 80]), " ".join([*["periodic"] * 52, "y"]), "", None]
+    got = {r["doc_id"]: r["passage"] for r in remove_repeats(docs_of(spark, texts)).collect()}
+    assert [k for k, found in got.items() if found] and sorted(k for k, found in got.items() if found) == [0, 1, 3, 5, 6, 7, 8]
+
+
+def test_near_duplicates_around_a_star(spark):
+    """Many copies of one text, most too far apart for a link: found as by all pairs."""
+    rng = np.random.default_rng(14)
+    base, texts = words(rng, 160, 10**9), []
+    for k in range(120):
+        w = list(base)
+        for j in rng.integers(0, len(w), rng.integers(0, 16)):
+            w[j] = f"e{rng.integers(40)}" if k % 3 else f"e{k}x{j}"
+        texts.append(" ".join(w[: len(w) - int(rng.integers(0, 30))]))
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (t.split() for t in texts)]
+    group = list(range(len(texts)))
+    for _ in range(8):
+        for a in range(len(texts)):
+            for b in range(len(texts)):
+                if 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b]):
+                    group[a] = group[b] = min(group[a], group[b])
+    got = {r["doc_id"]: r["component_id"] for r in near_duplicates(docs_of(spark, texts)).collect()}
+    assert [got[k] for k in range(len(texts))] == group
+    assert 1 < len(set(group)) < len(texts)
+
+
 def test_near_duplicates_against_all_pairs(spark):
     rng = np.random.default_rng(3)
     base = words(rng, 120)
