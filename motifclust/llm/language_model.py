@@ -1,63 +1,64 @@
 """Language-model scores: a causal self-attention model over subword ids, in numpy.
 
-Texts are lower-cased (A-Z), split into the subwords of a public vocabulary and
-cut into overlapping windows: half of a window is context that the window before
-has scored, so every token is scored once, with at least half a window to look
-back on. A window attends causally within itself, in one masked batch of many
-windows. The next id is predicted digit by digit (three digits in base 37), so a
-token costs 111 outputs, not 50,257; the first digit's bias starts from counts.
-
-The model starts from gradient steps on windows drawn from a small sample of
-training texts (``train_tokens``, by hash of doc_id over the whole corpus). Then
-every training document is learned from: trainers, one for each ``TRAINER_CHARS``
-of training text, go on from that start and take every token of their documents as
-a goal once. What they moved is averaged, a row that belongs to an id by how often
-each trainer met the id, the rest by windows. Digit biases and word counts come
-from every training document too.
-
-The base score is that of a smoothed word model. Word counts are summed over all
-training texts. The ``head`` commonest words, a bounded table, travel to the
-tasks; every other word of every text is joined with its count by a shuffle, and
-brings the attention log probability of its segment along, so that neither score
-depends on ``head``.
+A text is its words (A-Z lower-cased) and one end. Words are spelled in subwords
+of a public vocabulary, a blank in front, so a sequence of ids says where words
+begin. Ids are cut into overlapping windows: the first ``CONTEXT`` ids of a window
+are context that the window before has scored, the others are scored there, so
+every id is scored once. A window attends causally within itself, in one masked
+batch of many windows.
+
+The next id is predicted in two steps: one of ``HEAD_IDS`` frequent ids or one of
+``CLUSTERS`` groups of the other ids, then the id within its group. The logits of
+the first step are what the last id says (log counts of what follows it) plus what
+attention adds; the second step is by counts. So the model is a distribution over
+all sequences of ids, and its score is the log10 probability of the text's.
+
+Counts come from every training document: word counts are summed over all training
+texts, and each distinct word is spelled once and weighs as often as it occurs.
+Attention weights are learned from every training document, too: trainers, one for
+each ``TRAINER_CHARS`` of training text, take every ``GOAL_STRIDE``-th window of
+theirs, and what they moved is averaged, a row that belongs to an id by how often
+each trainer met the id, the rest by windows.
+
+The base score is that of a smoothed word model. The ``head`` commonest words, a
+bounded table, travel to the tasks; every other word of every text is joined with
+its count by a shuffle, so the score does not depend on ``head``. The end is kept
+apart from the words: a word of control characters is a word like any other.
 
 Defined results: null text is empty and has one token, its end; rows that repeat
 a doc_id are scored one by one; a null doc_id hashes as the text "null"; without
-training texts all counts are 0 and the base score is minus infinity-free
-log10(0.1 / 0.1) = 0 a token. Extra columns do not matter.
+training texts all counts are 0, the base score is log10(0.1 / 0.1) = 0 a token
+and the model is uniform. Extra columns do not matter.
 """
 
 from __future__ import annotations
 
 import math
+from array import array
 from collections import Counter
-from collections.abc import Iterator
-from dataclasses import dataclass
+from collections.abc import Iterable, Iterator
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..scratch import materialize
+from ..scratch import discard, materialize
 from .common import LOWER_ASCII, slices
-from .packing import SEGMENT, SPACES, VOCABULARY, SegmentIds
+from .packing import VOCABULARY, SegmentIds
 
 FOLDS = 10
 HEAD = 200_000
 MAX_HELD = 400_000
-BASE = 37
-#: Tokens of training texts in the sample that the attention weights start from.
-TRAIN_TOKENS = 1_500_000
-#: Characters of training text that one trainer goes through, about; rows of a table that travel together.
-TRAINER_CHARS, BLOCK_ROWS = 16 << 20, 256
-WINDOW, DIM, HIDDEN = 32, 16, 32
-BATCH, RATE, SHUFFLED = 128, 0.02, 32
-#: Tables with a row for each id or pair of digits: a step touches few of their rows.
-BY_ROW = ("emb", "r", "b3", "e2")
-END = "\x00"
-#: Shares of the white space before a word in the word model; any other has what is left.
-SPACE_LOG = {" ": math.log(0.9), "\n": math.log(0.06), "": math.log(0.03)}
+#: Ids that are predicted at once, groups of the others, ids that have a row of followers of their own.
+HEAD_IDS, CLUSTERS, ROWS = 144, 16, 2048
+WINDOW, CONTEXT, DIM, HIDDEN = 32, 8, 16, 32
+#: Characters of training text that one trainer goes through, about; of its windows every GOAL_STRIDE-th is learned from.
+TRAINER_CHARS, GOAL_STRIDE, BLOCK_ROWS = 16 << 20, 8, 256
+BATCH, RATE, CHUNK = 64, 0.03, 64
+#: Weight of what any id is followed by, in counts, beside what follows the last id.
+PRIOR = 4.0
 
 
 def held_out(doc_id: Column, folds: int = FOLDS) -> Column:
@@ -68,245 +69,272 @@ def lowered(text: str | None) -> bytes:
     return (text or "").encode().translate(LOWER_ASCII)
 
 
+class Spelling:
+    """Ids of words, a bounded memory of those seen; the index of a word stands for it in arrays."""
+
+    def __init__(self, vocabulary: str, value: dict[bytes, float] | None = None, unknown: float = math.nan):
+        self.ids = SegmentIds(vocabulary)
+        self.end, self.start = self.ids.size, self.ids.size + 1
+        self.value, self.unknown = value or {}, unknown
+        self.forget()
+
+    def forget(self) -> None:
+        self.index: dict[bytes, int] = {}
+        self.flat, self.begin, self.base = array("i"), array("q", [0]), array("d")
+
+    def _learn(self, words: Iterable[bytes]) -> None:
+        for w in words:
+            self.index[w] = len(self.index)
+            self.flat.extend(self.ids.encode(" " + w.decode()))
+            self.begin.append(len(self.flat))
+            self.base.append(self.value.get(w, self.unknown))
+
+    def of(self, words: list[bytes]) -> np.ndarray:
+        """Index of each word."""
+        if len(self.index) > MAX_HELD:
+            self.forget()
+        out = list(map(self.index.get, words))
+        if None in out:
+            self._learn(dict.fromkeys(w for w, k in zip(words, out, strict=True) if k is None))
+            out = list(map(self.index.__getitem__, words))
+        return np.array(out, np.int64)
+
+    def spelled(self, index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(all ids, number of ids of each word)."""
+        begin = np.frombuffer(self.begin, np.int64)
+        first = begin[index]
+        size = begin[index + 1] - first
+        ends = np.cumsum(size)
+        at = np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(first - ends + size, size)
+        return np.frombuffer(self.flat, np.int32)[at] if len(at) else np.empty(0, np.int32), size
+
+    def texts(self, raws: list[bytes]) -> tuple[list[list[bytes]], np.ndarray, np.ndarray, np.ndarray]:
+        """(words of each text, index of all words, all ids with an end after each text, number of ids of each text)."""
+        words = [raw.split() for raw in raws]
+        index = self.of([w for text in words for w in text])
+        ids, size = self.spelled(index)
+        after = np.concatenate([[0], np.cumsum(size)])
+        cut = after[np.concatenate([[0], np.cumsum([len(t) for t in words])])]
+        return words, index, np.insert(ids, cut[1:], self.end), np.diff(cut) + 1
+
+
+@dataclass
+class Classes:
+    """Frequent ids and groups of the others, and the rows of what follows an id."""
+
+    of_id: np.ndarray  # class of each id and the end
+    row_of: np.ndarray  # row of each id, the end and the start
+    within: np.ndarray  # natural log probability of an id within its class
+
+    @staticmethod
+    def of(counts: np.ndarray) -> Classes:
+        """From how often each id and the end occur."""
+        order = np.argsort(-counts, kind="stable")
+        of_id = np.empty(len(counts), np.int64)
+        of_id[order[:HEAD_IDS]] = np.arange(min(HEAD_IDS, len(counts)))
+        tail = order[HEAD_IDS:]
+        mass = np.cumsum(counts[tail] + 0.05)
+        of_id[tail] = HEAD_IDS + np.minimum((mass - counts[tail] / 2) / (mass[-1] if len(mass) else 1) * CLUSTERS, CLUSTERS - 1).astype(np.int64)
+        smooth = counts + 0.05
+        within = np.log(smooth) - np.log(np.bincount(of_id, smooth, HEAD_IDS + CLUSTERS))[of_id]
+        row_of = np.full(len(counts) + 1, ROWS - 2, np.int64)
+        row_of[order[: ROWS - 2]] = np.arange(min(ROWS - 2, len(counts)))
+        row_of[-2:] = ROWS - 1  # the end and the start
+        return Classes(of_id, row_of, within)
+
+
 @dataclass
 class AttentionModel:
-    """Weights; ``forward`` gives natural log probabilities of the ids that follow."""
+    """Weights ``p``; ``follow`` has log counts of the classes that follow the ids of a row."""
 
     p: dict[str, np.ndarray]
-    vocabulary: int
+    classes: Classes
+    follow: np.ndarray
+    mask: np.ndarray = field(default_factory=lambda: np.tril(np.ones((WINDOW, WINDOW), np.float32)))
 
     @staticmethod
-    def fresh(vocabulary: int, seed: int = 7) -> AttentionModel:
+    def fresh(classes: Classes, follow: np.ndarray, seed: int = 7) -> AttentionModel:
         rng = np.random.default_rng(seed)
-        normal = lambda *shape, s=0.1: (rng.standard_normal(shape) * s).astype(np.float32)
+        normal = lambda *shape, s: (rng.standard_normal(shape) * s).astype(np.float32)
         p = {
-            "emb": normal(vocabulary + 2, DIM), "pos": normal(WINDOW, DIM),
+            "emb": normal(len(classes.row_of), DIM, s=0.3), "pos": normal(WINDOW, DIM, s=0.1),
             "q": normal(DIM, DIM, s=0.25), "k": normal(DIM, DIM, s=0.25), "v": normal(DIM, DIM, s=0.25), "o": normal(DIM, DIM, s=0.25),
             "h": normal(DIM, HIDDEN, s=0.25), "hb": np.zeros(HIDDEN, np.float32), "g": normal(HIDDEN, DIM, s=0.2),
-            "d1": normal(DIM, BASE), "d2": normal(DIM, BASE), "d3": normal(DIM, BASE),
-            "b1": np.zeros(BASE, np.float32), "b2": np.zeros((BASE, BASE), np.float32), "b3": np.zeros((BASE * BASE, BASE), np.float32),
-            "e1": normal(BASE, DIM), "e2": normal(BASE * BASE, DIM),
-            "r": np.zeros((vocabulary + 2, BASE), np.float32),
+            "w": np.zeros((DIM, HEAD_IDS + CLUSTERS), np.float32),
         }
-        return AttentionModel(p, vocabulary)
+        return AttentionModel(p, classes, follow.astype(np.float32))
 
-    def encode(self, ids: np.ndarray) -> dict[str, np.ndarray]:
-        """Hidden states of windows ``ids`` (n x WINDOW)."""
+    def encode(self, ids: np.ndarray, skip: int) -> dict[str, np.ndarray]:
+        """States of windows ``ids`` (n x WINDOW) from position ``skip`` on."""
         p = self.p
-        x = p["emb"][ids] + p["pos"]
-        q, k, v = x @ p["q"], x @ p["k"], x @ p["v"]
-        a = q @ k.transpose(0, 2, 1) * np.float32(DIM**-0.5) + _MASK
-        a -= a.max(-1, keepdims=True)
+        x = p["emb"][ids]
+        x += p["pos"]
+        each = x.reshape(-1, DIM) @ np.concatenate([p["q"] * np.float32(DIM**-0.5), p["k"], p["v"]], 1)
+        each = each.reshape(*ids.shape, 3 * DIM)
+        q, k, v = each[:, skip:, :DIM], each[:, :, DIM : 2 * DIM], each[:, :, 2 * DIM :]
+        a = q @ k.transpose(0, 2, 1)
+        np.minimum(a, 60, out=a)
         np.exp(a, out=a)
+        a *= self.mask[skip:]
         a /= a.sum(-1, keepdims=True)
         m = a @ v
-        y = x + m @ p["o"]
-        h = np.maximum(y @ p["h"] + p["hb"], 0)
-        return {"x": x, "q": q, "k": k, "v": v, "a": a, "m": m, "y": y, "h": h, "z": y + h @ p["g"]}
-
-    def digits(self, z: np.ndarray, last: np.ndarray, target: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
-        """Logits of the three digits of ``target`` given states ``z`` and the ids ``last`` before them."""
-        p = self.p
-        a, ab = target // (BASE * BASE), target // BASE
-        logits = [z @ p["d1"] + p["b1"] + p["r"][last], (z + p["e1"][a]) @ p["d2"] + p["b2"][a], (z + p["e2"][ab]) @ p["d3"] + p["b3"][ab]]
-        return logits, [a, ab % BASE, target % BASE]
-
-    def log_probability(self, z: np.ndarray, last: np.ndarray, target: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(target), np.float64)
-        rows = np.arange(len(target))
-        for logit, digit in zip(*self.digits(z, last, target), strict=True):
-            own = logit[rows, digit]
-            top = logit.max(-1)
-            np.exp(logit - top[:, None], out=logit)
-            out += own - top - np.log(logit.sum(-1))
+        y = (m.reshape(-1, DIM) @ p["o"]).reshape(m.shape)
+        y += x[:, skip:]
+        h = y.reshape(-1, DIM) @ p["h"]
+        h += p["hb"]
+        np.maximum(h, 0, out=h)
+        z = (h @ p["g"]).reshape(y.shape)
+        z += y
+        h = h.reshape(*y.shape[:2], HIDDEN)
+        return {"x": x, "q": q, "k": k, "v": v, "a": a, "m": m, "y": y, "h": h, "z": z}
+
+    def _logits(self, z: np.ndarray, last: np.ndarray) -> np.ndarray:
+        out = z @ self.p["w"]
+        out += self.follow[self.classes.row_of[last]]
         return out
 
-    def token_log_probabilities(self, texts: list[list[int]]) -> np.ndarray:
-        """Natural log probability of every id of every text (lists that end with the end id), one after the other."""
-        half, start = WINDOW // 2, self.vocabulary + 1
-        blocks = np.array([-(-len(t) // half) for t in texts])
-        first = np.concatenate([[0], np.cumsum(blocks)])
-        # a text is half a window of start ids, then its ids moved right by one: what stands before each of them
-        before = np.full((int(first[-1]) + len(texts)) * half, start, np.int32)
-        goal = np.full(int(first[-1]) * half, -1, np.int32)
-        for k, t in enumerate(texts):
-            at = (first[k] + k + 1) * half
-            before[at + 1 : at + len(t)] = t[:-1]
-            goal[first[k] * half : first[k] * half + len(t)] = t
-        chunks = before.reshape(-1, half)
-        which = np.arange(first[-1]) + np.repeat(np.arange(len(texts)), blocks)
-        out = []
-        for b in range(0, len(which), 2048):
-            w = which[b : b + 2048]
-            ids = np.concatenate([chunks[w], chunks[w + 1]], axis=1)
-            z = self.encode(ids)["z"][:, half:].reshape(-1, DIM)
-            target = goal[b * half : b * half + len(z)]
+    def log_probabilities(self, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Natural log probability of each text of ``ids`` (one after the other, ``sizes`` of them)."""
+        start, step = len(self.classes.row_of) - 1, WINDOW - CONTEXT
+        blocks = -(-sizes // step)
+        room = np.concatenate([[0], np.cumsum(blocks * step + CONTEXT)])  # CONTEXT start ids, then what stands before each id
+        owner = np.repeat(np.arange(len(sizes)), sizes)
+        offset = np.arange(len(ids)) - (np.cumsum(sizes) - sizes)[owner]
+        place = room[owner] + CONTEXT + offset
+        before = np.full(int(room[-1]) + 1, start, np.int32)
+        goal = np.full(int(room[-1]), -1, np.int32)
+        before[place + 1], goal[place] = ids, ids
+        before[np.concatenate([room[:-1], room[:-1] + CONTEXT])] = start  # an end before them belongs to another text
+        first = np.repeat(room[:-1], blocks) + (np.arange(int(blocks.sum())) - np.repeat(np.cumsum(blocks) - blocks, blocks)) * step
+        whose = np.repeat(np.arange(len(sizes)), blocks)
+        out = np.zeros(len(first))
+        reach = np.arange(WINDOW)
+        for b in range(0, len(first), CHUNK):
+            at = first[b : b + CHUNK, None] + reach
+            window = before[at]
+            z = self.encode(window, CONTEXT)["z"].reshape(-1, DIM)
+            target = goal[at[:, CONTEXT:]].ravel()
             real = target >= 0
-            out.append(self.log_probability(z[real], ids[:, half:].ravel()[real], target[real]))
-        return np.concatenate(out)
-
-    def score(self, texts: list[list[int]], spans: list[list[int]], words: list[list[float]]) -> tuple[np.ndarray, np.ndarray]:
-        """(natural log probability of each text, that of each segment under this model alone).
-
-        ``spans`` are the ids of each segment, ``words`` the natural log probability that
-        the word model gives it (minus infinity: none; not a number: not known here, its
-        segment is left out of the text's sum but for the half). A segment's probability
-        is the even mixture of both models, which is again a distribution over segments.
-        """
-        lp = self.token_log_probabilities(texts)
-        size = np.array([n for s in spans for n in s])
-        attention = np.add.reduceat(lp, np.concatenate([[0], np.cumsum(size)[:-1]]))
-        mixed = np.nan_to_num(np.logaddexp(attention, np.array([x for w in words for x in w])), nan=0.0, neginf=-np.inf) - math.log(2)
-        owner = np.repeat(np.arange(len(texts)), [len(s) for s in spans])
-        return np.bincount(owner, mixed, len(texts)), attention
-
-    def step(self, ids: np.ndarray, target: np.ndarray) -> tuple[float, dict[str, np.ndarray | tuple]]:
-        """Mean loss of windows and the gradients (dense, but for BY_ROW: rows, how often each occurs, sums)."""
-        p, f = self.p, self.encode(ids)
-        last = ids.ravel()
-        t = target.ravel()
+            target = np.where(real, target, 0)
+            logits = self._logits(z, window[:, CONTEXT:].ravel())
+            own = logits[np.arange(len(target)), self.classes.of_id[target]]
+            top = logits.max(-1)
+            logits -= top[:, None]
+            np.exp(logits, out=logits)
+            lp = own - top - np.log(logits.sum(-1)) + self.classes.within[target]
+            out[b : b + CHUNK] = np.where(real, lp, 0).reshape(len(at), -1).sum(1)
+        return np.bincount(whose, out, len(sizes))
+
+    def step(self, ids: np.ndarray, target: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
+        """Mean loss of the classes of windows and its gradients (``emb``: of the places of ``ids``)."""
+        p, f = self.p, self.encode(ids, 0)
+        goal = self.classes.of_id[target.ravel()]
         z = f["z"].reshape(-1, DIM)
-        logits, digit = self.digits(z, last, t)
-        a, ab = t // (BASE * BASE), t // BASE
-        rows, n = np.arange(len(t)), len(t)
-        g: dict[str, np.ndarray | tuple] = {}
-        dz = np.zeros_like(z)
-        loss = 0.0
-        for k, (logit, d) in enumerate(zip(logits, digit, strict=True), 1):
-            e = np.exp(logit - logit.max(-1, keepdims=True))
-            e /= e.sum(-1, keepdims=True)
-            loss -= float(np.log(e[rows, d] + 1e-12).mean())
-            e[rows, d] -= 1
-            e /= n
-            state = z if k == 1 else z + (p["e1"][a] if k == 2 else p["e2"][ab])
-            g[f"d{k}"] = state.T @ e
-            back = e @ p[f"d{k}"].T
-            dz += back
-            if k == 1:
-                g["b1"] = e.sum(0)
-                g["r"] = _sum_rows(last, e)
-            elif k == 2:
-                g["b2"], g["e1"] = _dense(_sum_rows(a, e), BASE), _dense(_sum_rows(a, back), BASE)
-            else:
-                g["b3"], g["e2"] = _sum_rows(ab, e), _sum_rows(ab, back)
-        dz = dz.reshape(f["z"].shape)
-        g["g"] = np.tensordot(f["h"], dz, ((0, 1), (0, 1)))
+        e = self._logits(z, ids.ravel())
+        e -= e.max(-1, keepdims=True)
+        np.exp(e, out=e)
+        e /= e.sum(-1, keepdims=True)
+        each, n = np.arange(len(goal)), len(goal)
+        loss = -float(np.log(e[each, goal] + 1e-12).mean())
+        e[each, goal] -= 1
+        e /= n
+        g = {"w": z.T @ e}
+        flat = lambda d: d.reshape(-1, d.shape[-1])
+        dz = (e @ p["w"].T).reshape(f["z"].shape)
+        g["g"] = flat(f["h"]).T @ flat(dz)
         dh = (dz @ p["g"].T) * (f["h"] > 0)
-        g["h"], g["hb"] = np.tensordot(f["y"], dh, ((0, 1), (0, 1))), dh.sum((0, 1))
+        g["h"], g["hb"] = flat(f["y"]).T @ flat(dh), dh.sum((0, 1))
         dy = dz + dh @ p["h"].T
-        g["o"] = np.tensordot(f["m"], dy, ((0, 1), (0, 1)))
+        g["o"] = flat(f["m"]).T @ flat(dy)
         dm = dy @ p["o"].T
         da = dm @ f["v"].transpose(0, 2, 1)
         dv = f["a"].transpose(0, 2, 1) @ dm
-        ds = f["a"] * (da - (da * f["a"]).sum(-1, keepdims=True)) * np.float32(DIM**-0.5)
-        dq, dk = ds @ f["k"], ds.transpose(0, 2, 1) @ f["q"]
+        ds = f["a"] * (da - (da * f["a"]).sum(-1, keepdims=True))
+        scale = np.float32(DIM**-0.5)
+        dq, dk = (ds @ f["k"]) * scale, ds.transpose(0, 2, 1) @ f["q"]
         dx = dy.copy()
         for name, d in (("q", dq), ("k", dk), ("v", dv)):
-            g[name] = np.tensordot(f["x"], d, ((0, 1), (0, 1)))
+            g[name] = flat(f["x"]).T @ flat(d)
             dx += d @ p[name].T
         g["pos"] = dx.sum(0)
-        g["emb"] = _sum_rows(last, dx.reshape(-1, DIM))
+        g["emb"] = flat(dx)
         return loss, g
 
 
-_MASK = np.triu(np.full((WINDOW, WINDOW), -1e9, np.float32), 1)
-
-
-def _sum_rows(index: np.ndarray, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(values of ``index``, how often each occurs, sums of their rows)."""
-    order = np.argsort(index, kind="stable")
-    at = index[order]
-    begin = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
-    return at[begin], np.diff(begin, append=len(at)), np.add.reduceat(rows[order], begin, axis=0)
-
-
-def _dense(summed: tuple[np.ndarray, np.ndarray, np.ndarray], size: int) -> np.ndarray:
-    at, _, sums = summed
-    out = np.zeros((size, sums.shape[1]), np.float32)
-    out[at] = sums
-    return out
-
-
 class Trainer:
-    """A model under Adagrad steps, and how often each row of the BY_ROW tables was met."""
+    """A model under Adagrad steps, and how often it met each id."""
 
-    def __init__(self, model: AttentionModel, square: dict[str, np.ndarray] | None = None):
+    def __init__(self, model: AttentionModel):
         self.model = model
-        self.square = square or {k: np.full(v.shape, 1e-6, np.float32) for k, v in model.p.items()}
-        self.met = {k: np.zeros(len(model.p[k]), np.int64) for k in BY_ROW}
+        self.square = {k: np.full(v.shape, 1e-6, np.float32) for k, v in model.p.items()}
+        self.met = np.zeros(len(model.p["emb"]), np.int64)
         self.windows = 0
 
-    def step(self, window: np.ndarray, rate: float, dense_rate: float) -> float:
+    def step(self, window: np.ndarray, rate: float = RATE) -> float:
         """One step on windows of WINDOW ids and the one that follows."""
         p, square = self.model.p, self.square
-        goal = np.minimum(window[:, 1:], self.model.vocabulary)  # a start id inside a window is taken as an end
+        goal = np.minimum(window[:, 1:], len(self.model.classes.of_id) - 1)  # a start id inside a window is taken as an end
         loss, g = self.model.step(window[:, :-1], goal)
         self.windows += len(window)
+        at = window[:, :-1].ravel()
+        order = np.argsort(at, kind="stable")
+        begin = np.flatnonzero(np.concatenate([[True], np.diff(at[order]) != 0]))
+        rows, moved = at[order][begin], np.add.reduceat(g.pop("emb")[order], begin, axis=0)
+        self.met[rows] += np.diff(begin, append=len(at))
+        square["emb"][rows] += moved**2
+        p["emb"][rows] -= rate * moved / np.sqrt(square["emb"][rows])
         for k, v in g.items():
-            if k in BY_ROW:
-                rows, n, v = v
-                self.met[k][rows] += n
-                square[k][rows] += v**2
-                p[k][rows] -= rate * v / np.sqrt(square[k][rows])
-            else:
-                square[k] += v**2
-                p[k] -= dense_rate * v / np.sqrt(square[k])
+            square[k] += v**2
+            p[k] -= 0.3 * rate * v / np.sqrt(square[k])
         return loss
 
-    def learn(self, texts: Iterator[list[int]], *, batch: int = BATCH, rate: float = RATE, seed: int = 7) -> None:
-        """Every id of every text (lists that end with the end id) is a goal once."""
-        rng, start = np.random.default_rng(seed), self.model.vocabulary + 1
-        most, held = SHUFFLED * batch * WINDOW, []
-
-        def take(flat: np.ndarray) -> None:
-            windows = flat[np.arange(0, len(flat) - 1, WINDOW)[:, None] + np.arange(WINDOW + 1)]
-            windows = windows[rng.permutation(len(windows))]
-            for b in range(0, len(windows), batch):
-                self.step(windows[b : b + batch], rate, 0.3 * rate)
-
-        for t in texts:
-            held.append(start)
-            held.extend(t)
-            while len(held) > most:
-                take(np.array(held[: most + 1], np.int32))
-                held = held[most:]
-        if len(held) > 1:
-            take(np.array([start] * (-(len(held) - 1) % WINDOW + 1) + held[1:], np.int32))  # held[0] was a goal before
-
-
-def train(texts: list[list[int]], counts: np.ndarray, vocabulary: int, *, steps: int = 400, batch: int = BATCH, rate: float = RATE, seed: int = 7) -> Trainer:
-    """Steps on random windows; digit biases start from ``counts`` of ids."""
-    model = AttentionModel.fresh(vocabulary, seed)
-    full = np.zeros(BASE**3)
-    full[: len(counts)] = counts + 0.05
-    cube = full.reshape(BASE, BASE, BASE) + 1e-4
-    model.p["b1"] = np.log(cube.sum((1, 2)) / cube.sum()).astype(np.float32)
-    model.p["b2"] = np.log(cube.sum(2) / cube.sum((1, 2))[:, None]).astype(np.float32)
-    model.p["b3"] = np.log(cube / cube.sum(2, keepdims=True)).reshape(BASE * BASE, BASE).astype(np.float32)
-    start, trainer = vocabulary + 1, Trainer(model)
-    flat = np.array([i for t in texts for i in [start, *t]], np.int32)
-    if len(flat) <= WINDOW + 1:
-        return trainer
-    rng = np.random.default_rng(seed)
-    for s in range(steps):
-        at = rng.integers(0, len(flat) - WINDOW - 1, batch)
-        trainer.step(flat[at[:, None] + np.arange(WINDOW + 1)], rate, rate * (1 - 0.7 * s / steps))
-    return trainer
-
-
-def _go_on(rows: DataFrame, begun: Trainer, trainers: int, vocabulary: str) -> AttentionModel:
-    """The model after every row (text) was learned from by one of ``trainers`` that all go on from ``begun``."""
-    sent = rows.sparkSession.sparkContext.broadcast((begun.model, begun.square))  # weights of fixed size
+    def learn(self, streams: Iterable[np.ndarray], *, stride: int = GOAL_STRIDE, batch: int = BATCH, seed: int = 7) -> None:
+        """Every ``stride``-th window of the ids in ``streams`` (arrays in which each text follows a start id) is a goal once."""
+        rng, held, skipped, ready = np.random.default_rng(seed), [], 0, 0
+
+        def take() -> None:
+            windows = np.concatenate(held)
+            for part in np.array_split(rng.permutation(len(windows)), -(-len(windows) // batch)):
+                self.step(windows[part])
+            held.clear()
+
+        for ids in streams:
+            if len(ids) <= WINDOW:
+                ids = np.concatenate([np.full(WINDOW + 1 - len(ids), len(self.met) - 1, ids.dtype), ids])
+            at = np.arange(0, len(ids) - WINDOW, WINDOW)
+            mine = at[(skipped + np.arange(len(at))) % stride == 0]
+            skipped += len(at)
+            held.append(ids[mine[:, None] + np.arange(WINDOW + 1)])
+            ready += len(mine)
+            if ready >= 16 * batch:
+                take()
+                ready = 0
+        if ready:
+            take()
+
+
+def _streams(batches: Iterator[pa.RecordBatch], spelling: Spelling) -> Iterator[np.ndarray]:
+    """Ids of the texts of each slice, a start id before each text."""
+    for part in slices(batches, "text", 1 << 20):
+        _, _, ids, sizes = spelling.texts([lowered(t) for t in part.column("text").to_pylist()])
+        yield np.insert(ids, np.cumsum(sizes) - sizes, spelling.start)
+
+
+_MOVED = pa.schema([("name", pa.string()), ("block", pa.int32()), ("at", pa.binary()), ("met", pa.binary()), ("moved", pa.binary())])
+
+
+def _attend(rows: DataFrame, model: AttentionModel, trainers: int, vocabulary: str) -> AttentionModel:
+    """The model after trainers that all start from it learned from every row (text)."""
+    sent = rows.sparkSession.sparkContext.broadcast(model)  # weights of fixed size
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model, square = sent.value
-        ids = SegmentIds(vocabulary)
-        own = Trainer(AttentionModel({k: v.copy() for k, v in model.p.items()}, model.vocabulary), {k: v.copy() for k, v in square.items()})
-        own.learn([*ids.of(lowered(t).decode()), ids.size] for part in slices(batches, "text", 1 << 20) for t in part.column("text").to_pylist())
+        begun = sent.value
+        own = Trainer(AttentionModel({k: v.copy() for k, v in begun.p.items()}, begun.classes, begun.follow))
+        own.learn(_streams(batches, Spelling(vocabulary)))
         if not own.windows:
             return
-        for k, v in model.p.items():
-            met = own.met[k] if k in BY_ROW else np.full(len(v), own.windows)
+        for k, v in begun.p.items():
+            met = own.met if k == "emb" else np.full(len(v), own.windows)
             for b in range(0, len(v), BLOCK_ROWS):
                 at = b + np.flatnonzero(met[b : b + BLOCK_ROWS])
                 if len(at):
@@ -316,7 +344,7 @@ def _go_on(rows: DataFrame, begun: Trainer, trainers: int, vocabulary: str) -> A
 
     def average(parts: pa.Table) -> pa.Table:
         name, block = parts.column("name")[0].as_py(), parts.column("block")[0].as_py()
-        width = int(np.prod(sent.value[0].p[name].shape[1:]))
+        width = int(np.prod(sent.value.p[name].shape[1:]))
         met, moved = np.zeros(BLOCK_ROWS, np.int64), np.zeros((BLOCK_ROWS, width))
         for a, m, d in zip(*(parts.column(c) for c in ("at", "met", "moved")), strict=True):
             at = np.frombuffer(a.as_buffer(), np.int32) - block
@@ -328,51 +356,19 @@ def _go_on(rows: DataFrame, begun: Trainer, trainers: int, vocabulary: str) -> A
 
     kind = "name string, block int, at binary, met binary, moved binary"
     means = rows.select("text").coalesce(trainers).mapInArrow(learn, kind).groupBy("name", "block").applyInArrow(average, kind)
-    out = {k: v.copy() for k, v in begun.model.p.items()}
+    out = {k: v.copy() for k, v in model.p.items()}
     for r in means.select("name", "at", "moved").toLocalIterator():
         at = np.frombuffer(r["at"], np.int32)
         out[r["name"]][at] += np.frombuffer(r["moved"], np.float32).reshape(out[r["name"]][at].shape)
     sent.destroy()
-    return AttentionModel(out, begun.model.vocabulary)
-
-
-_MOVED = pa.schema([("name", pa.string()), ("block", pa.int32()), ("at", pa.binary()), ("met", pa.binary()), ("moved", pa.binary())])
-
-
-def space_and_word(segment: str) -> tuple[float, str]:
-    """Natural log share of a segment's white space, and its word."""
-    word = segment.lstrip(SPACES)
-    return SPACE_LOG.get(segment[: len(segment) - len(word)], math.log(0.01)), word
-
-
-class SegmentLogs(dict):
-    """Natural log probability of a segment under the word model: its word, times a share for the white space before it.
-
-    ``unknown`` stands for words that ``value`` does not hold: minus infinity if they have
-    no count, not a number if their count is elsewhere.
-    """
-
-    def __init__(self, value: dict[bytes, float], log_base: float, unknown: float):
-        self.value, self.log_base, self.unknown = value, log_base, unknown
-        self.end = self._word(END.encode())
-
-    def _word(self, word: bytes) -> float:
-        x = self.value.get(word)
-        return self.unknown if x is None else (x - self.log_base) * math.log(10)
-
-    def __missing__(self, segment: str) -> float:
-        if len(self) > MAX_HELD:
-            self.clear()
-        space, word = space_and_word(segment)
-        out = self[segment] = self._word(word.encode()) + space
-        return out
+    return AttentionModel(out, model.classes, model.follow)
 
 
 def _counts(rows: DataFrame) -> DataFrame:
-    """(word, c) over all rows (text); the end of each text counts as the word END."""
+    """(word, c) over all rows (text); the ends of texts are the row without a word."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: Counter[bytes] = Counter()
+        held: Counter[bytes | None] = Counter()
 
         def out() -> pa.RecordBatch:
             batch = pa.RecordBatch.from_arrays([pa.array(list(held.keys()), pa.binary()).cast(pa.string()), pa.array(list(held.values()), pa.int64())], ["word", "c"])
@@ -383,7 +379,7 @@ def _counts(rows: DataFrame) -> DataFrame:
             texts = part.column("text").to_pylist()
             for t in texts:
                 held.update(lowered(t).split())
-            held[END.encode()] += len(texts)
+            held[None] += len(texts)
             if len(held) > MAX_HELD:
                 yield out()
         yield out()
@@ -391,132 +387,126 @@ def _counts(rows: DataFrame) -> DataFrame:
     return rows.mapInArrow(count, "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
-def _subword_counts(rows: DataFrame, vocabulary: str) -> np.ndarray:
-    """How often each id occurs in all rows (text): one number an id, whatever the corpus."""
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids = SegmentIds(vocabulary)
-        total = np.zeros(ids.size + 1, np.int64)
-        for part in slices(batches, "text"):
-            texts = part.column("text").to_pylist()
-            flat = [i for t in texts for i in ids.of(lowered(t).decode())]
-            total[:-1] += np.bincount(np.array(flat, np.int64), minlength=ids.size)
-            total[-1] += len(texts)
-        at = np.flatnonzero(total)
-        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], ["id", "c"])
+def _spelled_counts(batches: Iterator[pa.RecordBatch], spelling: Spelling) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(ids, number of ids of each word, count of each word) for slices of rows (word, c)."""
+    for batch in batches:
+        for b in range(0, batch.num_rows, 1 << 16):
+            part = batch.slice(b, 1 << 16)
+            words = [w.encode() for w in part.column("word").to_pylist()]
+            yield *spelling.spelled(spelling.of(words)), np.array(part.column("c").to_pylist(), np.int64)
 
-    got = rows.mapInArrow(count, "id int, c long").groupBy("id").agg(F.sum("c").alias("c")).collect()
-    out = np.zeros(max((r["id"] for r in got), default=0) + 1, np.int64)
-    for r in got:
-        out[r["id"]] = r["c"]
-    return out
 
+def fit_counts(counts: DataFrame, vocabulary: str = VOCABULARY) -> tuple[Classes, np.ndarray]:
+    """(classes, log probability of the classes after each row) from the counts (word, c) of all training words; no word: ends of texts."""
+    size, width = Spelling(vocabulary).end, HEAD_IDS + CLUSTERS
+    words = counts.filter("word IS NOT NULL AND c > 0")
+    ends = counts.filter("word IS NULL").agg(F.sum("c").alias("c")).first()["c"] or 0
+    table = lambda key, c: pa.RecordBatch.from_arrays([pa.array(key.astype(np.int64)), pa.array(c.astype(np.int64))], ["key", "c"])
+    summed = lambda t: t.groupBy("key").agg(F.sum("c").alias("c"))
 
-def fit_attention(rows: DataFrame, *, vocabulary: str = VOCABULARY, train_tokens: int = TRAIN_TOKENS, steps: int = 400) -> AttentionModel:
-    """The model of training rows (doc_id, text): started on a sample, then learned from all of them."""
+    def single(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(size)
+        for ids, sizes, c in _spelled_counts(batches, Spelling(vocabulary)):
+            total += np.bincount(ids, np.repeat(c, sizes), size)
+        at = np.flatnonzero(total)
+        yield table(at, total[at])
+
+    found = np.zeros(size + 1)
+    for r in summed(words.mapInArrow(single, "key long, c long")).collect():  # at most one for each id
+        found[r["key"]] = r["c"]
+    found[size] = ends
+    classes = Classes.of(found)
+
+    def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Counts of (row, class after it); the last class of a row: a word ends here."""
+        total = np.zeros(ROWS * (width + 1))
+        for ids, sizes, c in _spelled_counts(batches, Spelling(vocabulary)):
+            weight, kind, row, stop = np.repeat(c, sizes), classes.of_id[ids], classes.row_of[ids], np.cumsum(sizes)
+            initial, final = np.zeros(len(ids), bool), np.zeros(len(ids), bool)
+            initial[(stop - sizes)[sizes > 0]] = final[(stop - 1)[sizes > 0]] = True
+            total += np.bincount(np.where(initial, ROWS - 1, np.roll(row, 1)) * (width + 1) + kind, weight, len(total))
+            total += np.bincount(row[final] * (width + 1) + width, weight[final], len(total))
+        at = np.flatnonzero(total)
+        yield table(at, total[at])
+
+    cells = np.zeros((ROWS, width + 1))
+    for r in summed(words.mapInArrow(pairs, "key long, c long")).toLocalIterator():  # at most one for each row and class
+        cells.flat[r["key"]] = r["c"]
+    initial = cells[ROWS - 1, :width].copy()
+    initial[classes.of_id[size]] += ends  # after a word stands another or the end
+    initial = (initial + 1e-3) / (initial + 1e-3).sum()
+    every = np.bincount(classes.of_id, found + 0.05, width)
+    follow = cells[:, :width] + cells[:, width:] * initial
+    follow[ROWS - 1] = initial * max(1.0, found.sum())
+    follow += PRIOR * every / every.sum()
+    return classes, np.log(follow / follow.sum(1, keepdims=True))
+
+
+def fit_model(rows: DataFrame, counts: DataFrame, *, vocabulary: str = VOCABULARY) -> AttentionModel:
+    """The model of training rows (text) whose words have ``counts``."""
     n = rows.agg(F.sum(F.length(F.coalesce("text", F.lit("")))).alias("n")).first()["n"] or 0
-    share = min(1.0, train_tokens * 2.0 / max(1, n))  # a token is two characters or more
-    sample = rows.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_003)) < int(share * 1_000_003) + 1)
-    texts, held, ids = [], 0, SegmentIds(vocabulary)
-    for r in sample.orderBy(F.xxhash64("doc_id"), "doc_id").select("text").toLocalIterator():
-        texts.append([*ids.of(lowered(r["text"]).decode()), ids.size])
-        held += len(texts[-1])
-        if held > train_tokens:
-            break
-    begun = train(texts, _subword_counts(rows.select("text"), vocabulary), ids.size, steps=steps)
-    del texts
-    return _go_on(rows, begun, max(1, -(-n // TRAINER_CHARS)), vocabulary)
+    return _attend(rows, AttentionModel.fresh(*fit_counts(counts, vocabulary)), max(1, -(-n // TRAINER_CHARS)), vocabulary)
 
 
 def score_documents(
-    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", folds: int = FOLDS, vocabulary: str = VOCABULARY, head: int = HEAD, train_tokens: int = TRAIN_TOKENS, steps: int = 400
+    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", folds: int = FOLDS, vocabulary: str = VOCABULARY, head: int = HEAD
 ) -> DataFrame:
     """One row per document row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
-    context = docs.sparkSession.sparkContext
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    training = rows.filter(~held_out(F.col("doc_id"), folds))
-    counts = materialize(_counts(training.select("text")), "counts")
-    total, distinct = counts.filter("c > 0").agg(F.sum("c"), F.count("*")).first()
-    total = total or 0
+    training = rows.filter(~held_out(F.col("doc_id"), folds)).select("text")
+    counts = materialize(_counts(training), "counts")
+    total, distinct, ends = counts.filter("c > 0").agg(F.sum("c"), F.count("*"), F.sum(F.when(F.col("word").isNull(), F.col("c")))).first()
+    total, ends = total or 0, ends or 0
     log_base = math.log10(total + 0.1 * (distinct + 1)) if total else math.log10(0.1)
-    common = {r["word"].encode(): r["c"] for r in counts.filter("c > 0").orderBy(F.desc("c"), "word").limit(head).collect()}
+    common = {r["word"].encode(): r["c"] for r in counts.filter("word IS NOT NULL AND c > 0").orderBy(F.desc("c"), "word").limit(head).collect()}
     whole = distinct <= head  # then a word not in the table has count 0
-    model = fit_attention(training, vocabulary=vocabulary, train_tokens=train_tokens, steps=steps)
-    sent = context.broadcast((common, model))  # at most ``head`` words, and weights of fixed size
+    model = fit_model(training, counts, vocabulary=vocabulary)
+    sent = docs.sparkSession.sparkContext.broadcast((common, model))  # at most ``head`` words, and weights of fixed size
+    unseen = math.log10(0.1)
+    end_value = math.log10(ends + 0.1)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, attention = sent.value
-        value = {w: math.log10(c + 0.1) for w, c in known.items()}
-        ids = SegmentIds(vocabulary)
-        segment_log = SegmentLogs(value, log_base, -math.inf if whole else math.nan)
-        end = END.encode()
+        spelling = Spelling(vocabulary, {w: math.log10(c + 0.1) for w, c in known.items()})
         for part in slices(batches, "text", 1 << 20):
-            raws = [lowered(t) for t in part.column("text").to_pylist()]
-            texts, spans, logs, names = [], [], [], []
-            for raw in raws:
-                segments = SEGMENT.findall(raw.decode())
-                pieces = [ids[x] for x in segments]
-                texts.append([*(i for x in pieces for i in x), ids.size])
-                spans.append([*map(len, pieces), 1])
-                logs.append([*map(segment_log.__getitem__, segments), segment_log.end])
-                names.append([*segments, None])
-            model_scores, alone = attention.score(texts, spans, logs)
-            rids = part.column("rid").to_pylist()
-            n_tokens, n_known, base = [], [], []
-            tail: tuple[list, list, list, list, list] = ([], [], [], [], [])
-            for rid, raw in zip(rids, raws, strict=True):
-                words = raw.split()
-                words.append(end)
-                found = [x for x in map(value.get, words) if x is not None]
-                n_tokens.append(len(words))
-                n_known.append(len(found))
-                base.append(math.fsum(found))
-                if len(found) < len(words):
-                    for w, c in Counter(w for w in words if w not in value).items():
-                        tail[0].append(rid)
-                        tail[1].append(w)
-                        tail[2].append(c)
-                        tail[3].append(None)
-                        tail[4].append(None)
-            k = 0
-            for rid, own_logs, own_names in zip(rids, logs, names, strict=True):
-                for x, name in zip(own_logs, own_names, strict=True):
-                    if x != x:  # a segment whose word has its count elsewhere
-                        space, word = (0.0, END) if name is None else space_and_word(name)
-                        for held, cell in zip(tail, (rid, word.encode(), 0, float(alone[k]), space), strict=True):
-                            held.append(cell)
-                    k += 1
-            m, k = len(rids), len(tail[0])
-            nothing = lambda n, kind: pa.nulls(n, kind)
-            kind = part.schema.field("doc_id").type
+            words, index, ids, sizes = spelling.texts([lowered(t) for t in part.column("text").to_pylist()])
+            rids, kind = part.column("rid").to_pylist(), part.schema.field("doc_id").type
+            n_words = np.array([len(t) for t in words])
+            owner = np.repeat(np.arange(len(words)), n_words)
+            value = np.frombuffer(spelling.base, np.float64)[index] if len(index) else np.empty(0)
+            here = ~np.isnan(value)
+            n_known = np.bincount(owner, here, len(words)).astype(np.int64) + (ends > 0)
+            base = np.bincount(owner, np.where(here, value, unseen if whole else 0.0), len(words)) + end_value
+            m = len(rids)
             yield pa.RecordBatch.from_arrays(
-                [part.column("rid"), part.column("doc_id"), nothing(m, pa.string()), pa.array(n_tokens, pa.int64()), pa.array(n_known, pa.int64()), pa.array(base, pa.float64()), pa.array(model_scores, pa.float64())],
+                [part.column("rid"), part.column("doc_id"), pa.nulls(m, pa.string()), pa.array(n_words + 1), pa.array(n_known), pa.array(base), pa.array(attention.log_probabilities(ids, sizes))],
                 ["rid", "doc_id", "word", "n", "known", "base", "score"],
             )
-            # a word that is not held here: n times in the text (for the base score), or one segment of it (n = 0, with its log probabilities)
-            if k:
+            if not whole and not here.all():
+                at = np.flatnonzero(~here)
+                flat = [w for text in words for w in text]
+                tail = Counter((rids[owner[k]], flat[k]) for k in at.tolist())
+                k = len(tail)
+                nothing = pa.nulls(k, pa.float64())
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(tail[0], pa.int64()), nothing(k, kind), pa.array(tail[1], pa.binary()).cast(pa.string()), pa.array(tail[2], pa.int64()), nothing(k, pa.int64()), pa.array(tail[4], pa.float64()), pa.array(tail[3], pa.float64())],
+                    [pa.array([t[0] for t in tail], pa.int64()), pa.nulls(k, kind), pa.array([t[1] for t in tail], pa.binary()).cast(pa.string()), pa.array(tail.values(), pa.int64()), nothing.cast(pa.int64()), nothing, nothing],
                     ["rid", "doc_id", "word", "n", "known", "base", "score"],
                 )
 
     kind = rows.schema["doc_id"].dataType.simpleString()
     numbered = rows.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "text")
     scored = materialize(numbered.mapInArrow(score, f"rid long, doc_id {kind}, word string, n long, known long, base double, score double"), "scored")
-    texts, rest = scored.filter("word IS NULL"), scored.filter("word IS NOT NULL").select("rid", "word", "n", F.col("score").alias("alone"), F.col("base").alias("space"))
-    unseen = math.log10(0.1)
-    if whole:
-        found = rest.select("rid", "n", "alone", "space", F.lit(0).alias("c"))
+    out = scored.filter("word IS NULL").drop("word")
+    if not whole:
+        rest = scored.filter("word IS NOT NULL").select("rid", "word", "n").join(counts.filter("word IS NOT NULL"), "word", "left").withColumn("c", F.coalesce("c", F.lit(0)))
+        summed = rest.groupBy("rid").agg(
+            F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("more"),
+            F.sum(F.col("n") * F.when(F.col("c") > 0, F.log10(F.col("c") + 0.1)).otherwise(unseen)).alias("part"),
+        )
+        out = out.join(summed, "rid", "left")
     else:
-        found = rest.join(counts, "word", "left").select("rid", "n", "alone", "space", F.coalesce("c", F.lit(0)).alias("c"))
-    worded = (F.log10(F.col("c") + 0.1) - log_base) * math.log(10) + F.col("space")
-    mixed = F.greatest("alone", worded) + F.log1p(F.exp(-F.abs(F.col("alone") - worded)))
-    summed = found.groupBy("rid").agg(
-        F.sum(F.when(F.col("c") > 0, F.col("n")).otherwise(0)).alias("more"),
-        F.sum(F.col("n") * F.when(F.col("c") > 0, F.log10(F.col("c") + 0.1)).otherwise(unseen)).alias("part"),
-        F.sum(F.when(F.col("c") > 0, mixed).otherwise(F.col("alone"))).alias("tail"),
-    )
-    out = texts.drop("word").join(summed, "rid", "left")
+        discard(counts)
+        out = out.withColumns({"more": F.lit(0), "part": F.lit(0.0)})
     return out.select(
         "doc_id",
         held_out(F.col("doc_id"), folds).alias("held_out"),
@@ -524,5 +514,5 @@ def score_documents(
         (F.col("known") + F.coalesce("more", F.lit(0))).cast("long").alias("n_known"),
         F.lit(total).cast("long").alias("train_tokens"),
         (F.col("base") + F.coalesce("part", F.lit(0.0)) - F.col("n") * log_base).alias("base_score"),
-        ((F.col("score") + F.coalesce("tail", F.lit(0.0))) / math.log(10)).alias("score"),
+        (F.col("score") / math.log(10)).alias("score"),
     )

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from motifclust.llm.decontaminate import contamination, drop_contaminated, pattern_tables, search
 from motifclust.llm.exact_substrings import remove_repeats
-from motifclust.llm.language_model import END, AttentionModel, Trainer, fit_attention, held_out, lowered, score_documents
+from motifclust.llm.language_model import CLUSTERS, CONTEXT, DIM, HEAD_IDS, ROWS, WINDOW, AttentionModel, Classes, Spelling, Trainer, _counts, fit_counts, fit_model, held_out, lowered, score_documents
 from motifclust.llm.line_templates import dedup_lines, drop_recurring_lines
 from motifclust.llm.near_duplicates import drop_near_duplicates, near_duplicates
 from motifclust.llm.packing import VOCABULARY, SegmentIds, pack, pack_documents
@@ -273,58 +273,99 @@ def test_toxicity_learns_from_the_training_fold(spark):
     assert model.correlation.shape == (3, 3)
 
 
-def test_language_model_base_and_gradient(spark):
+def small_model(seed=5):
+    """A model whose vocabulary is 300 ids and an end."""
+    rng = np.random.default_rng(seed)
+    classes = Classes.of(np.floor(rng.pareto(0.7, 301) * 3))
+    follow = rng.standard_normal((ROWS, HEAD_IDS + CLUSTERS))
+    model = AttentionModel.fresh(classes, follow - np.log(np.exp(follow).sum(1, keepdims=True)), seed)
+    model.p["w"] = rng.standard_normal(model.p["w"].shape).astype(np.float32)
+    return model
+
+
+def test_language_model_base(spark):
+    """The base score by brute force, with words of one NUL byte, for word tables of any size; the scores do not depend on it."""
     rng = np.random.default_rng(8)
-    texts = [" ".join(words(rng, 30, 50)) for _ in range(60)] + [None, "", "Unseen ÀÉ words"]
+    texts = [" ".join(words(rng, n, 40)) for n in (30, 50, 0, 80, 5)] * 5 + ["a b \x00", "a b", "A  B\t\x00 c", None, "", "\x85 \xa0 \u2003x", "z" * 9000]
     df = docs_of(spark, texts)
     held = {r["doc_id"]: r["h"] for r in df.select("doc_id", held_out(F.col("doc_id")).alias("h")).collect()}
-    count = collections.Counter(w for k, t in enumerate(texts) if not held[k] for w in [*lowered(t).split(), END.encode()])
-    total, distinct = sum(count.values()), len(count)
-    for head in (10, 1000):
-        for r in score_documents(df, head=head, steps=3, train_tokens=3000).collect():
-            w = [*lowered(texts[r["doc_id"]]).split(), END.encode()]
-            base = sum(math.log10((count[x] + 0.1) / (total + 0.1 * (distinct + 1))) for x in w)
-            assert r["base_score"] == pytest.approx(base) and r["n_known"] == sum(count[x] > 0 for x in w)
-            assert r["score"] < 0 and r["n_tokens"] == len(w) and r["train_tokens"] == total
-    model = AttentionModel.fresh(50256)
-    ids = [int(x) for x in rng.integers(0, 50256, 75)]
-    long, short = model.token_log_probabilities([ids, ids[:20]]), model.token_log_probabilities([ids[:20]])
-    assert np.allclose(long[:20], long[75:], atol=1e-5) and np.allclose(long[:20], short, atol=1e-5)  # only what stands before counts
+    cut = lambda t: [*lowered(t).split(), None]
+    count = collections.Counter(w for k, t in enumerate(texts) if not held[k] for w in cut(t))
+    n, v = sum(count.values()), len(count)
+    scores = []
+    for head in (3, 10_000):
+        got = {r["doc_id"]: r for r in score_documents(df, head=head).collect()}
+        for k, t in enumerate(texts):
+            w, r = cut(t), got[k]
+            assert (r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]) == (held[k], len(w), sum(count[x] > 0 for x in w), n)
+            assert r["base_score"] == pytest.approx(sum(math.log10((count[x] + 0.1) / (n + 0.1 * (v + 1))) for x in w), abs=1e-9)
+        scores.append([got[k]["score"] for k in range(len(texts))])
+    assert scores[0] == pytest.approx(scores[1], rel=1e-4) and all(x < 0 for x in scores[0])
+    assert scores[0][0] == pytest.approx(scores[0][5], rel=1e-6)
+
+
+def test_language_model_is_a_distribution_and_windows_do_not_matter():
+    model = small_model()
+    rng = np.random.default_rng(6)
+    last = rng.integers(0, 301, (2, WINDOW))
+    z = model.encode(last, 0)["z"].reshape(-1, DIM)
+    logits = model._logits(z, last.ravel())
+    p = np.exp(logits - logits.max(-1, keepdims=True))
+    p /= p.sum(-1, keepdims=True)
+    assert np.allclose((p[:, model.classes.of_id] * np.exp(model.classes.within)).sum(1), 1, atol=1e-4)
+    # texts one by one, together, and by plain loops over windows
+    texts = [rng.integers(0, 300, n) for n in (1, 23, 24, 25, 49, 200)]
+    ids, sizes = np.concatenate([np.append(t, 300) for t in texts]), np.array([len(t) + 1 for t in texts])
+    together = model.log_probabilities(ids, sizes)
+    for t, x in zip(texts, together, strict=True):
+        t = np.append(t, 300)
+        assert model.log_probabilities(t, np.array([len(t)]))[0] == pytest.approx(x, rel=1e-5)
+        before, want = [301] * (CONTEXT + 1) + t[:-1].tolist(), 0.0
+        for b in range(0, len(t), WINDOW - CONTEXT):
+            window = np.array([(before[b : b + WINDOW] + [301] * WINDOW)[:WINDOW]])
+            logits = model._logits(model.encode(window, 0)["z"][0], window[0])
+            for k in range(b, min(b + WINDOW - CONTEXT, len(t))):
+                row = logits[k - b + CONTEXT].astype(float)
+                want += row[model.classes.of_id[t[k]]] - np.log(np.exp(row - row.max()).sum()) - row.max() + model.classes.within[t[k]]
+        assert want == pytest.approx(x, rel=1e-4)
+    # nothing later in a window changes what stands before it
+    other = last.copy()
+    other[:, 20:] = 7
+    assert np.allclose(model.encode(last, 0)["z"][:, :20], model.encode(other, 0)["z"][:, :20], atol=1e-5)
+
+
+def test_language_model_gradient():
+    model = small_model()
+    rng = np.random.default_rng(7)
+    window = rng.integers(0, 301, (4, WINDOW + 1))
+    _, g = model.step(window[:, :-1], window[:, 1:])
+    for name in ("q", "k", "v", "o", "h", "g", "w", "pos"):
+        at = tuple(int(rng.integers(n)) for n in model.p[name].shape)
+        was, eps, losses = model.p[name][at], 2e-2, []
+        for d in (eps, -eps):
+            model.p[name][at] = was + d
+            losses.append(model.step(window[:, :-1], window[:, 1:])[0])
+        model.p[name][at] = was
+        assert (losses[0] - losses[1]) / (2 * eps) == pytest.approx(float(g[name][at]), rel=0.1, abs=2e-4)
 
 
 def test_language_model_learns_from_every_training_document(spark):
-    texts = [f"word{k}x other{k * 7} tale{k}" for k in range(120)]
-    model = fit_attention(docs_of(spark, texts).repartition(3).select("doc_id", "text"), train_tokens=100, steps=2)
-    ids = SegmentIds(VOCABULARY)
-    known = sorted({i for t in texts for i in ids.of(lowered(t).decode())})
-    fresh = AttentionModel.fresh(ids.size)
-    assert (model.p["emb"][known] != fresh.p["emb"][known]).any(1).all()  # also ids that only texts outside the first sample have
-    unmet = np.setdiff1d(np.arange(ids.size), known)
-    assert (model.p["emb"][unmet] == fresh.p["emb"][unmet]).all() and all(np.isfinite(v).all() for v in model.p.values())
-
-
-def test_trainer_takes_every_token_as_a_goal_once():
-    begun = AttentionModel.fresh(300)
-    own = Trainer(begun)
-    texts = [[k % 300] * (k % 70) + [300] for k in range(400)]
-    goals = collections.Counter()
-    step = begun.step
-    begun.step = lambda ids, target: (goals.update(target.ravel().tolist()), step(ids, target))[1]
-    own.learn(iter(texts), batch=4)
-    want = collections.Counter(i for t in texts for i in t)
-    assert {i: n for i, n in goals.items() if i < 300} == {i: n for i, n in want.items() if i < 300}
-    assert own.met["emb"].sum() == own.windows * 32 and own.windows == -(-(sum(want.values()) + len(texts) - 1) // 32)
-
-
-def test_language_model_score_does_not_depend_on_head(spark):
-    rng = np.random.default_rng(18)
-    texts = ["\n".join(" ".join(words(rng, 12, 60)) for _ in range(3)) + "  two\u2003wide" for _ in range(50)] + [None, "", " never  seen\x0bwords "]
-    df = docs_of(spark, texts)
-    got = {head: {r["doc_id"]: r for r in score_documents(df, head=head, steps=3, train_tokens=3000).collect()} for head in (0, 7, 1000)}
-    for k in range(len(texts)):
-        for head in (0, 7):
-            assert got[head][k]["score"] == pytest.approx(got[1000][k]["score"], rel=1e-6)
-            assert got[head][k]["base_score"] == pytest.approx(got[1000][k]["base_score"])
+    """A text seen in training, in any partition, is likelier than by a model that did not see it; training lowers the loss."""
+    rng = np.random.default_rng(9)
+    train = [" ".join(words(rng, 400, 60)) for _ in range(6)]
+    rows_of = docs_of(spark, train).repartition(3)
+    counts = _counts(rows_of.select("text"))
+    spelling = Spelling(VOCABULARY)
+    _, _, ids, sizes = spelling.texts([lowered(t) for t in train])
+    plain = AttentionModel.fresh(*fit_counts(counts))
+    learned = fit_model(rows_of.select("text"), counts)
+    assert learned.log_probabilities(ids, sizes).sum() > plain.log_probabilities(ids, sizes).sum()
+    uniform = AttentionModel.fresh(*fit_counts(_counts(rows_of.filter("doc_id < 0").select("text"))))
+    assert plain.log_probabilities(ids, sizes).sum() > uniform.log_probabilities(ids, sizes).sum()
+    own = Trainer(small_model())
+    stream = rng.integers(0, 301, 64 * WINDOW + 1)
+    own.learn(iter([stream]), stride=1)
+    assert own.windows == 64 and own.met.sum() == 64 * WINDOW
 
 
 def test_long_lines_recur_from_two_texts(spark):
