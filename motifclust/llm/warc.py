@@ -1,8 +1,8 @@
 """Deterministic sharded WARC writer and reader.
 
-Records are sorted by page_id over shards of about equal payload. A histogram of
-id ranges (at most 65,536 bins, whatever the table) fixes the shard borders, so
-they depend on the data alone. A task writes its shard in order, one gzip member
+Records are sorted by page_id, then by digest, and a shard ends wherever its bytes
+are full: running sums over the sorted digests fix the borders, so they depend on
+the data alone, not on partitions or on how ids are spread. A task writes its shard in order, one gzip member
 a record, and rolls to the next file when the compressed size is reached. Files
 are written under temporary names, renamed when complete, and listed in a
 manifest that is itself renamed into place at the end: a reader follows the
@@ -29,17 +29,20 @@ import uuid
 import zlib
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, StructField, StructType
+from pyspark.sql.window import Window
 
+from ..scratch import discard, materialize
 from .common import slices
 
 LEAST_SHARED = 100
 SHARD_BYTES = 256 << 20
 ROLL_BYTES = 64 << 20
-BINS = 1 << 16
 RECORD_OVERHEAD = 600
 DATE = "2000-01-01T00:00:00Z"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
@@ -129,6 +132,46 @@ def _entries(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(zip(*rows, strict=True), kinds, strict=True)], names)
 
 
+def _sort_keys(pages: list[int | None], digests: list[str]) -> np.ndarray:
+    """Bytes that sort as (page, digest), pages without an id first."""
+    return np.array([b"\0" * 9 + d[:32].encode() if p is None else b"\1" + (p + (1 << 63)).to_bytes(8) + d[:32].encode() for p, d in zip(pages, digests, strict=True)], "S41")
+
+
+def _borders(slim: DataFrame, shard_bytes: int) -> np.ndarray:
+    """The first sort key of each shard: records in order, cut wherever ``shard_bytes`` are full.
+
+    Sums run over the sorted records whatever partitions they lie in, so the same
+    records give the same shards, and ids need not be spread evenly.
+    """
+    weighed = slim.select("page_id", "digest", (F.col("size") + RECORD_OVERHEAD).alias("w"))
+    ranged = materialize(weighed.repartitionByRange("page_id", "digest").withColumn("part", F.spark_partition_id()), "ranged")
+    before, offsets = 0, []
+    for r in ranged.groupBy("part").agg(F.sum("w").alias("w")).orderBy("part").collect():  # a row for each partition
+        offsets.append((r["part"], before))
+        before += r["w"]
+    offsets = F.broadcast(slim.sparkSession.createDataFrame(offsets, "part int, before long"))
+    order = Window.partitionBy("part").orderBy(F.asc_nulls_first("page_id"), "digest").rowsBetween(Window.unboundedPreceding, -1)
+    at = ranged.withColumn("within", F.coalesce(F.sum("w").over(order), F.lit(0))).join(offsets, "part")
+    at = at.withColumn("shard", F.floor((F.col("before") + F.col("within")) / shard_bytes))
+    least = F.min(F.struct(F.col("page_id").isNotNull().alias("known"), "page_id", "digest")).alias("k")
+    rows = at.groupBy("shard").agg(least).orderBy("shard").collect()  # a row for each shard
+    discard(ranged)
+    keys = _sort_keys([r["k"]["page_id"] for r in rows], [r["k"]["digest"] for r in rows])
+    return np.unique(keys) if len(keys) else np.array([b""], "S41")
+
+
+def _in_shards(rows: DataFrame, borders: np.ndarray) -> DataFrame:
+    """``rows`` with the number of their shard."""
+
+    def tag(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keys = _sort_keys(batch.column("page_id").to_pylist(), batch.column("digest").to_pylist())
+            shard = np.maximum(np.searchsorted(borders, keys, "right") - 1, 0)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(shard.astype(np.int32))], [*batch.schema.names, "shard"])
+
+    return rows.mapInArrow(tag, StructType([*rows.schema.fields, StructField("shard", IntegerType())]))
+
+
 def write_warc(
     pages: DataFrame,
     folder: str,
@@ -144,26 +187,16 @@ def write_warc(
     spark = pages.sparkSession
     body = F.encode(F.coalesce(F.col(html_col), F.lit("")), "UTF-8")
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), body.alias("body"))
-    slim = rows.select("page_id", F.sha2("body", 256).alias("digest"), F.octet_length("body").cast("long").alias("size"))
-    low, high = slim.agg(F.min("page_id"), F.max("page_id")).first()
-    low, high = low or 0, high or 0
-    width = max(1, -(-(high - low + 1) // BINS))
-    numbered = f"coalesce(cast((cast(page_id as decimal(38,0)) - {low}) div {width} as int), 0)"
-    weights = slim.groupBy(F.expr(numbered).alias("bin")).agg(F.sum(F.col("size") + RECORD_OVERHEAD).alias("w"))
-    # at most BINS rows come to the driver, and at most BINS rows are broadcast
-    shards, total = [], 0
-    for r in sorted(weights.collect(), key=lambda r: r["bin"]):
-        shards.append((r["bin"], total // shard_bytes))
-        total += r["w"]
-    count = max((s for _, s in shards), default=0) + 1
-    borders = F.broadcast(spark.createDataFrame(shards, "bin int, shard int"))
+    slim = materialize(rows.select("page_id", F.sha2("body", 256).alias("digest"), F.octet_length("body").cast("long").alias("size")), "slim")
+    borders = _borders(slim, shard_bytes)
+    count = len(borders)
 
     again = slim.filter((F.col("size") >= least_shared) & F.col("page_id").isNotNull())
     firsts = again.groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("c")).filter("c > 1").drop("c")
     refs = again.select("page_id", "digest").join(firsts, "digest").distinct()
     content = rows.select("page_id", F.sha2("body", 256).alias("digest"), F.lit(1).alias("tag"), "url", "body", F.lit(None).cast("long").alias("first"))
     notes = refs.select("page_id", "digest", F.lit(0).alias("tag"), F.lit(None).cast("string").alias("url"), F.lit(None).cast("binary").alias("body"), "first")
-    placed = content.unionByName(notes).withColumn("bin", F.expr(numbered)).join(borders, "bin").drop("bin")
+    placed = _in_shards(content.unionByName(notes), borders)
     dealt = placed.repartitionById(count, F.col("shard")).sortWithinPartitions("shard", "page_id", "digest", "tag", "url")
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
