@@ -89,19 +89,30 @@ class DigestArray:
         return part(".digests", np.uint64), part(".offsets", np.int64), part(".texts", np.uint8), part(".verdicts", np.uint8)
 
 
-def write_array(rules: Iterable[tuple[str, str]], folder: str) -> DigestArray:
+def normalised(rules: Iterable[tuple[str, str]]) -> dict[str, str]:
+    """Verdict by rule: hosts in lower case, a slash after each, and a block wins over an allow of the same rule."""
     held: dict[str, str] = {}
     for verdict, text in rules:
         host, _, path = text.partition("/")
         key = host.encode().translate(LOWER_ASCII).decode() + "/" + path
         held[key] = "block" if "block" in (verdict, held.get(key)) else "allow"
+    return held
+
+
+def path_lengths(keys: Iterable[str]) -> tuple[int, ...]:
+    """Lengths in bytes that the paths of rules have, longest first."""
+    return tuple(sorted({len(k.encode()) - k.encode().index(b"/") for k in keys}, reverse=True))
+
+
+def write_array(held: dict[str, str], folder: str) -> DigestArray:
+    """Write the sorted digests, texts and verdicts of ``normalised`` rules."""
     keys = sorted((k.encode() for k in held), key=lambda k: (xxhash.xxh64_intdigest(k), k))
     name = "urls-" + hashlib.sha256(b"\n".join(k + held[k.decode()].encode() for k in keys)).hexdigest()[:24]
     np.array([xxhash.xxh64_intdigest(k) for k in keys], np.uint64).tofile(os.path.join(folder, name + ".digests"))
     np.cumsum([0, *map(len, keys)]).astype(np.int64).tofile(os.path.join(folder, name + ".offsets"))
     np.frombuffer(b"".join(keys), np.uint8).tofile(os.path.join(folder, name + ".texts"))
     np.array([held[k.decode()] == "block" for k in keys], np.uint8).tofile(os.path.join(folder, name + ".verdicts"))
-    return DigestArray(name, len(keys), tuple(sorted({len(k) - k.index(b"/") for k in map(bytes, keys)}, reverse=True)))
+    return DigestArray(name, len(keys), path_lengths(held))
 
 
 def candidates(host: str, path: str, path_lengths: tuple[int, ...]) -> list[bytes]:
@@ -136,14 +147,14 @@ def judge_urls(
     max_mapped_bytes: int = MAX_MAPPED_BYTES,
 ) -> DataFrame:
     """One row per page: page_id, host, path, rule, verdict."""
-    rules = list(rules)
+    held = normalised(rules)
     spark = pages.sparkSession
     rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url"))
     kind = rows.schema["page_id"].dataType.simpleString()
-    if sum(len(t) + 17 for _, t in rules) > max_mapped_bytes:
-        return _judge_by_join(rows, spark.createDataFrame(rules, "verdict string, rule string"), default)
+    if sum(len(k.encode()) + 17 for k in held) > max_mapped_bytes:
+        return _judge_by_join(rows, held, default)
     folder = _served_folder()
-    array = write_array(rules, folder)
+    array = write_array(held, folder)
     for ext in (".digests", ".offsets", ".texts", ".verdicts"):
         if array.count:
             spark.sparkContext.addFile(os.path.join(folder, array.name + ext))
@@ -171,10 +182,10 @@ def judge_urls(
     return rows.mapInArrow(judge, f"page_id {kind}, host string, path string, rule string, verdict string")
 
 
-def _judge_by_join(rows: DataFrame, rules: DataFrame, default: str) -> DataFrame:
+def _judge_by_join(rows: DataFrame, held: dict[str, str], default: str) -> DataFrame:
     """The same verdicts for a list too long to be mapped by every executor."""
-    rules = rules.groupBy("rule").agg(F.min(F.col("verdict") != "block").alias("fine"))
-    lengths = tuple(r[0] for r in rules.select(F.length("rule") - F.instr("rule", "/") + 1).distinct().orderBy(F.lit(1)).collect())
+    rules = rows.sparkSession.createDataFrame([(k.encode(), v) for k, v in held.items()], "rule binary, verdict string")
+    lengths = path_lengths(held)
     kind = rows.schema["page_id"].dataType.simpleString()
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -185,14 +196,14 @@ def _judge_by_join(rows: DataFrame, rules: DataFrame, default: str) -> DataFrame
                     part.column("page_id"),
                     pa.array([h for h, _ in split]),
                     pa.array([p for _, p in split]),
-                    pa.array([[k.decode(errors="ignore") for k in candidates(h, p, lengths)] for h, p in split], pa.list_(pa.string())),
+                    pa.array([candidates(h, p, lengths) for h, p in split], pa.list_(pa.binary())),
                 ],
                 ["page_id", "host", "path", "keys"],
             )
 
-    wide = rows.mapInArrow(spread, f"page_id {kind}, host string, path string, keys array<string>")
-    keyed = wide.select(F.hash("host", "path").alias("x"), "host", "path", "keys").dropDuplicates(["host", "path"])
+    wide = rows.mapInArrow(spread, f"page_id {kind}, host string, path string, keys array<binary>")
+    keyed = wide.select("host", "path", "keys").dropDuplicates(["host", "path"])
     met = keyed.select("host", "path", F.explode("keys").alias("rule")).join(rules, "rule")
-    best = met.groupBy("host", "path").agg(F.max(F.struct(F.length("rule"), "rule", "fine")).alias("b"))
+    best = met.groupBy("host", "path").agg(F.max(F.struct(F.octet_length("rule"), "rule", "verdict")).alias("b"))
     out = wide.join(best, ["host", "path"], "left")
-    return out.select("page_id", "host", "path", F.col("b.rule").alias("rule"), F.when(F.col("b").isNull(), default).when(F.col("b.fine"), "allow").otherwise("block").alias("verdict"))
+    return out.select("page_id", "host", "path", F.col("b.rule").cast("string").alias("rule"), F.coalesce("b.verdict", F.lit(default)).alias("verdict"))
