@@ -9,8 +9,10 @@ remaining short ones, plus a fixed price for a sequence. At the end each bin
 shrinks to the smallest permitted length that holds its contents.
 
 Defined results: null and empty texts have no tokens and no row; every piece is
-in one bin; rows that repeat a doc_id are packed one by one (``row`` tells them
-apart); an empty table gives no bins. Extra columns do not matter.
+in one bin; rows that repeat a doc_id are packed one by one (``row``, a hash of id
+and text, tells them apart unless they are equal, and then either may stand for the
+other); the same rows give the same bins, however they are dealt; an empty table
+gives no bins. Extra columns do not matter.
 """
 
 from __future__ import annotations
@@ -86,7 +88,7 @@ def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             n = [counts.of(t) for t in part.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([part.column("row"), part.column("doc_id"), pa.array(n, pa.int64())], ["row", "doc_id", "n_tokens"])
 
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    rows = docs.select(F.xxhash64(F.col(id_col), F.col(text_col)).alias("row"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     kind = rows.schema["doc_id"].dataType.simpleString()
     return rows.mapInArrow(count, f"row long, doc_id {kind}, n_tokens long")
 
@@ -188,5 +190,5 @@ def pack_documents(
         if held:
             yield close(shard, held)
 
-    dealt = pieces.repartition(shards, "shard").sortWithinPartitions("shard", "row", "piece")
+    dealt = pieces.repartitionById(shards, F.col("shard")).sortWithinPartitions("shard", "row", "piece")
     return dealt.mapInArrow(run, f"doc_id {kind}, row long, piece int, begin long, n_tokens long, shard int, bin int, bin_size int, bin_begin int")
