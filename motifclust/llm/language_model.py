@@ -46,16 +46,18 @@ from pyspark.sql import functions as F
 
 from ..scratch import discard, materialize
 from .common import LOWER_ASCII, slices
-from .packing import VOCABULARY, SegmentIds
+from .packing import SegmentIds
 
 FOLDS = 10
 HEAD = 200_000
+#: A public vocabulary of many languages.
+VOCABULARY = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 MAX_HELD = 400_000
 #: Ids that are predicted at once, groups of the others, ids that have a row of followers of their own.
-HEAD_IDS, CLUSTERS, ROWS = 144, 16, 2048
+HEAD_IDS, CLUSTERS, ROWS = 96, 16, 2048
 WINDOW, CONTEXT, DIM, HIDDEN = 32, 8, 16, 32
 #: Characters of training text that one trainer goes through, about; of its windows every GOAL_STRIDE-th is learned from.
-TRAINER_CHARS, GOAL_STRIDE, BLOCK_ROWS = 16 << 20, 8, 256
+TRAINER_CHARS, GOAL_STRIDE, BLOCK_ROWS = 16 << 20, 16, 256
 BATCH, RATE, CHUNK = 64, 0.03, 64
 #: Weight of what any id is followed by, in counts, beside what follows the last id.
 PRIOR = 4.0
@@ -387,6 +389,17 @@ def _counts(rows: DataFrame) -> DataFrame:
     return rows.mapInArrow(count, "word string, c long").groupBy("word").agg(F.sum("c").alias("c"))
 
 
+def _least_count(counts: DataFrame, head: int) -> int:
+    """The least count that at most ``head`` words reach."""
+    reached, least = 0, None
+    for r in counts.filter("word IS NOT NULL").groupBy("c").agg(F.count("*").alias("n")).orderBy(F.desc("c")).toLocalIterator():
+        reached += r["n"]
+        if reached > head:
+            return r["c"] + 1 if least is None else least
+        least = r["c"]
+    return least or 1
+
+
 def _spelled_counts(batches: Iterator[pa.RecordBatch], spelling: Spelling) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(ids, number of ids of each word, count of each word) for slices of rows (word, c)."""
     for batch in batches:
@@ -458,8 +471,9 @@ def score_documents(
     total, distinct, ends = counts.filter("c > 0").agg(F.sum("c"), F.count("*"), F.sum(F.when(F.col("word").isNull(), F.col("c")))).first()
     total, ends = total or 0, ends or 0
     log_base = math.log10(total + 0.1 * (distinct + 1)) if total else math.log10(0.1)
-    common = {r["word"].encode(): r["c"] for r in counts.filter("word IS NOT NULL AND c > 0").orderBy(F.desc("c"), "word").limit(head).collect()}
     whole = distinct <= head  # then a word not in the table has count 0
+    least = 1 if whole else _least_count(counts, head)
+    common = {r["word"].encode(): r["c"] for r in counts.filter(F.col("word").isNotNull() & (F.col("c") >= least)).collect()}  # at most ``head``
     model = fit_model(training, counts, vocabulary=vocabulary)
     sent = docs.sparkSession.sparkContext.broadcast((common, model))  # at most ``head`` words, and weights of fixed size
     unseen = math.log10(0.1)
