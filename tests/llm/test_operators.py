@@ -149,6 +149,78 @@ def test_near_duplicates_against_all_pairs(spark):
     assert near_duplicates(docs_of(spark, []) if texts == [] else spark.createDataFrame([], DOC)).count() == 0
 
 
+def test_warc_shards_follow_bytes_not_ids(spark, tmp_path):
+    """An id far out, ids far apart and many null ids: every shard holds about what it should, wherever rows lie."""
+    pages = [(k, f"http://a/{k}", "x" * 500 + str(k)) for k in range(300)] + [(2**62, "u", "y" * 500), (-(2**62), "u", "z" * 500)]
+    pages += [(None, f"http://n/{k}", "n" * 500 + str(k)) for k in range(200)]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string")
+    made = {}
+    for name, table in (("a", df), ("b", df.repartition(7))):
+        manifest = write_warc(table, f"file://{tmp_path}/{name}", shard_bytes=50_000)
+        made[name] = [(e["file"], e["sha256"]) for e in manifest]
+        by_shard = collections.Counter()
+        for e in manifest:
+            by_shard[e["shard"]] += e["records"]
+        assert len(by_shard) >= 10 and max(by_shard.values()) <= 50
+    assert made["a"] == made["b"]
+    back = read_warc(spark, f"file://{tmp_path}/a")
+    assert sorted((r["page_id"] is None, r["page_id"] or 0, r["payload"]) for r in back.collect()) == sorted((p[0] is None, p[0] or 0, p[2].encode()) for p in pages)
+
+
+def test_url_rules_mean_the_same_mapped_and_joined(spark):
+    rules = [("block", "Example.com/en/"), ("block", "org"), ("allow", "b.org/é/"), ("block", "b.org/é/x"), ("allow", "ORG/"), ("allow", "")]
+    urls = ["http://www.EXAMPLE.com/en/1", "http://a.org", "http://b.org/é/1", "http://b.org/é/xy", "http://c.net/", "http://", None, "no", "http://é.org/é"]
+    pages = spark.createDataFrame([(k, u) for k, u in enumerate(urls)] * 2, "page_id long, url string")
+    mapped, joined = (rows(judge_urls(pages, rules, max_mapped_bytes=most)) for most in (1 << 20, 0))
+    assert mapped == joined
+    got = {r[0]: r[3:] for r in mapped}
+    assert got[0] == ("example.com/en/", "block") and got[1] == ("org/", "block") and got[2] == ("b.org/é/", "allow") and got[3] == ("b.org/é/x", "block")
+
+
+def test_packing_does_not_depend_on_the_deal(spark):
+    rng = np.random.default_rng(15)
+    df = docs_of(spark, [" ".join(words(rng, int(n))) for n in rng.integers(0, 900, 40)])
+    one, other = (rows(pack_documents(t, sizes=(256, 512), shard_tokens=5000)) for t in (df, df.repartition(5)))
+    assert one == other and len({r[5] for r in one}) > 1
+
+
+def brute_pack(lengths, sizes):
+    """Padding of the best way to put few pieces into bins of permitted sizes, by trying all."""
+    best = [10**9]
+
+    def go(k, bins):
+        if k == len(lengths):
+            best[0] = min(best[0], sum(min(s for s in sizes if s >= b) for b in bins))
+            return
+        for i in range(len(bins)):
+            if bins[i] + lengths[k] <= max(sizes):
+                go(k + 1, [*bins[:i], bins[i] + lengths[k], *bins[i + 1 :]])
+        go(k + 1, [*bins, lengths[k]])
+
+    go(0, [])
+    return best[0]
+
+
+def test_packing_against_every_way():
+    rng = np.random.default_rng(16)
+    worse = []
+    for _ in range(40):
+        lengths = rng.integers(1, 65, rng.integers(1, 7)).tolist()
+        bins, size = pack(lengths, (16, 32, 64), 0)
+        fill = collections.Counter()
+        for b, n in zip(bins, lengths, strict=True):
+            fill[b] += n
+        assert all(fill[b] <= s and not any(t < s and t >= fill[b] for t in (16, 32, 64)) for b, s in enumerate(size))
+        worse.append(sum(size) / brute_pack(lengths, (16, 32, 64)))
+    assert max(worse) <= 1.5 and np.mean(worse) < 1.05
+
+
+def test_toxicity_of_null_ids(spark):
+    df = spark.createDataFrame([(None, "a b"), (1, "a b")], "doc_id long, text string")
+    labels = spark.createDataFrame([], "doc_id long, toxic int")
+    assert all(r["held_out"] is not None for r in score(df, learn(df, labels)).collect())
+
+
 def brute_contamination(texts, items):
     cut = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
     out = []
