@@ -195,7 +195,8 @@ def fit_rules(
         rule = max((rule[:k] for k in range(len(rule), 0, -1)), key=lambda r: _worth(r, held, bad[c]))
         hit = left & covers(rule, x, n)
         checked = hit & ~growing
-        if bad[hit].mean() < least_precision or (checked.any() and bad[checked].mean() < least_precision):
+        # of few rows set aside one may be a miss by chance
+        if bad[hit].mean() < least_precision or (~bad[checked]).sum() > max(1, (1 - least_precision) * checked.sum()):
             break
         rules.append(rule)
         left &= ~hit
