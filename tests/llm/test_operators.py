@@ -184,6 +184,46 @@ def test_packing_does_not_depend_on_the_deal(spark):
     assert one == other and len({r[5] for r in one}) > 1
 
 
+def brute_quality(text):
+    """Words, characters of words, symbols, repeated lines and repeated words of a text, by plain loops."""
+    cut = lambda t: re.findall(r"[^\x20\x09-\x0D]+", t)
+    w, seen, dup = cut(text or ""), set(), 0
+    for line in (text or "").split("\n"):
+        if cut(line):
+            dup += line in seen
+            seen.add(line)
+    windows = collections.Counter(tuple(w[k : k + 3]) for k in range(len(w) - 2))
+    inside = {j for k in range(len(w) - 2) if windows[tuple(w[k : k + 3])] > 1 for j in range(k, k + 3)}
+    failed = len(w) < 50 or 100 * len(inside) > 50 * len(w)
+    return len(w), sum(map(len, w)), sum((text or "").count(c) for c in "#*$%&|<>"), dup, len(inside), failed
+
+
+def test_quality_base_against_loops(spark):
+    rng = np.random.default_rng(17)
+    texts = [None, "", " \n\t ", "a", "a\n\na\n a\na", "x y z " * 40, "é\u2003ü #*$%&|<> " * 30, "\x85 b\x0bc\x0cd\re " * 20]
+    for _ in range(30):
+        lines = [" ".join(words(rng, int(rng.integers(0, 9)), 12)) for _ in range(int(rng.integers(1, 40)))]
+        texts.append("\n".join(lines[int(k)] for k in rng.integers(0, len(lines), len(lines))))
+    names = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
+    df = docs_of(spark, texts).withColumnRenamed("n", "s")  # a column that clashes with a name used inside
+    got = {r["doc_id"]: r for r in judge(df, []).collect()}
+    for k, t in enumerate(texts):
+        assert tuple(got[k][c] for c in names) == brute_quality(t), t
+        assert got[k]["kept"] == (not got[k]["base_failed"])
+    assert judge(spark.createDataFrame([], DOC), []).count() == 0
+
+
+def test_a_rule_survives_one_miss_in_few_rows():
+    rng = np.random.default_rng(18)
+    n = 384
+    bad = np.zeros(n, bool)
+    bad[rng.choice(n, 57, replace=False)] = True
+    x = {"f": np.where(bad, rng.uniform(5, 9, n), rng.uniform(1, 4.5, n)), "g": rng.uniform(0, 1, n)}
+    x["f"][np.flatnonzero(~bad)[2]] = 8.0
+    rules = fit_rules(x, bad)
+    assert rules and rules[0][0].feature == "f"
+
+
 def brute_pack(lengths, sizes):
     """Padding of the best way to put few pieces into bins of permitted sizes, by trying all."""
     best = [10**9]
