@@ -36,10 +36,19 @@ def supplier_coorder_graph(spark: SparkSession, sf_dir: str, min_orders: int = 2
     return Graph.from_edges(shared_key_pairs(lines, "l_orderkey", "l_suppkey").filter(F.col("n") >= min_orders), nodes=lines.select("l_suppkey"))
 
 
-def user_transition_graph(spark: SparkSession, sf_dir: str, min_count: int = 1) -> Graph:
-    """Arcs from a user to the next user of the same event type."""
-    w = Window.partitionBy("event_type").orderBy("ts", "event_id")
-    steps = table(spark, sf_dir, "events").select(F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst"))
+def user_transition_graph(spark: SparkSession, sf_dir: str, min_count: int = 1, span: int = 3600) -> Graph:
+    """Arcs from a user to the next user of the same event type.
+
+    A type is cut into spans of time; the last event of a span is followed by the first
+    of the next span that has one, a table of one row for each type and span.
+    """
+    events = table(spark, sf_dir, "events").withColumn("span", F.floor(F.unix_seconds(F.col("ts").cast("timestamp")) / span))
+    inside = Window.partitionBy("event_type", "span").orderBy("ts", "event_id")
+    steps = events.select("event_type", "span", F.col("user_id").alias("src"), F.lead("user_id").over(inside).alias("dst"), F.lead("event_id").over(inside).isNull().alias("last"))
+    firsts = events.groupBy("event_type", "span").agg(F.min(F.struct("ts", "event_id", "user_id")).alias("f"))
+    after = firsts.select("event_type", "span", F.lead("f.user_id").over(Window.partitionBy("event_type").orderBy("span")).alias("next"))
+    ends = steps.filter("last").join(after, ["event_type", "span"]).select("src", F.col("next").alias("dst"))
+    steps = steps.filter("NOT last").select("src", "dst").union(ends)
     arcs = steps.filter("dst IS NOT NULL AND src != dst").groupBy("src", "dst").agg(F.count("*").alias("n")).filter(F.col("n") >= min_count)
     return Graph.from_edges(arcs, directed=True)
 
@@ -79,7 +88,7 @@ def embedding_knn_graph(spark: SparkSession, sf_dir: str, k: int = 10, block_row
     return Graph.from_edges(found.withColumn("r", rank).filter(F.col("r") <= k), directed=True, nodes=vectors.select("vec_id"))
 
 
-def page_shared_anchor_graph(spark: SparkSession, sf_dir: str, max_df: int = 30) -> Graph:
+def page_shared_anchor_graph(spark: SparkSession, sf_dir: str, max_df: int = 45) -> Graph:
     """Pages that share a link target."""
     links = table(spark, sf_dir, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("href"))
     return Graph.from_edges(shared_key_pairs(links, "href", "page_id", max_df))

@@ -61,11 +61,11 @@ def _in_kernel(g: Csr, rows: DataFrame, walk_prob: float, tolerances: list[float
             return pd.DataFrame([(key[0], n, k + 1, len(seed), 0, 0, None, None, True, 0, 0, 0) for k, n in enumerate(sorted(seed["node"]))], columns=_names())
         for eps in tolerances:  # coarse to fine; the finer goes on from where the coarser ended
             push(g, p, r, eps, walk_prob, work)
-            order, cut, vol, phi = sweep(g, p)
+            order, cut, vol, phi = sweep(g, p, work.nodes())
             k = choose(phi, cut_rule, min_size, max_size)
             if k and (best is None or phi[k - 1] < best[0]):
                 best = (phi[k - 1], order[:k].copy(), int(cut[k - 1]), int(vol[k - 1]), eps)
-        support = int((p > 0).sum())
+        support = int((p[work.nodes()] > 0).sum())
         if best is None:
             n = seed["node"].to_numpy()
             return pd.DataFrame([(key[0], x, k + 1, len(n), 0, 0, None, None, False, work.pushes, work.pushed_degree, support) for k, x in enumerate(sorted(n))], columns=_names())
@@ -109,28 +109,31 @@ def local_cluster(
     objective = objective or choose_objective(weighted.motif)
     rows = seed_rows(seeds)
     if objective == "weighted" and schedule in ("auto", "kernel"):
-        csr = csr_of(weighted.weights, most_rows if schedule == "auto" else 2**62)
+        csr = csr_of(weighted.weights, most_rows)
+        if csr is None and schedule == "kernel":
+            raise ValueError(f"the graph has more than {most_rows} rows")
         if csr is not None:
             return _in_kernel(csr, rows, walk_prob, tolerances, cut_rule, arithmetic, min_size, max_size)
-    return _by_plans(weighted, rows, walk_prob, tolerances, cut_rule, objective, arithmetic, schedule, min_size, max_size)
+    return _by_plans(weighted, rows, walk_prob, tolerances, cut_rule, objective, arithmetic, schedule, min_size, max_size, most_rows)
 
 
-def _by_plans(weighted: Weighted, rows: DataFrame, walk_prob: float, tolerances: list[float], cut_rule: str, objective: str, arithmetic: str, schedule: str, min_size: int, max_size: int | None) -> DataFrame:
+def _by_plans(weighted: Weighted, rows: DataFrame, walk_prob: float, tolerances: list[float], cut_rule: str, objective: str, arithmetic: str, schedule: str, min_size: int, max_size: int | None, most_rows: int) -> DataFrame:
     w, k = weighted.weights, size_of(weighted.motif)
     deg = materialize(motif_degrees(w, k), "degrees")
     instances = materialize(motif_instances(weighted.graph, weighted.motif), "instances") if objective == "motif" else None
     unit = float(UNIT) if arithmetic == "fixed" else 1.0
-    found = None
-    for step, eps in enumerate(tolerances):
-        ppr = materialize(approx_ppr(w, rows, walk_prob=walk_prob, eps=eps, schedule="fetch_push" if schedule == "auto" and objective == "weighted" else schedule, arithmetic=arithmetic), "ppr")
+    found = ppr = None
+    for step, eps in enumerate(tolerances):  # coarse to fine; the finer goes on from where the coarser ended
+        ppr = materialize(approx_ppr(w, rows, walk_prob=walk_prob, eps=eps, schedule=schedule, arithmetic=arithmetic, most_rows=most_rows, start=ppr), "ppr")
         order = materialize(sweep_order(ppr, deg, unit), "order")
         profile = sweep_profile(order, w) if objective == "weighted" else sweep_profile_motif(order, instances)
-        best = best_prefix(profile, cut_rule, min_size, max_size).join(push_stats(ppr).select("seed", "pushes", "pushed_degree", "support"), "seed")
+        best = best_prefix(profile, cut_rule, min_size, max_size)
         here = prefix_members(order, best).join(best, "seed").withColumn("eps", F.lit(eps)).withColumn("step", F.lit(step))
         found = here if found is None else found.unionByName(here)
     found = materialize(found, "found")
     pick = found.groupBy("seed").agg(F.min(F.struct("phi", "step")).alias("b")).select("seed", F.col("b.step").alias("step"))
-    kept = found.join(pick, ["seed", "step"]).withColumn("no_motif", F.lit(False))
+    work = push_stats(ppr).select("seed", "pushes", "pushed_degree", "support")
+    kept = found.join(pick, ["seed", "step"]).join(work, "seed").withColumn("no_motif", F.lit(False))
     alone = rows.join(kept.select("seed").distinct(), "seed", "left_anti").select("seed", "node")
     alone = alone.join(deg.select(F.col("u").alias("node"), F.lit(False).alias("out")), "node", "left").select("seed", "node", F.coalesce("out", F.lit(True)).alias("no_motif"))
     names, types = _names(), dict(c.split() for c in RESULT.split(", "))

@@ -57,6 +57,12 @@ class Work:
     rounds: int = 0
     support: int = 0
     missing: list[int] = field(default_factory=list)
+    touched: list[np.ndarray] = field(default_factory=list)
+
+    def nodes(self) -> np.ndarray:
+        """Positions of all nodes that a push has reached, ascending."""
+        self.touched = [np.unique(np.concatenate(self.touched))] if self.touched else [np.empty(0, np.int64)]
+        return self.touched[0]
 
 
 def eps_units(eps: float) -> int:
@@ -64,11 +70,23 @@ def eps_units(eps: float) -> int:
     return max(1, int(np.floor(eps * UNIT + 1e-9)))
 
 
+def _first_active(r: np.ndarray, keep: float, wdeg: np.ndarray, work: Work) -> np.ndarray:
+    """Active nodes among those reached so far; a state that was not made here is looked through once."""
+    if not work.touched:
+        work.touched.append(np.flatnonzero(r))
+    reached = work.nodes()
+    return reached[(r[reached] >= keep * wdeg[reached]) & (wdeg[reached] > 0)]
+
+
 def push_fixed(g: Csr, p: np.ndarray, r: np.ndarray, eps: float, walk_prob: float, work: Work, known: np.ndarray | None = None, max_rounds: int = 1_000_000) -> bool:
-    """Push in place until no node is active; False if an active node's row is not ``known``."""
+    """Push in place until no node is active; False if an active node's row is not ``known``.
+
+    A round looks only at the nodes that the round before has reached, so its work does
+    not depend on the size of the graph.
+    """
     keep, walk = eps_units(eps), int(round(walk_prob * RATIO))
+    active = _first_active(r, keep, g.wdeg, work)
     for _ in range(max_rounds):
-        active = np.flatnonzero((r >= keep * g.wdeg) & (g.wdeg > 0))
         if not len(active):
             return True
         if known is not None and not known[active].all():
@@ -83,16 +101,20 @@ def push_fixed(g: Csr, p: np.ndarray, r: np.ndarray, eps: float, walk_prob: floa
         sent = np.bincount(owner, weights=share, minlength=len(active)).astype(np.int64)
         p[active] += bank
         r[active] = half + rest - sent
-        r += np.bincount(g.near[entry], weights=share, minlength=len(r)).astype(np.int64)
+        reached, which = np.unique(g.near[entry], return_inverse=True)
+        r[reached] += np.bincount(which, weights=share, minlength=len(reached)).astype(np.int64)
         work.pushes += len(active)
         work.pushed_degree += int(g.wdeg[active].sum())
         work.rounds += 1
+        work.touched.append(reached)
+        reached = np.union1d(reached, active)
+        active = reached[(r[reached] >= keep * g.wdeg[reached]) & (g.wdeg[reached] > 0)]
     raise RuntimeError(f"the push did not end in {max_rounds} rounds")
 
 
 def push_float(g: Csr, p: np.ndarray, r: np.ndarray, eps: float, walk_prob: float, work: Work, known: np.ndarray | None = None, max_rounds: int = 1_000_000) -> bool:
+    active = _first_active(r, eps, g.wdeg, work)
     for _ in range(max_rounds):
-        active = np.flatnonzero((r >= eps * g.wdeg) & (g.wdeg > 0))
         if not len(active):
             return True
         if known is not None and not known[active].all():
@@ -103,21 +125,28 @@ def push_float(g: Csr, p: np.ndarray, r: np.ndarray, eps: float, walk_prob: floa
         p[active] += (1 - walk_prob) * excess
         r[active] = half
         entry, owner = g.rows(active)
-        r += np.bincount(g.near[entry], weights=walk_prob * excess[owner] * g.weight[entry] / g.wdeg[active][owner], minlength=len(r))
+        reached, which = np.unique(g.near[entry], return_inverse=True)
+        r[reached] += np.bincount(which, weights=walk_prob * excess[owner] * g.weight[entry] / g.wdeg[active][owner], minlength=len(reached))
         work.pushes += len(active)
         work.pushed_degree += int(g.wdeg[active].sum())
         work.rounds += 1
+        work.touched.append(reached)
+        reached = np.union1d(reached, active)
+        active = reached[(r[reached] >= eps * g.wdeg[reached]) & (g.wdeg[reached] > 0)]
     raise RuntimeError(f"the push did not end in {max_rounds} rounds")
 
 
-def sweep(g: Csr, p: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(order, cut, vol, phi) of all prefixes of the nodes with a score, best ratio first, ties by id."""
-    found = np.flatnonzero((p > 0) & (g.wdeg > 0))
+def sweep(g: Csr, p: np.ndarray, reached: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(order, cut, vol, phi) of all prefixes of the nodes with a score (all of them in ``reached``, ascending), best ratio first, ties by id."""
+    found = np.flatnonzero(p > 0) if reached is None else reached[p[reached] > 0]
+    found = found[g.wdeg[found] > 0]
     order = found[np.lexsort((found, -np.round(p[found] / g.wdeg[found] / (UNIT if p.dtype.kind == "i" else 1), 18)))]
-    rank = np.full(len(p), len(order), np.int64)
-    rank[order] = np.arange(len(order))
+    rank = np.empty(len(found), np.int64)
+    rank[np.searchsorted(found, order)] = np.arange(len(order))
     entry, owner = g.rows(order)
-    later = rank[g.near[entry]] > owner
+    near = g.near[entry]
+    at = np.minimum(np.searchsorted(found, near), max(len(found) - 1, 0))
+    later = (found[at] != near) | (rank[at] > owner)
     gained = np.bincount(owner, weights=np.where(later, g.weight[entry], -g.weight[entry]), minlength=len(order))
     cut, vol = np.cumsum(gained).astype(np.int64), np.cumsum(g.wdeg[order])
     side = np.minimum(vol, g.total - vol)

@@ -54,8 +54,9 @@ def start_state(g: Csr, rows: pd.DataFrame, arithmetic: str) -> tuple[np.ndarray
 
 
 def approx_ppr(
-    w: DataFrame, seeds: DataFrame, *, walk_prob: float = 0.98, eps: float = 1e-4, schedule: str = "auto", arithmetic: str = "fixed", most_rows: int = BROADCAST_ROWS, max_rounds: int = 2000
-) -> DataFrame:
+    w: DataFrame, seeds: DataFrame, *, walk_prob: float = 0.98, eps: float = 1e-4, schedule: str = "auto", arithmetic: str = "fixed", most_rows: int = BROADCAST_ROWS, max_rounds: int = 2000,
+    start: DataFrame | None = None,
+) -> DataFrame:
     """(seed, node, p, r, pushes, pushed_degree, rounds): the approximate vector and what is left.
 
     ``w`` holds (u, v, weight) in both directions. In fixed point p and r count units of
@@ -65,12 +66,14 @@ def approx_ppr(
         raise ValueError("the walk probability lies between 0 and 1")
     rows = seed_rows(seeds)
     if schedule in ("auto", "kernel"):
-        g = csr_of(w, most_rows if schedule == "auto" else 2**62)
+        g = csr_of(w, most_rows)
         if g is not None:
-            return _by_kernel(g, rows, walk_prob, eps, arithmetic)
+            return _by_kernel(g, rows, walk_prob, eps, arithmetic, start)
+        if schedule == "kernel":
+            raise ValueError(f"the graph has more than {most_rows} rows")
     if schedule == "bsp":
-        return _by_rounds(w, rows, walk_prob, eps, arithmetic, max_rounds)
-    return _by_fetching(w, rows, walk_prob, eps, arithmetic, max_rounds)
+        return _by_rounds(w, rows, walk_prob, eps, arithmetic, max_rounds, start)
+    return _by_fetching(w, rows, walk_prob, eps, arithmetic, max_rounds, start)
 
 
 def spread(rows: DataFrame) -> DataFrame:
@@ -85,13 +88,27 @@ def _result_type(arithmetic: str) -> str:
 
 
 def _frame(seed: int, nodes: np.ndarray, p: np.ndarray, r: np.ndarray, work: Work) -> pd.DataFrame:
-    on = np.flatnonzero((p > 0) | (r > 0))
+    on = work.nodes()
+    on = on[(p[on] > 0) | (r[on] > 0)]
     return pd.DataFrame({"seed": seed, "node": nodes[on], "p": p[on], "r": r[on], "pushes": work.pushes, "pushed_degree": work.pushed_degree, "rounds": work.rounds})
 
 
-def _by_kernel(g: Csr, rows: DataFrame, walk_prob: float, eps: float, arithmetic: str) -> DataFrame:
+def _by_kernel(g: Csr, rows: DataFrame, walk_prob: float, eps: float, arithmetic: str, start: DataFrame | None = None) -> DataFrame:
     sent = rows.sparkSession.sparkContext.broadcast(g)
     push = push_fixed if arithmetic == "fixed" else push_float
+    if start is not None:
+
+        def go_on(key: tuple, state: pd.DataFrame) -> pd.DataFrame:
+            g, first = sent.value, state.iloc[0]
+            work = Work(int(first["pushes"]), int(first["pushed_degree"]), int(first["rounds"]))
+            p, r = (np.zeros(len(g.nodes), np.int64 if arithmetic == "fixed" else float) for _ in range(2))
+            at = np.searchsorted(g.nodes, state["node"].to_numpy())
+            p[at], r[at] = state["p"].to_numpy(), state["r"].to_numpy()
+            work.touched.append(np.sort(at))
+            push(g, p, r, eps, walk_prob, work)
+            return _frame(key[0], g.nodes, p, r, work)
+
+        return start.groupBy("seed").applyInPandas(go_on, _result_type(arithmetic))
 
     def run(key: tuple, seed: pd.DataFrame) -> pd.DataFrame:
         g, work = sent.value, Work()
@@ -102,7 +119,7 @@ def _by_kernel(g: Csr, rows: DataFrame, walk_prob: float, eps: float, arithmetic
     return spread(rows).groupBy("seed").applyInPandas(run, _result_type(arithmetic))
 
 
-def _by_fetching(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, arithmetic: str, max_rounds: int) -> DataFrame:
+def _by_fetching(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, arithmetic: str, max_rounds: int, begun: DataFrame | None = None) -> DataFrame:
     """Push with the rows at hand, fetch those of all touched nodes, go on; the order of pushes is that of the kernel."""
     deg = w.groupBy("u").agg(F.sum("weight").alias("wdeg"))
     kind = "long" if arithmetic == "fixed" else "double"
@@ -112,6 +129,8 @@ def _by_fetching(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, ar
     state = rows.join(deg.select(F.col("u").alias("node")), "node", "left_semi").select(
         "seed", "node", F.lit(0).cast(kind).alias("p"), start.alias("r"), zero.alias("pushes"), zero.alias("pushed_degree"), zero.alias("rounds"), F.lit(False).alias("done")
     )
+    if begun is not None:
+        state = begun.withColumn("done", F.lit(False))
     state = materialize(state, "state")
     push = push_fixed if arithmetic == "fixed" else push_float
 
@@ -134,6 +153,7 @@ def _by_fetching(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, ar
         p[at], r[at] = state["p"].to_numpy(), state["r"].to_numpy()
         first = state.iloc[0]
         work = Work(int(first["pushes"]), int(first["pushed_degree"]), int(first["rounds"]))
+        work.touched.append(np.sort(at))
         done = push(g, p, r, eps, walk_prob, work, known)
         return _frame(key[0], nodes, p, r, work).assign(done=done)
 
@@ -151,16 +171,18 @@ def _by_fetching(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, ar
     raise RuntimeError(f"the push asked for rows more than {max_rounds} times")
 
 
-def _by_rounds(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, arithmetic: str, max_rounds: int) -> DataFrame:
+def _by_rounds(w: DataFrame, rows: DataFrame, walk_prob: float, eps: float, arithmetic: str, max_rounds: int, start: DataFrame | None = None) -> DataFrame:
     fixed = arithmetic == "fixed"
     deg = materialize(w.groupBy("u").agg(F.sum("weight").alias("wdeg")), "degrees")
     edges = w.join(deg, "u").select("u", "v", "weight", "wdeg")
     kind = "long" if fixed else "double"
     mass = F.floor(F.col("mass") * UNIT + 0.5).cast("long") if fixed else F.col("mass")
-    state = materialize(rows.join(deg, F.col("node") == F.col("u")).select("seed", "node", F.lit(0).cast(kind).alias("p"), mass.alias("r"), "wdeg"), "state")
+    begun = rows.select("seed", "node", F.lit(0).cast(kind).alias("p"), mass.alias("r")) if start is None else start
+    state = materialize(begun.join(deg, F.col("node") == F.col("u")).select("seed", "node", "p", "r", "wdeg"), "state")
     walk = int(round(walk_prob * RATIO))
     keep = eps_units(eps) if fixed else eps
-    work: list[DataFrame] = []
+    counted = F.first("pushes").alias("pushes"), F.first("pushed_degree").alias("pushed_degree"), F.first("rounds").alias("rounds")
+    work: list[DataFrame] = [] if start is None else [start.groupBy("seed").agg(*counted)]
     for k in range(max_rounds):
         active = state.filter(F.col("r") >= F.lit(keep) * F.col("wdeg"))
         if active.isEmpty():

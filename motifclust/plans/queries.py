@@ -115,7 +115,7 @@ def planted_arcs(spark, sf):
 @query()
 def overlap_members(spark, sf):
     nodes = table(spark, sf, "customer").select(F.col("c_custkey").alias("node")).orderBy("node").limit(1000)  # the model has 1000 nodes
-    return overlapping_members(nodes, 46, "w2")
+    return overlapping_members(nodes, "w2")
 
 
 # graph preliminaries -----------------------------------------------------------
@@ -241,10 +241,10 @@ def induced_wedges(spark, sf):
     return match_pattern(g4(spark, sf), Motif.pattern(((0, 1), (1, 2)), induced=True, name="wedge"))
 
 
-@query(S.with_(S.G4, S.T3, S.pair_weights("w", "t3", "a b c")) + "SELECT u, v, weight FROM w WHERE u % 7 = 0")
+@query(S.with_(S.G4, S.T3, S.pair_weights("w", "t3", "a b c")) + "SELECT u, v, weight FROM w")
 def frontier_weights(spark, sf):
     g = g4(spark, sf)
-    return local_motif_weights(g, g.nodes.filter("node % 7 = 0"), 3)
+    return local_motif_weights(g, g.nodes, 3)
 
 
 @query(
@@ -317,7 +317,7 @@ def heavy_seeds(w: DataFrame, n: int = 4) -> DataFrame:
     return w.groupBy(F.col("u").alias("node")).agg(F.sum("weight").alias("d")).orderBy(F.desc("d"), "node").limit(n).select("node")
 
 
-def _pushed(spark: SparkSession, sf: str, schedule: str = "kernel") -> tuple[DataFrame, DataFrame]:
+def _pushed(spark: SparkSession, sf: str, schedule: str = "auto") -> tuple[DataFrame, DataFrame]:
     w = materialize(motif_weights(g4(spark, sf), Motif.clique(3)), "weights")
     return w, approx_ppr(w, heavy_seeds(w), eps=EPS, schedule=schedule)
 
@@ -380,7 +380,7 @@ def cluster_ladder(spark, sf):
 def cluster_four_clique(spark, sf):
     g = g4(spark, sf)
     weighted = Weighted.of(g, Motif.clique(4))
-    return local_cluster(weighted, None, heavy_seeds(weighted.weights, 4), eps=EPS, schedule="kernel")
+    return local_cluster(weighted, None, heavy_seeds(weighted.weights, 4), eps=EPS)
 
 
 # coefficients, ego scan -----------------------------------------------------------
@@ -571,18 +571,17 @@ def planted_recovery_at(spark: SparkSession, sf: str, levels: tuple[float, ...],
 
 @query()
 def planted_recovery(spark, sf):
-    return planted_recovery_at(spark, sf, (0.1, 0.5))
+    return planted_recovery_at(spark, sf, tuple(k / 10 for k in range(1, 10)))
 
 
 @query()
 def overlap_recovery(spark, sf):
     nodes = table(spark, sf, "customer").select(F.col("c_custkey").alias("node")).orderBy("node").limit(1000)  # the model has 1000 nodes
-    groups = 46 if sf.rstrip("/").rpartition("/")[2] != "sf0.001" else 7
-    members = materialize(overlapping_members(nodes, groups, "w2"), "members")
+    members = materialize(overlapping_members(nodes, "w2"), "members")
     out = None
-    for mu in (0.1, 0.4):
+    for mu in (0.1, 0.2, 0.3, 0.4, 0.5, 0.6):
         g = _kept(overlapping_benchmark(members, 20.0, mu, f"w2-{mu}"))
-        rows = _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, members, eps="ladder:2,3").select(F.lit(mu).alias("mu"), "*")
+        rows = _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, members).select(F.lit(mu).alias("mu"), "*")
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -592,7 +591,7 @@ def directed_recovery(spark, sf):
     """Edge against the three directed triangles on a directed planted partition."""
     members = materialize(nation_members(table(spark, sf, "customer")), "members")
     g = _kept(planted_partition(members, 0.3, 0.0125, "d1", directed=True))
-    return _recovery({"edge": (g, Motif.edge()), **{k: (g, Motif.triangle(k)) for k in ("any", "cyc", "ffl")}}, members, eps="ladder:2,3")
+    return _recovery({"edge": (g, Motif.edge()), **{k: (g, Motif.triangle(k)) for k in ("any", "cyc", "ffl")}}, members)
 
 
 @query()
@@ -601,7 +600,7 @@ def coorder_recovery(spark, sf):
     truth = order_communities(spark, sf)
     truth = materialize(truth.join(select_communities(truth), "community", "left_semi"), "truth")
     g = _kept(build.part_coorder_graph(spark, sf))
-    return _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, truth, eps="ladder:2,3")
+    return _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, truth)
 
 
 @query()
@@ -618,13 +617,20 @@ def size_phi_classes(spark, sf):
 
 @query()
 def spectral_against_ego(spark, sf):
-    """Best neighbourhood beside the spectral sweep for cliques of 2, 3 and 4 nodes."""
+    """Best neighbourhood beside the spectral sweep for cliques of 2, 3 and 4 nodes; ``same_set`` marks equal sets."""
     g = g4(spark, sf)
     out = None
     for k in (2, 3, 4):
-        s, _ = spectral_sweep(motif_weights(g, Motif.clique(k)), max_iter=60)
-        row = best_ego(g, k).select(F.lit(k).alias("k"), F.col("size").alias("ego_size"), F.col("phi").alias("ego_phi"), F.col("node").alias("ego_node"))
-        row = row.crossJoin(s.select(F.col("size").alias("spectral_size"), F.col("phi").alias("spectral_phi")))
+        s, ranks = spectral_sweep(motif_weights(g, Motif.clique(k)))
+        best = materialize(best_ego(g, k), "best_ego")
+        row = best.select(F.lit(k).alias("k"), F.col("size").alias("ego_size"), F.col("phi").alias("ego_phi"), F.col("node").alias("ego_node"))
+        row = row.crossJoin(s.select(F.col("size").alias("spectral_size"), F.col("phi").alias("spectral_phi"), F.col("k").alias("cut_at")))  # one row each
+        ego = ego_members(g).join(best.select("node"), "node", "left_semi").select(F.col("member").alias("node"), F.lit(True).alias("mine"))
+        sides = ranks.crossJoin(s.select(F.col("k").alias("cut_at"))).join(ego, "node", "full")
+        side = F.coalesce(F.col("k") <= F.col("cut_at"), F.lit(None))
+        held = F.coalesce("mine", F.lit(False))
+        equal = sides.agg((F.coalesce(F.min(side == held), F.lit(False)) & (F.count("*") == F.count("k"))).alias("one"), (F.coalesce(F.min(side != held), F.lit(False)) & (F.count("*") == F.count("k"))).alias("other"))
+        row = row.crossJoin(equal).withColumn("same_set", F.col("one") | F.col("other")).drop("one", "other", "cut_at")
         out = row if out is None else out.unionByName(row)
     return out
 

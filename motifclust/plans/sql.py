@@ -16,7 +16,7 @@ often AS (SELECT line FROM lines GROUP BY line HAVING count(*) BETWEEN 2 AND 50)
 held AS (SELECT l.doc_id, l.line FROM lines l JOIN often o ON l.line = o.line),
 e AS (SELECT DISTINCT a.doc_id AS src, b.doc_id AS dst FROM held a JOIN held b ON a.line = b.line AND a.doc_id < b.doc_id)"""
 G6 = """links AS (SELECT DISTINCT page_id, href FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS href FROM pages)),
-often AS (SELECT href FROM links GROUP BY href HAVING count(*) BETWEEN 2 AND 30),
+often AS (SELECT href FROM links GROUP BY href HAVING count(*) BETWEEN 2 AND 45),
 held AS (SELECT l.page_id, l.href FROM links l JOIN often o ON l.href = o.href),
 e AS (SELECT DISTINCT a.page_id AS src, b.page_id AS dst FROM held a JOIN held b ON a.href = b.href AND a.page_id < b.page_id)"""
 

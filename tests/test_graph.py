@@ -1,5 +1,6 @@
 """Worked examples, identities and invariants of the graph operators."""
 
+import collections
 from itertools import combinations
 from math import comb
 
@@ -12,15 +13,17 @@ from motifclust.operators.cliques import list_cliques
 from motifclust.operators.cluster import local_cluster
 from motifclust.operators.coefficients import clustering_coefficient, local_clustering, wedge_distribution
 from motifclust.operators.ego import check_ego_bound, check_lemmas, ego_conductance, ego_local_minima
+from motifclust.operators.generators import group_sizes, overlapping_members
 from motifclust.operators.graph import Graph, node_components
 from motifclust.operators.kernel import UNIT, Csr, Work, choose, push_fixed, sweep
 from motifclust.operators.measures import conductance, motif_conductance, motif_conductance_by_weights, phi_properties
 from motifclust.operators.motifs import Mixture, Motif, census_table
 from motifclust.operators.push import approx_ppr, check_approximation, exact_ppr, push_stats
-from motifclust.operators.spectral import spectral_sweep
+from motifclust.operators.spectral import second_vector, spectral_sweep
 from motifclust.operators.sweep import best_prefix, sweep_order, sweep_profile
 from motifclust.operators.theory import ego_bound
 from motifclust.operators.weights import match_pattern, motif_degrees, motif_instances, motif_weights, triangle_census
+from motifclust.scratch import materialize
 
 
 def graph(spark, edges, directed=False):
@@ -187,11 +190,59 @@ def test_bound_values():
 
 def test_spectral_sweep_finds_the_planted_cut(spark):
     g = graph(spark, [*complete(0, 6), *complete(6, 6), (5, 6)])
-    best, _ = spectral_sweep(motif_weights(g, Motif.edge()), max_iter=200)
+    best, _ = spectral_sweep(motif_weights(g, Motif.edge()))
     row = best.first()
     assert (row["size"], row["cut"]) == (6, 1)
 
 
+@pytest.mark.parametrize(("most_rows", "tol"), [(10**6, 1e-9), (0, 1e-3)])
+def test_second_vector_against_dense_algebra(spark, most_rows, tol):
+    rng = np.random.default_rng(3)
+    edges = [(a, b) for a in range(14) for b in range(a) if rng.random() < (0.7 if (a < 7) == (b < 7) else 0.08)]
+    g = graph(spark, [*edges, (50, 51)])  # and a small component beside it
+    w = motif_weights(g, Motif.edge())
+    x, value = second_vector(w, tol, most_rows=most_rows)
+    m = np.zeros((14, 14))
+    for a, b in edges:
+        m[a, b] = m[b, a] = 1
+    d = m.sum(1)
+    values, vectors = np.linalg.eigh(m / np.sqrt(np.outer(d, d)))
+    assert value == pytest.approx(0.5 + 0.5 * values[-2], abs=tol)
+    got = {r["u"]: r["x"] for r in x.collect()}
+    assert set(got) == set(range(14))
+    mine = np.array([got[k] for k in range(14)])
+    assert abs(mine @ vectors[:, -2]) / np.linalg.norm(mine) == pytest.approx(1, abs=10 * tol)
+
+
+def test_push_and_clusters_agree_on_both_sides_of_the_size_bound(spark):
+    """Kernel, fetching and rounds, started cold or from a coarser tolerance; and whole clusters of a ladder."""
+    rng = np.random.default_rng(4)
+    g = graph(spark, [(a, b) for a in range(30) for b in range(a) if rng.random() < (0.5 if a % 3 == b % 3 else 0.05)])
+    w = motif_weights(g, Motif.clique(3)).cache()
+    seeds = spark.createDataFrame([(3,), (11,)], "node long")
+    names = ["seed", "node", "p", "r", "pushes", "pushed_degree", "rounds"]
+    seen = []
+    for schedule in ("kernel", "fetch_push", "bsp"):
+        coarse = materialize(approx_ppr(w, seeds, walk_prob=0.5, eps=1e-2, schedule=schedule))
+        seen.append((rows(coarse.select(names)), rows(approx_ppr(w, seeds, walk_prob=0.5, eps=2e-3, schedule=schedule, start=coarse).select(names))))
+    assert seen[0] == seen[1] == seen[2]
+    with pytest.raises(ValueError):
+        approx_ppr(w, seeds, schedule="kernel", most_rows=5)
+    small, large = (rows(local_cluster(g, Motif.clique(3), seeds, walk_prob=0.5, eps=[1e-2, 2e-3], most_rows=n)) for n in (10**6, 5))
+    assert small == large and small
+
+
+def test_group_sizes_and_overlapping_members(spark):
+    for n in (150, 1000, 4000):
+        sizes = group_sizes(n + n // 2, "s")
+        assert sum(sizes) == n + n // 2 and min(sizes) >= 20 and max(sizes) <= 50
+    assert 43 <= len(group_sizes(1500, "s")) <= 50
+    m = overlapping_members(spark.range(1000).toDF("node"), "s")
+    of_node = collections.Counter(r["k"] for r in m.groupBy("node").agg(F.count("*").alias("k")).collect())
+    assert set(of_node) == {1, 2} and 480 <= of_node[2] <= 500
+    assert all(17 <= r["n"] <= 50 for r in m.groupBy("community").agg(F.count("*").alias("n")).collect())
+
+
 def test_scores_and_rank_test(spark):
     c = spark.createDataFrame([(1, 1), (1, 2), (1, 9), (2, 2), (2, 1)], "seed long, node long")
     t = spark.createDataFrame([(7, 1), (7, 2)], "community long, node long")
