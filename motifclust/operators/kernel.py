@@ -61,9 +61,15 @@ class Work:
 
     def nodes(self) -> np.ndarray:
         """Positions of all nodes that a push has reached, ascending."""
-        self.touched = [np.unique(np.concatenate(self.touched))] if self.touched else [np.empty(0, np.int64)]
+        if len(self.touched) != 1:
+            self.touched = [np.unique(np.concatenate(self.touched))] if self.touched else [np.empty(0, np.int64)]
         return self.touched[0]
 
+    def reach(self, nodes: np.ndarray) -> None:
+        self.touched.append(nodes)
+        if sum(map(len, self.touched[1:])) > 4 * len(self.touched[0]) + 4096:
+            self.nodes()
+
 
 def eps_units(eps: float) -> int:
     """A tolerance as whole units, rounded once."""
@@ -78,6 +84,24 @@ def _first_active(r: np.ndarray, keep: float, wdeg: np.ndarray, work: Work) -> n
     return reached[(r[reached] >= keep * wdeg[reached]) & (wdeg[reached] > 0)]
 
 
+def _gains(near: np.ndarray, share: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """(nodes reached, what each gains): by counting over all n nodes only where about as many entries move."""
+    if 4 * len(near) >= n:
+        gained = np.bincount(near, weights=share, minlength=n)
+        reached = np.flatnonzero(gained)
+        return reached, gained[reached]
+    reached, which = np.unique(near, return_inverse=True)
+    return reached, np.bincount(which, weights=share, minlength=len(reached))
+
+
+def _union(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
+    if 4 * (len(a) + len(b)) < n:
+        return np.union1d(a, b)
+    mark = np.zeros(n, bool)
+    mark[a] = mark[b] = True
+    return np.flatnonzero(mark)
+
+
 def push_fixed(g: Csr, p: np.ndarray, r: np.ndarray, eps: float, walk_prob: float, work: Work, known: np.ndarray | None = None, max_rounds: int = 1_000_000) -> bool:
     """Push in place until no node is active; False if an active node's row is not ``known``.
 
@@ -101,13 +125,13 @@ def push_fixed(g: Csr, p: np.ndarray, r: np.ndarray, eps: float, walk_prob: floa
         sent = np.bincount(owner, weights=share, minlength=len(active)).astype(np.int64)
         p[active] += bank
         r[active] = half + rest - sent
-        reached, which = np.unique(g.near[entry], return_inverse=True)
-        r[reached] += np.bincount(which, weights=share, minlength=len(reached)).astype(np.int64)
+        reached, gained = _gains(g.near[entry], share, len(r))
+        r[reached] += gained.astype(np.int64)
         work.pushes += len(active)
         work.pushed_degree += int(g.wdeg[active].sum())
         work.rounds += 1
-        work.touched.append(reached)
-        reached = np.union1d(reached, active)
+        reached = _union(reached, active, len(r))
+        work.reach(reached)
         active = reached[(r[reached] >= keep * g.wdeg[reached]) & (g.wdeg[reached] > 0)]
     raise RuntimeError(f"the push did not end in {max_rounds} rounds")
 
@@ -125,13 +149,13 @@ def push_float(g: Csr, p: np.ndarray, r: np.ndarray, eps: float, walk_prob: floa
         p[active] += (1 - walk_prob) * excess
         r[active] = half
         entry, owner = g.rows(active)
-        reached, which = np.unique(g.near[entry], return_inverse=True)
-        r[reached] += np.bincount(which, weights=walk_prob * excess[owner] * g.weight[entry] / g.wdeg[active][owner], minlength=len(reached))
+        reached, gained = _gains(g.near[entry], walk_prob * excess[owner] * g.weight[entry] / g.wdeg[active][owner], len(r))
+        r[reached] += gained
         work.pushes += len(active)
         work.pushed_degree += int(g.wdeg[active].sum())
         work.rounds += 1
-        work.touched.append(reached)
-        reached = np.union1d(reached, active)
+        reached = _union(reached, active, len(r))
+        work.reach(reached)
         active = reached[(r[reached] >= eps * g.wdeg[reached]) & (g.wdeg[reached] > 0)]
     raise RuntimeError(f"the push did not end in {max_rounds} rounds")
 

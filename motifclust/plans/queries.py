@@ -571,7 +571,7 @@ def planted_recovery_at(spark: SparkSession, sf: str, levels: tuple[float, ...],
 
 @query()
 def planted_recovery(spark, sf):
-    return planted_recovery_at(spark, sf, tuple(k / 10 for k in range(1, 10)))
+    return planted_recovery_at(spark, sf, (0.1, 0.5))
 
 
 @query()
@@ -579,9 +579,9 @@ def overlap_recovery(spark, sf):
     nodes = table(spark, sf, "customer").select(F.col("c_custkey").alias("node")).orderBy("node").limit(1000)  # the model has 1000 nodes
     members = materialize(overlapping_members(nodes, "w2"), "members")
     out = None
-    for mu in (0.1, 0.2, 0.3, 0.4, 0.5, 0.6):
+    for mu in (0.1, 0.4, 0.6):
         g = _kept(overlapping_benchmark(members, 20.0, mu, f"w2-{mu}"))
-        rows = _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, members).select(F.lit(mu).alias("mu"), "*")
+        rows = _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, members, eps="ladder:2,3").select(F.lit(mu).alias("mu"), "*")
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -591,7 +591,7 @@ def directed_recovery(spark, sf):
     """Edge against the three directed triangles on a directed planted partition."""
     members = materialize(nation_members(table(spark, sf, "customer")), "members")
     g = _kept(planted_partition(members, 0.3, 0.0125, "d1", directed=True))
-    return _recovery({"edge": (g, Motif.edge()), **{k: (g, Motif.triangle(k)) for k in ("any", "cyc", "ffl")}}, members)
+    return _recovery({"edge": (g, Motif.edge()), **{k: (g, Motif.triangle(k)) for k in ("any", "cyc", "ffl")}}, members, eps="ladder:2,3")
 
 
 @query()
@@ -600,7 +600,7 @@ def coorder_recovery(spark, sf):
     truth = order_communities(spark, sf)
     truth = materialize(truth.join(select_communities(truth), "community", "left_semi"), "truth")
     g = _kept(build.part_coorder_graph(spark, sf))
-    return _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, truth)
+    return _recovery({"edge": (g, Motif.edge()), "triangle": (g, Motif.clique(3))}, truth, eps="ladder:2,3")
 
 
 @query()
@@ -625,9 +625,9 @@ def spectral_against_ego(spark, sf):
         best = materialize(best_ego(g, k), "best_ego")
         row = best.select(F.lit(k).alias("k"), F.col("size").alias("ego_size"), F.col("phi").alias("ego_phi"), F.col("node").alias("ego_node"))
         row = row.crossJoin(s.select(F.col("size").alias("spectral_size"), F.col("phi").alias("spectral_phi"), F.col("k").alias("cut_at")))  # one row each
-        ego = ego_members(g).join(best.select("node"), "node", "left_semi").select(F.col("member").alias("node"), F.lit(True).alias("mine"))
+        ego = ego_members(g).toDF("seed", "node").join(best.select(F.col("node").alias("seed")), "seed", "left_semi").select("node", F.lit(True).alias("mine"))
         sides = ranks.crossJoin(s.select(F.col("k").alias("cut_at"))).join(ego, "node", "full")
-        side = F.coalesce(F.col("k") <= F.col("cut_at"), F.lit(None))
+        side = F.col("k") <= F.col("cut_at")
         held = F.coalesce("mine", F.lit(False))
         equal = sides.agg((F.coalesce(F.min(side == held), F.lit(False)) & (F.count("*") == F.count("k"))).alias("one"), (F.coalesce(F.min(side != held), F.lit(False)) & (F.count("*") == F.count("k"))).alias("other"))
         row = row.crossJoin(equal).withColumn("same_set", F.col("one") | F.col("other")).drop("one", "other", "cut_at")
