@@ -248,6 +248,7 @@ def near_duplicates(
     by_deviation = _deviating_pairs(near, star_sets, percent)
     resembles = near.select("h", "rep", F.lit(True).alias("near")).union(several.select("h", F.col("h").alias("rep"), F.lit(True).alias("near")).distinct())
     tops = several.select("h").distinct().join(parted.withColumnRenamed("rep", "h"), "h", "left").select("h", F.coalesce("component", "h").alias("top"))
+    tops = materialize(tops, "tops")
     several = materialize(several.join(tops, "h").join(resembles, ["h", "rep"], "left").select("v", "rep", "n", "c", "top", F.coalesce("near", F.lit(False)).alias("near")), "several")
     outside = several.filter("c != top").select("v", F.col("rep").alias("x"), F.col("n").alias("xn"), F.col("c").alias("xc"), F.col("near").alias("xnear"))
     crossed = outside.join(several, "v").filter((F.col("c") != F.col("xc")) & ((F.col("c") == F.col("top")) | (F.col("x") < F.col("rep"))) & ~(F.col("near") & F.col("xnear")))
