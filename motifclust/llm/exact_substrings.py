@@ -65,6 +65,21 @@ class AnchorFinder:
             steps = lambda b: np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(size - 1, b, np.uint64)]))
             self.power, self.inverse = steps(_BASE), steps(pow(_BASE, -1, 1 << 64))
 
+    def sum_up(self, values: np.ndarray) -> None:
+        """Make ``values`` the sequence that ``spans`` hashes parts of."""
+        n = len(values)
+        self._powers(n + 1)
+        self.total = np.zeros(n + 1, np.uint64)
+        np.cumsum(values * self.power[:n], out=self.total[1:])
+
+    def spans(self, begin: np.ndarray, size: int | np.ndarray) -> np.ndarray:
+        """Hashes of the parts that begin there and are so long."""
+        h = (self.total[begin + size] - self.total[begin]) * self.inverse[begin]
+        h ^= h >> np.uint64(31)
+        h *= np.uint64(0xBF58476D1CE4E5B9)
+        h ^= h >> np.uint64(29)
+        return h
+
     def find(self, raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         return self.find_in(self.value[np.frombuffer(raw, np.uint8)])
 
@@ -79,13 +94,8 @@ class AnchorFinder:
         n, none = len(values), np.empty(0, np.int64)
         if n < self.length:
             return none, none, none, none
-        self._powers(n + 1)
-        total = np.zeros(n + 1, np.uint64)
-        np.cumsum(values * self.power[:n], out=total[1:])
-        h = (total[self.gram :] - total[: -self.gram]) * self.inverse[: n - self.gram + 1]
-        h ^= h >> np.uint64(31)
-        h *= np.uint64(0xBF58476D1CE4E5B9)
-        h ^= h >> np.uint64(29)
+        self.sum_up(values)
+        h = self.spans(np.arange(n - self.gram + 1), self.gram)
         w, bits = self.window, np.uint64(self.low_bits)
         low = (np.uint64(1) << bits) - np.uint64(1)
         key = (h & ~low) | (np.arange(len(h)) % w).astype(np.uint64)
@@ -299,43 +309,51 @@ def repeated_spans(rows: DataFrame, *, length: int = LENGTH, gram: int = GRAM, s
     return found
 
 
+def _word_hashes(text: str | None, seed: int = 0) -> np.ndarray:
+    word = (text or "").encode().split()
+    return np.fromiter((xxhash.xxh64_intdigest(w, seed) for w in word) if seed else map(xxhash.xxh64_intdigest, word), np.uint64, len(word))
+
+
 def _word_anchors(rows: DataFrame, words: int, gram: int) -> DataFrame:
     """(gram, rid, around): anchors over words, and a hash of the strings that fall to each."""
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        finder, digest = AnchorFinder(words, gram), xxhash.xxh64_intdigest
+        finder = AnchorFinder(words, gram)
         for part in slices(batches, "text"):
-            grams, rids, around = [], [], []
+            cols: list[list[np.ndarray]] = [[], [], []]
             for rid, text in zip(part.column("rid").to_pylist(), part.column("text").to_pylist(), strict=True):
-                word = (text or "").encode().split()
-                at, h, begin, end = finder.find_in(np.fromiter(map(digest, word), np.uint64, len(word)))
+                at, h, begin, end = finder.find_in(_word_hashes(text))
                 if len(at):
-                    grams.append(h)
-                    rids.append(np.full(len(at), rid, np.int64))
-                    around.extend(digest(b" ".join(word[b:e]), p - b) for p, b, e in zip(at.tolist(), begin.tolist(), end.tolist(), strict=True))
-            if grams:
-                cols = (np.concatenate(grams), np.concatenate(rids), np.array(around, np.uint64).view(np.int64))
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["gram", "rid", "around"])
+                    around = finder.spans(begin, end - begin) + (at - begin).astype(np.uint64)
+                    for col, x in zip(cols, (h, np.full(len(at), rid, np.int64), around.view(np.int64)), strict=True):
+                        col.append(x)
+            if cols[0]:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], ["gram", "rid", "around"])
 
     return rows.mapInArrow(find, "gram long, rid long, around long")
 
 
 def _windows(rows: DataFrame, wanted: DataFrame, words: int, gram: int) -> DataFrame:
-    """(h, rid): hashes of all strings of ``words`` words that fall to the anchors ``wanted`` (rid, gram)."""
+    """(h, g, rid): two hashes of all strings of ``words`` words that fall to the anchors ``wanted`` (rid, gram)."""
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        finder, digest = AnchorFinder(words, gram), xxhash.xxh64_intdigest
+        finder = AnchorFinder(words, gram)
         for part in slices(batches, "text"):
+            cols: list[list[np.ndarray]] = [[], [], []]
             for rid, text, grams in zip(*(part.column(c).to_pylist() for c in ("rid", "text", "grams")), strict=True):
-                word = text.encode().split()
-                _, h, begin, end = finder.find_in(np.fromiter(map(digest, word), np.uint64, len(word)))
+                _, h, begin, end = finder.find_in(_word_hashes(text))
                 held = np.isin(h, np.array(grams, np.int64))
-                for b, e in zip(begin[held].tolist(), end[held].tolist(), strict=True):
-                    out = [hashlib.blake2b(b" ".join(word[k : k + words]), digest_size=16).digest() for k in range(b, e - words + 1)]
-                    yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary()), pa.array(np.full(len(out), rid, np.int64))], ["h", "rid"])
+                begin, count = begin[held], end[held] - begin[held] - words + 1
+                starts = np.arange(int(count.sum())) + np.repeat(begin - np.cumsum(count) + count, count)
+                cols[0].append(finder.spans(starts, words))
+                finder.sum_up(_word_hashes(text, 1))
+                cols[1].append(finder.spans(starts, words))
+                cols[2].append(np.full(len(starts), rid, np.int64))
+            if cols[0]:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c).view(np.int64)) for c in cols], ["h", "g", "rid"])
 
     grams = wanted.groupBy("rid").agg(F.collect_set("gram").alias("grams"))
-    return rows.join(grams, "rid").select("rid", "text", "grams").mapInArrow(emit, "h binary, rid long")
+    return rows.join(grams, "rid").select("rid", "text", "grams").mapInArrow(emit, "h long, g long, rid long")
 
 
 def _elsewhere(table: DataFrame, *keys: str) -> DataFrame:
@@ -354,8 +372,8 @@ def rows_with_passages(rows: DataFrame, *, words: int = PASSAGE, gram: int = WOR
     open_grams = materialize(common.join(sure, "rid", "left_anti").select("gram").distinct(), "open_grams")
     wanted = materialize(common.join(open_grams, "gram").select("rid", "gram").distinct(), "wanted")
     strings = materialize(_windows(rows, wanted, words, gram), "windows")
-    twice = materialize(_elsewhere(strings, "h"), "twice")
-    found = materialize(strings.join(twice, "h").select("rid").union(sure).distinct(), "passages")
+    twice = materialize(_elsewhere(strings, "h", "g"), "twice")
+    found = materialize(strings.join(twice, ["h", "g"]).select("rid").union(sure).distinct(), "passages")
     discard(anchors, grams, common, alike, sure, open_grams, wanted, strings, twice)
     return found
 
