@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from motifclust.llm.decontaminate import contamination, drop_contaminated, pattern_tables, search
 from motifclust.llm.exact_substrings import remove_repeats
+from motifclust.llm.language_model import VOCABULARY as MODEL_VOCABULARY
 from motifclust.llm.language_model import CLUSTERS, CONTEXT, DIM, HEAD_IDS, ROWS, WINDOW, AttentionModel, Classes, Spelling, Trainer, _counts, fit_counts, fit_model, held_out, lowered, score_documents
 from motifclust.llm.line_templates import dedup_lines, drop_recurring_lines
 from motifclust.llm.near_duplicates import drop_near_duplicates, near_duplicates
@@ -467,7 +468,7 @@ def test_language_model_learns_from_every_training_document(spark):
     train = [" ".join(words(rng, 400, 60)) for _ in range(6)]
     rows_of = docs_of(spark, train).repartition(3)
     counts = _counts(rows_of.select("text"))
-    spelling = Spelling(VOCABULARY)
+    spelling = Spelling(MODEL_VOCABULARY)
     _, _, ids, sizes = spelling.texts([lowered(t) for t in train])
     plain = AttentionModel.fresh(*fit_counts(counts))
     learned = fit_model(rows_of.select("text"), counts)
