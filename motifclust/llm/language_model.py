@@ -16,9 +16,9 @@ all sequences of ids, and its score is the log10 probability of the text's.
 Counts come from every training document: word counts are summed over all training
 texts, and each distinct word is spelled once and weighs as often as it occurs.
 Attention weights are learned from every training document, too: trainers, one for
-each ``TRAINER_CHARS`` of training text, take every ``GOAL_STRIDE``-th window of
-theirs, and what they moved is averaged, a row that belongs to an id by how often
-each trainer met the id, the rest by windows.
+each ``TRAINER_CHARS`` of training text, take every window of theirs, and what they
+moved is averaged, a row that belongs to an id by how often each trainer met the id,
+the rest by windows.
 
 The base score is that of a smoothed word model. The ``head`` commonest words, a
 bounded table, travel to the tasks; every other word of every text is joined with
@@ -56,9 +56,9 @@ MAX_HELD = 400_000
 #: Ids that are predicted at once, groups of the others, ids that have a row of followers of their own.
 HEAD_IDS, CLUSTERS, ROWS = 96, 16, 2048
 WINDOW, CONTEXT, DIM, HIDDEN = 32, 8, 16, 32
-#: Characters of training text that one trainer goes through, about; of its windows every GOAL_STRIDE-th is learned from.
-TRAINER_CHARS, GOAL_STRIDE, BLOCK_ROWS = 16 << 20, 16, 256
-BATCH, RATE, CHUNK = 64, 0.03, 64
+#: Characters of training text that one trainer goes through, about.
+TRAINER_CHARS, BLOCK_ROWS = 16 << 20, 256
+BATCH, RATE, CHUNK = 256, 0.03, 64
 #: Weight of what any id is followed by, in counts, beside what follows the last id.
 PRIOR = 4.0
 
@@ -235,11 +235,11 @@ class AttentionModel:
         e = self._logits(z, ids.ravel())
         e -= e.max(-1, keepdims=True)
         np.exp(e, out=e)
-        e /= e.sum(-1, keepdims=True)
         each, n = np.arange(len(goal)), len(goal)
-        loss = -float(np.log(e[each, goal] + 1e-12).mean())
-        e[each, goal] -= 1
-        e /= n
+        total = e @ np.ones(e.shape[1], e.dtype)
+        loss = -float(np.log(e[each, goal] / total + 1e-12).mean())
+        e *= (1 / (n * total))[:, None]
+        e[each, goal] -= np.float32(1 / n)
         g = {"w": z.T @ e}
         flat = lambda d: d.reshape(-1, d.shape[-1])
         dz = (e @ p["w"].T).reshape(f["z"].shape)
@@ -290,9 +290,10 @@ class Trainer:
             p[k] -= 0.3 * rate * v / np.sqrt(square[k])
         return loss
 
-    def learn(self, streams: Iterable[np.ndarray], *, stride: int = GOAL_STRIDE, batch: int = BATCH, seed: int = 7) -> None:
+    def learn(self, streams: Iterable[np.ndarray], *, stride: int = 1, batch: int = BATCH, seed: int = 7) -> None:
         """Every ``stride``-th window of the ids in ``streams`` (arrays in which each text follows a start id) is a goal once."""
         rng, held, skipped, ready = np.random.default_rng(seed), [], 0, 0
+        rest = np.empty(0, np.int64)
 
         def take() -> None:
             windows = np.concatenate(held)
@@ -301,9 +302,9 @@ class Trainer:
             held.clear()
 
         for ids in streams:
-            if len(ids) <= WINDOW:
-                ids = np.concatenate([np.full(WINDOW + 1 - len(ids), len(self.met) - 1, ids.dtype), ids])
+            ids = np.concatenate([rest, ids])
             at = np.arange(0, len(ids) - WINDOW, WINDOW)
+            rest = ids[len(at) * WINDOW :]
             mine = at[(skipped + np.arange(len(at))) % stride == 0]
             skipped += len(at)
             held.append(ids[mine[:, None] + np.arange(WINDOW + 1)])
@@ -311,6 +312,9 @@ class Trainer:
             if ready >= 16 * batch:
                 take()
                 ready = 0
+        if len(rest) > 1:  # what fills no window, with start ids before it
+            held.append(np.concatenate([np.full(WINDOW + 1 - len(rest), len(self.met) - 1), rest])[None])
+            ready += 1
         if ready:
             take()
 
