@@ -45,13 +45,15 @@ def select_communities(communities: DataFrame, count: int = 100, least: int = 10
     return size.orderBy(F.md5(F.concat_ws("|", F.lit(salt), F.col("community").cast("string"))), "community").limit(count)
 
 
+#: Coefficients of the approximation, lowest power first (fixed values).
+ERFC = (-1.26551223, 1.00002368, 0.37409196, 0.09678418, -0.18628806, 0.27886807, -1.13520398, 1.48851587, -0.82215223, 0.17087277)
+
+
 def erfc(x: Column) -> Column:
     """Complementary error function for any x by a fixed rational approximation (relative error below 1.2e-7)."""
     t = 1 / (1 + F.abs(x) / 2)
-    # coefficients of the approximation, lowest power first: fixed values
-    c = [-1.26551223, 1.00002368, 0.37409196, 0.09678418, -0.18628806, 0.27886807, -1.13520398, 1.48851587, -0.82215223, 0.17087277]
-    poly = F.lit(c[-1])
-    for a in reversed(c[:-1]):
+    poly = F.lit(ERFC[-1])
+    for a in reversed(ERFC[:-1]):
         poly = F.lit(a) + t * poly
     y = t * F.exp(-x * x + poly)
     return F.when(x >= 0, y).otherwise(2 - y)

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..operators import build
-from ..operators.accuracy import best_per_community, mean_best_f1, rank_test, select_communities, set_scores
+from ..operators.accuracy import ERFC, best_per_community, mean_best_f1, rank_test, relative_gain, select_communities, set_scores
 from ..operators.build import table
 from ..operators.cliques import clique_degrees, clique_subset_counts, list_cliques, sorted_cliques
 from ..operators.cluster import Weighted, local_cluster, local_clusters_all
@@ -19,10 +19,11 @@ from ..operators.generators import mixing_to_q, nation_members, overlapping_benc
 from ..operators.graph import Graph, degrees, ego_members, graph_summary, induced_subgraph, largest_component, node_components
 from ..operators.measures import compare_conductance, conductance, motif_conductance
 from ..operators.motifs import Mixture, Motif
-from ..operators.profiles import community_profile, size_phi_distribution
+from ..operators.profiles import community_profile, profile_gap, size_phi_distribution
 from ..operators.push import approx_ppr, check_approximation, exact_ppr, push_stats
 from ..operators.spectral import spectral_sweep
 from ..operators.sweep import best_prefix, prefix_members, sweep_order, sweep_profile, sweep_profile_motif
+from ..operators.theory import seed_core, theory_params
 from ..operators.weights import estimate_clique_volume, local_motif_weights, match_pattern, motif_degrees, motif_instances, motif_weights, triangle_census
 from ..scratch import materialize
 from ..streaming.incremental import windowed_contacts
@@ -263,6 +264,15 @@ def volume_estimate_color(spark, sf):
     return estimate_clique_volume(g4(spark, sf), 3, "color", colors=2)
 
 
+@query(
+    S.with_(S.G4, S.BOTH, S.DEG, f"kw AS (SELECT p.u, p.v AS x, q.v AS y FROM b p JOIN b q ON p.u = q.u AND p.v < q.v WHERE {S.coin_sql('s', 'p.u', 'p.v', 'q.v')} < 0.5)")
+    + """SELECT 'wedge' AS method, count(e.src) AS cliques_found, round((SELECT sum(deg * (deg - 1) / 2) FROM deg) * (count(e.src) / count(*)), 6) AS estimate
+  FROM kw LEFT JOIN e ON e.src = kw.x AND e.dst = kw.y"""
+)
+def volume_estimate_wedge(spark, sf):
+    return estimate_clique_volume(g4(spark, sf), 3, "wedge", 0.5).withColumn("estimate", F.round("estimate", 6))
+
+
 # measures -------------------------------------------------------------------
 
 
@@ -293,7 +303,53 @@ def triangle_conductance_languages(spark, sf):
     return motif_conductance(motif_instances(g4(spark, sf), Motif.clique(3)), languages(spark, sf))
 
 
-@query()
+@query(
+    S.with_(
+        S.G4, S.BOTH, S.T3, S.pair_weights("w", "t3", "a b c"),
+        "mw AS (SELECT u, v, CAST(sum(x) AS BIGINT) AS weight FROM (SELECT u, v, 1 AS x FROM b UNION ALL SELECT u, v, 2 * weight FROM w) GROUP BY u, v)",
+        "tot AS (SELECT CAST(sum(weight) AS BIGINT) AS total FROM mw)", "m AS (SELECT lang AS seed, doc_id AS node FROM documents)",
+    )
+    + f"""SELECT seed, size, cut, vol, total, {_PHI} FROM (SELECT m.seed, count(DISTINCT m.node) AS size,
+  CAST(sum(CASE WHEN mw.v IS NOT NULL AND n.seed <> m.seed THEN mw.weight ELSE 0 END) AS BIGINT) AS cut, CAST(coalesce(sum(mw.weight), 0) AS BIGINT) AS vol
+  FROM m LEFT JOIN mw ON mw.u = m.node LEFT JOIN m n ON n.node = mw.v GROUP BY m.seed) CROSS JOIN tot"""
+)
+def mixture_conductance_languages(spark, sf):
+    return conductance(motif_weights(g4(spark, sf), Mixture(((Motif.edge(), 1), (Motif.clique(3), 2)))), languages(spark, sf))
+
+
+_MDEG = "md AS (SELECT u AS node, CAST(sum(weight) // 2 AS BIGINT) AS mdeg FROM w GROUP BY u)"
+ETA = 0.02
+
+
+@query(
+    S.with_(S.G4, S.T3, S.pair_weights("w", "t3", "a b c"), _MDEG, "lv AS (SELECT d.lang AS seed, CAST(sum(md.mdeg) AS BIGINT) AS target_vol FROM md JOIN documents d ON d.doc_id = md.node GROUP BY 1)")
+    + f"SELECT seed, target_vol, 1 / CAST(10 * target_vol AS DOUBLE) AS eps_low, 1 / CAST(5 * target_vol AS DOUBLE) AS eps_high, CAST({1 - ETA!r} AS DOUBLE) AS walk_prob FROM lv"
+)
+def guarantee_parameters(spark, sf):
+    """Tolerances and walk probability for each language as a target."""
+    d = motif_degrees(motif_weights(g4(spark, sf), Motif.clique(3)), 3).select(F.col("u").alias("node"), "mdeg")
+    vol = languages(spark, sf).join(d, "node").groupBy("seed").agg(F.sum("mdeg").alias("target_vol"))
+    params = theory_params(F.col("target_vol"), ETA)
+    return vol.select("seed", "target_vol", *(F.lit(v).alias(k) for k, v in params.items()))
+
+
+@query(
+    S.with_(
+        S.G4, S.BOTH, S.DEG, S.T3, S.pair_weights("w", "t3", "a b c"), _MDEG, "t AS (SELECT doc_id AS node FROM documents WHERE lang = 'en')",
+        "good AS (SELECT t.node FROM t JOIN deg ON deg.node = t.node WHERE deg.deg >= 3)",
+    )
+    + """SELECT target_vol, good_vol, 2 * good_vol >= target_vol AS is_core FROM
+  (SELECT CAST(coalesce(sum(mdeg), 0) AS BIGINT) AS target_vol FROM md JOIN t ON t.node = md.node) CROSS JOIN (SELECT CAST(coalesce(sum(mdeg), 0) AS BIGINT) AS good_vol FROM md JOIN good ON good.node = md.node)"""
+)
+def seed_core_english(spark, sf):
+    """Do the English nodes of degree 3 or more hold half of the motif volume of all English ones?"""
+    g = g4(spark, sf)
+    target = languages(spark, sf).filter("seed = 'en'").select("node")
+    good = target.join(degrees(g).filter("deg >= 3"), "node", "left_semi")
+    return seed_core(motif_weights(g, Motif.clique(3)), target, good, 3)
+
+
+@query(f"SELECT x.seed, x.size, x.phi AS edge_phi, y.phi AS motif_phi, x.phi - y.phi AS gap FROM ({ORACLES['conductance_languages']}) x JOIN ({ORACLES['triangle_conductance_languages']}) y ON x.seed = y.seed")
 def edge_against_triangle_phi(spark, sf):
     return compare_conductance(g4(spark, sf), Motif.clique(3), languages(spark, sf))
 
@@ -332,6 +388,16 @@ def push_fetching(spark, sf):
     return _pushed(spark, sf, "fetch_push")[1].select("seed", "node", "p", "r")
 
 
+@query(
+    "WITH RECURSIVE " + ",\n".join([S.G4, "w AS (SELECT src AS u, dst AS v, CAST(1 AS BIGINT) AS weight FROM e UNION ALL SELECT dst, src, CAST(1 AS BIGINT) FROM e)", _SEEDS, S.push_sql("w", "seeds", int(1e-4 * 10**12 + 1e-3))])
+    + "\nSELECT seed, node, p, r FROM ppr"
+)
+def push_edges(spark, sf):
+    """The edge-based push: every edge is an instance."""
+    w = materialize(motif_weights(g4(spark, sf), Motif.edge()), "weights")
+    return approx_ppr(w, heavy_seeds(w), eps=1e-4).select("seed", "node", "p", "r")
+
+
 @query()
 def push_work(spark, sf):
     return push_stats(_pushed(spark, sf)[1])
@@ -447,7 +513,15 @@ def ego_bound(spark, sf):
     return check_ego_bound(g4(spark, sf), 2)
 
 
-@query()
+@query(
+    _scan_sql(3).rstrip() + ",\n" + S.K4 + ",\n" + S.DEG
+    + """,
+n3 AS (SELECT node, count(*) AS n FROM (SELECT unnest([a, b, c]) AS node FROM t3) GROUP BY node),
+n4 AS (SELECT node, count(*) AS n FROM (SELECT unnest([a, b, c, d]) AS node FROM k4) GROUP BY node),
+loc AS (SELECT CAST(sum(n3.n * (deg.deg - 2)) AS BIGINT) AS wedges, CAST(sum(3 * coalesce(n4.n, 0)) AS BIGINT) AS closed FROM n3 JOIN deg ON deg.node = n3.node LEFT JOIN n4 ON n4.node = n3.node),
+cuts AS (SELECT CAST(sum(cut) AS BIGINT) AS cut_sum FROM scan)
+SELECT cut_sum, wedges - closed AS open_wedges, wedges, cut_sum / CAST(wedges AS DOUBLE) AS expectation, cut_sum <= wedges - closed AS holds FROM cuts CROSS JOIN loc"""
+)
 def lemma_cut_sum(spark, sf):
     return check_lemmas(g4(spark, sf), 3)
 
@@ -469,7 +543,9 @@ def ncp_ego(spark, sf):
     return community_profile(ego_conductance(g4(spark, sf), 3))
 
 
-_ERFC = "CASE WHEN x >= 0 THEN y ELSE 2 - y END"
+_POLY = f"{ERFC[-1]!r}::DOUBLE"
+for _c in reversed(ERFC[:-1]):
+    _POLY = f"({_c!r}::DOUBLE + t * {_POLY})"
 
 
 @query()
@@ -496,6 +572,52 @@ def rank_test_ego(spark, sf):
     return out.select("n_x", "n_y", F.round("u", 4).alias("u"))
 
 
+@query(
+    _scan_sql(3).rstrip() + ",\n" + _MINIMA
+    + f""", s AS (SELECT phi, node IN (SELECT node FROM mins) AS g FROM scan WHERE phi IS NOT NULL),
+bv AS (SELECT phi, sum(CASE WHEN g THEN 1 ELSE 0 END) AS x, sum(CASE WHEN g THEN 0 ELSE 1 END) AS y FROM s GROUP BY phi),
+c AS (SELECT *, sum(y) OVER (ORDER BY phi) AS yu FROM bv),
+u AS (SELECT CAST(sum(x) AS DOUBLE) AS nx, CAST(sum(y) AS DOUBLE) AS ny, CAST(sum(x * (yu - y) + x * y / 2.0) AS DOUBLE) AS u, CAST(sum((x + y) * (x + y) * (x + y) - (x + y)) AS DOUBLE) AS ties FROM c),
+zs AS (SELECT (u - nx * ny / 2 + 0.5) / sqrt(nx * ny / 12 * ((nx + ny + 1) - ties / ((nx + ny) * (nx + ny - 1)))) AS z FROM u),
+ts AS (SELECT z, -z / sqrt(2::DOUBLE) AS q, 1 / (1 + abs(z / sqrt(2::DOUBLE)) / 2) AS t FROM zs),
+ys AS (SELECT z, q, t * exp(-q * q + {_POLY}) AS y FROM ts)
+SELECT round(z, 6) AS z, round(log10(CASE WHEN q >= 0 THEN y ELSE 2 - y END / 2), 6) AS log_p FROM ys"""
+)
+def rank_test_ego_p(spark, sf):
+    """The score and the probability of the test of neighbourhoods, by the normal approximation."""
+    g = g4(spark, sf)
+    scan = materialize(ego_conductance(g, 3), "scan")
+    minima = ego_local_minima(g, 3, scan).select("node", F.lit(True).alias("is_minimum"))
+    out = rank_test(scan.join(minima, "node", "left").fillna(False, ["is_minimum"]))
+    return out.select(F.round("z", 6).alias("z"), F.round(F.log10("p"), 6).alias("log_p"))
+
+
+@query(
+    _scan_sql(3).rstrip() + ",\n" + _MINIMA
+    + """, pa AS (SELECT size, min(phi) AS x FROM scan WHERE phi IS NOT NULL GROUP BY size), pb AS (SELECT size, min(phi) AS y FROM mins GROUP BY size)
+SELECT count(*) AS sizes, round(avg(log10(y / x)), 9) AS mean_log_ratio, round(max(abs(log10(y / x))), 9) AS max_log_ratio FROM pa JOIN pb ON pa.size = pb.size WHERE x > 0 AND y > 0"""
+)
+def profile_gap_minima(spark, sf):
+    """How far the profile of the minima lies from that of all neighbourhoods."""
+    g = g4(spark, sf)
+    scan = materialize(ego_conductance(g, 3), "scan")
+    gap = profile_gap(community_profile(scan), community_profile(ego_local_minima(g, 3, scan)))
+    return gap.select("sizes", F.round("mean_log_ratio", 9).alias("mean_log_ratio"), F.round("max_log_ratio", 9).alias("max_log_ratio"))
+
+
+@query(
+    _scan_sql(3).rstrip()
+    + """, near AS (SELECT b.u AS node, min(t.phi) AS least FROM b JOIN scan t ON t.node = b.v WHERE t.phi IS NOT NULL GROUP BY 1)
+SELECT s.node, s.phi, n.least, CASE WHEN n.least <> 0 THEN (s.phi - n.least) / n.least >= 0.05 ELSE false END AS gains FROM scan s JOIN near n ON n.node = s.node WHERE s.phi IS NOT NULL"""
+)
+def ego_gain_of_moving(spark, sf):
+    """Nodes whose best neighbour's neighbourhood is at least 5 % better than their own."""
+    g = g4(spark, sf)
+    scan = materialize(ego_conductance(g, 3).filter("phi IS NOT NULL").select("node", "phi"), "scan")
+    least = g.both_ways().join(scan.select(F.col("node").alias("v"), F.col("phi").alias("x")), "v").groupBy(F.col("u").alias("node")).agg(F.min("x").alias("least"))
+    return scan.join(least, "node").withColumn("gains", F.coalesce(relative_gain(F.col("least"), F.col("phi")), F.lit(False)))
+
+
 # accuracy -----------------------------------------------------------------------
 
 

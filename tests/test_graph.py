@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from motifclust.operators.accuracy import mean_best_f1, rank_test, set_scores
+from motifclust.operators.accuracy import mean_best_f1, rank_test, relative_gain, set_scores
 from motifclust.operators.cliques import list_cliques
 from motifclust.operators.cluster import local_cluster
 from motifclust.operators.coefficients import clustering_coefficient, local_clustering, wedge_distribution
@@ -18,11 +18,12 @@ from motifclust.operators.graph import Graph, node_components
 from motifclust.operators.kernel import UNIT, Csr, Work, choose, push_fixed, sweep
 from motifclust.operators.measures import conductance, motif_conductance, motif_conductance_by_weights, phi_properties
 from motifclust.operators.motifs import Mixture, Motif, census_table
+from motifclust.operators.profiles import community_profile, profile_gap
 from motifclust.operators.push import approx_ppr, check_approximation, exact_ppr, push_stats
 from motifclust.operators.spectral import second_vector, spectral_sweep
 from motifclust.operators.sweep import best_prefix, sweep_order, sweep_profile
-from motifclust.operators.theory import ego_bound
-from motifclust.operators.weights import match_pattern, motif_degrees, motif_instances, motif_weights, triangle_census
+from motifclust.operators.theory import ego_bound, inverse_mixing_time, quality_bound, seed_core, theory_params
+from motifclust.operators.weights import estimate_clique_volume, match_pattern, motif_degrees, motif_instances, motif_weights, triangle_census
 from motifclust.scratch import materialize
 
 
@@ -254,6 +255,35 @@ def test_scores_and_rank_test(spark):
     assert rank_test(many).first()["p"] < 1e-10
 
 
+def test_parameters_of_the_guarantee(spark):
+    assert theory_params(50, 0.02) == {"eps_low": 1 / 500, "eps_high": 1 / 250, "walk_prob": 0.98}
+    assert quality_bound(0.04, 0.25) == pytest.approx(0.08) and quality_bound(0.04, 1e-4) == pytest.approx(0.2)
+    g = graph(spark, [*complete(0, 5), (4, 9)])
+    nodes = lambda ids: spark.createDataFrame([(k,) for k in ids], "node long")
+    w = motif_weights(g, Motif.clique(3))
+    # every node of the five is in six triangles
+    assert [tuple(seed_core(w, nodes(range(5)), nodes(good), 3).first()) for good in (range(3), range(2))] == [(30, 18, True), (30, 12, False)]
+    # the lazy walk on a complete graph of n nodes has its second value at (1 - 1 / (n - 1)) / 2
+    assert inverse_mixing_time(g, nodes(range(5)), Motif.edge()) == pytest.approx(1 - (1 - 1 / 4) / 2, abs=1e-3)
+
+
+def test_profiles_and_gains(spark):
+    sets = spark.createDataFrame([(3, 0.1), (3, 0.2), (5, 0.4), (7, None), (0, 0.1)], "size long, phi double")
+    a = community_profile(sets)
+    assert rows(a) == [(3, 0.1), (5, 0.4)]
+    b = spark.createDataFrame([(3, 1.0), (5, 0.4), (9, 0.1)], "size long, phi double")
+    assert tuple(profile_gap(a, b).first()) == pytest.approx((2, 0.5, 1.0))
+    pairs = spark.createDataFrame([(1.0, 1.06), (1.0, 1.01), (0.0, 1.0)], "a double, b double")
+    assert [r[0] for r in pairs.select(relative_gain(F.col("a"), F.col("b"))).collect()] == [True, False, None]
+
+
+def test_clique_volume_estimates_without_sampling(spark, random_graph):
+    """At rate 1 and with one colour the estimates are exact."""
+    want = 3 * list_cliques(random_graph, 3).count()
+    for options in ({"method": "edge", "rate": 1.0}, {"method": "color", "colors": 1}, {"method": "wedge", "rate": 1.0}):
+        assert estimate_clique_volume(random_graph, 3, **options).first()["estimate"] == pytest.approx(want)
+
+
 def test_kernel_arrays():
     u, v = np.array([0, 1, 1, 2]), np.array([1, 0, 2, 1])
     g = Csr.build(u, v, np.array([1, 1, 1, 1]))
