@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..scratch import materialize
-from .common import slices
+from .common import perhaps_in, slices
 
 LEAST_TOKENS = 5
 LEADING = 3
@@ -141,7 +141,8 @@ def recurring_lines(
     # bodies of a leaf: counted by distinct (leaf, body), which sums before it shuffles
     busy = slim.select("leaf", "need", "body").distinct().groupBy("leaf", "need").agg(F.count("*").alias("c")).filter("c >= need").select("leaf")
     busy = materialize(busy, "busy")
-    lines = materialize(_line_rows(rows, leading, least_tokens, True, least_docs).join(busy, "leaf", "left_semi"), "lines")
+    # most lines are in no busy leaf: they do not travel. The few others that pass are of too few texts to recur
+    lines = materialize(perhaps_in(_line_rows(rows, leading, least_tokens, True, least_docs), busy, "leaf"), "lines")
     forms = materialize(lines.select("leaf", "form").distinct(), "forms")
     trees = materialize(_grow_trees(forms, similarity), "trees")
     placed = lines.join(trees, ["leaf", "form"]).select("doc_id", "body", "line", "leaf", "template", "need")
