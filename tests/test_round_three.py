@@ -49,3 +49,11 @@ def test_coorder_edges_are_written_as_they_are_found(spark, tmp_path):
     g = build.part_coorder_graph(spark, str(tmp_path))
     assert [tuple(r) for r in g.edges.collect()] == [(5, 6)]
     assert sorted(r[0] for r in g.nodes.collect()) == [5, 6, 7, 8]
+
+
+@pytest.mark.parametrize("shift", [0, 10**13])
+def test_an_entry_that_travels_takes_eight_bytes(spark, shift):
+    rows = [(a + shift, b + shift, 1 + (a + b) % 3) for a in range(6) for b in range(6) if a != b]
+    g = push.csr_of(spark.createDataFrame(rows, "u long, v long, weight long"))
+    assert g.near.dtype.itemsize + g.weight.dtype.itemsize == 8
+    assert g.nodes.tolist() == [k + shift for k in range(6)] and g.wdeg.tolist() == [sum(w for u, _, w in rows if u == k + shift) for k in range(6)]
