@@ -1,7 +1,9 @@
 from collections import Counter
 
+import pyarrow as pa
 import pytest
 
+from motifclust.llm import common
 from motifclust.operators import build, push
 from motifclust.operators.graph import Graph
 from motifclust.operators.motifs import Motif
@@ -57,3 +59,11 @@ def test_an_entry_that_travels_takes_eight_bytes(spark, shift):
     g = push.csr_of(spark.createDataFrame(rows, "u long, v long, weight long"))
     assert g.near.dtype.itemsize + g.weight.dtype.itemsize == 8
     assert g.nodes.tolist() == [k + shift for k in range(6)] and g.wdeg.tolist() == [sum(w for u, _, w in rows if u == k + shift) for k in range(6)]
+
+
+def test_slices_give_back_what_a_task_has_freed(monkeypatch):
+    calls = []
+    monkeypatch.setattr(common, "give_back", lambda f=common.give_back: calls.append(f()))
+    batch = pa.RecordBatch.from_arrays([pa.array(["a", None, "bcd"])], ["text"])
+    assert [r for part in common.slices(iter([batch]), "text", 2) for r in part.column("text").to_pylist()] == ["a", None, "bcd"]
+    assert len(calls) == 2  # before the first batch and after the last
