@@ -5,9 +5,11 @@ of its 200-byte grams the one with the least hash, a choice made by the string
 alone. So only anchors whose gram occurs twice need a closer look. Where all
 surroundings (the strings that fall to the anchor) are equal they settle at once;
 where neither the text just before nor just after the gram has company, nothing
-is common. The others give one snippet for each different surrounding; all snippets of an anchor go to one shard, whose suffix array and
-permuted common prefixes tell which 400-byte strings start at two places. Spans
-go back to every occurrence of the surrounding.
+is common. The others give one snippet for each different surrounding; all snippets
+of an anchor go to one shard, whose suffix array, sorted to a depth of 400 bytes,
+tells which 400-byte strings start at two places. Spans go back to every occurrence
+of the surrounding. Texts that are not asked for, and anchors whose gram occurs once,
+are left out by marks of a bounded size before anything is shuffled.
 
 An anchor with more than ``most_snippets`` different surroundings does not go to
 one task: its 400-byte strings are hashed and grouped over the cluster instead.
@@ -29,12 +31,12 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..scratch import discard, materialize
-from .common import slices
-from .suffix_array import permuted_prefixes, sort_suffixes
+from .common import marked, perhaps_in, slices
+from .suffix_array import sort_to_depth
 
 LENGTH = 400
 GRAM = 200
@@ -42,10 +44,12 @@ GRAM = 200
 PASSAGE, WORD_GRAM = 51, 17
 SHARD_BYTES = 1 << 20
 MOST_SNIPPETS = 20_000
-#: Row ids that may be broadcast (8 bytes each) to pick the texts that snippets are cut from.
-BROADCAST_IDS = 500_000
 _BASE = 0x9E3779B97F4A7C15
 _SPAN = "struct<a:int,b:int>"
+#: The bits of a key that hold a place in a text.
+_PLACE = np.uint64((1 << 31) - 1)
+#: The longest strings that ``place`` has room for: pos * 2^32 + left * 2^16 + right.
+MOST_LENGTH = (1 << 16) - 1
 
 
 class AnchorFinder:
@@ -53,7 +57,6 @@ class AnchorFinder:
 
     def __init__(self, length: int = LENGTH, gram: int = GRAM):
         self.length, self.gram, self.window = length, gram, length - gram + 1
-        self.low_bits = (2 * self.window).bit_length()
         rng = np.random.default_rng(20240229)
         self.value = rng.integers(1, 1 << 63, 256, np.uint64) | np.uint64(1)
         self.power = np.ones(1, np.uint64)
@@ -74,7 +77,10 @@ class AnchorFinder:
 
     def spans(self, begin: np.ndarray, size: int | np.ndarray) -> np.ndarray:
         """Hashes of the parts that begin there and are so long."""
-        h = (self.total[begin + size] - self.total[begin]) * self.inverse[begin]
+        return self._mixed((self.total[begin + size] - self.total[begin]) * self.inverse[begin])
+
+    @staticmethod
+    def _mixed(h: np.ndarray) -> np.ndarray:
         h ^= h >> np.uint64(31)
         h *= np.uint64(0xBF58476D1CE4E5B9)
         h ^= h >> np.uint64(29)
@@ -86,68 +92,67 @@ class AnchorFinder:
     def find_in(self, values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """(position, gram hash, begin, end): all strings of the wanted length inside [begin, end) belong to the anchor.
 
-        A window of grams lies in one block of its width or in two neighbours, so its
-        least is the lesser of a block's tail and the next block's head. The low bits of
-        a key count from the first block's begin: among equal grams the leftmost is
-        taken, which depends on the string alone, never on where it stands.
+        The least of a window comes from leasts of shorter windows, doubled. The low bits of a
+        key count from the text's begin: among grams whose other bits are equal the leftmost
+        is taken, which depends on the string alone, never on where it stands.
         """
         n, none = len(values), np.empty(0, np.int64)
         if n < self.length:
             return none, none, none, none
         self.sum_up(values)
-        h = self.spans(np.arange(n - self.gram + 1), self.gram)
-        w, bits = self.window, np.uint64(self.low_bits)
-        low = (np.uint64(1) << bits) - np.uint64(1)
-        key = (h & ~low) | (np.arange(len(h)) % w).astype(np.uint64)
-        count = len(h) - w + 1  # windows
-        padded = np.full(-(-(len(h) + 1) // w) * w, (1 << 64) - 1, np.uint64)
-        padded[: len(h)] = key
-        padded = padded.reshape(-1, w)
-        tail = np.minimum.accumulate(padded[:, ::-1], axis=1)[:, ::-1].ravel()[:count]
-        head = np.minimum.accumulate(padded, axis=1).ravel()[w - 1 : w - 1 + count] + np.uint64(w)
-        least = np.minimum(tail, head)
-        at = np.arange(count)
-        place = at - at % w + (least & low).astype(np.int64)
+        m, w = n - self.gram + 1, self.window
+        h = self._mixed((self.total[self.gram :] - self.total[:m]) * self.inverse[:m])
+        least, reach = (h & ~_PLACE) | np.arange(m, dtype=np.uint64), 1
+        while 2 * reach <= w:
+            least = np.minimum(least[:-reach], least[reach:])
+            reach *= 2
+        count = m - w + 1  # windows
+        place = (np.minimum(least[:count], least[w - reach : w - reach + count]) & _PLACE).astype(np.int64)
         begin = np.concatenate([[0], np.flatnonzero(place[1:] != place[:-1]) + 1])
         end = np.append(begin[1:] - 1, count - 1) + self.length
-        return place[begin], (least[begin] >> bits).astype(np.int64), begin, end
+        return place[begin], h[place[begin]].view(np.int64), begin, end
 
 
 def _anchors(rows: DataFrame, length: int, gram: int) -> DataFrame:
-    """(gram, rid, pos, left, right, around, before, after): hashes of the surroundings and of what lies next to the gram."""
+    """(gram, rid, place, around, sides): hashes of the surroundings and (32 bits each) of what lies before and after the gram."""
     near = (length - gram) // 2
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         finder = AnchorFinder(length, gram)
-        digest = xxhash.xxh64_intdigest
+        digest, short = xxhash.xxh64_intdigest, xxhash.xxh32_intdigest
         for part in slices(batches, "text"):
-            cols: list[list] = [[] for _ in range(8)]
+            cols: list[list[np.ndarray]] = [[] for _ in range(5)]
             for rid, text in zip(part.column("rid").to_pylist(), part.column("text").to_pylist(), strict=True):
                 raw = (text or "").encode()
                 at, h, begin, end = finder.find(raw)
                 if not len(at):
                     continue
-                signed = lambda x: np.array(x, np.uint64).view(np.int64)
                 around = [digest(raw[b:e], p - b) for p, b, e in zip(at.tolist(), begin.tolist(), end.tolist(), strict=True)]
-                before = [digest(raw[max(p - near, 0) : p], 1) for p in at.tolist()]
-                after = [digest(raw[p + gram : p + gram + near], 2) for p in at.tolist()]
-                for col, x in zip(cols, (h, np.full(len(at), rid, np.int64), at, at - begin, end - at, signed(around), signed(before), signed(after)), strict=True):
+                sides = [short(raw[max(p - near, 0) : p], 1) << 32 | short(raw[p + gram : p + gram + near], 2) for p in at.tolist()]
+                place = at << 32 | (at - begin) << 16 | (end - at)
+                for col, x in zip(cols, (h, np.full(len(at), rid, np.int64), place, np.array(around, np.uint64).view(np.int64), np.array(sides, np.uint64).view(np.int64)), strict=True):
                     col.append(x)
             if cols[0]:
-                kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
-                names = ["gram", "rid", "pos", "left", "right", "around", "before", "after"]
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)).cast(k) for c, k in zip(cols, kinds, strict=True)], names)
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], ["gram", "rid", "place", "around", "sides"])
+
+    return rows.mapInArrow(find, "gram long, rid long, place long, around long, sides long")
+
 
-    return rows.mapInArrow(find, "gram long, rid long, pos int, left int, right int, around long, before long, after long")
+def _parts(place: str = "place") -> list[Column]:
+    """pos, left and right of a place."""
+    low = F.lit(0xFFFF).cast("long")
+    return [
+        F.shiftright(place, 32).cast("int").alias("pos"),
+        F.shiftright(place, 16).bitwiseAND(low).cast("int").alias("left"),
+        F.col(place).bitwiseAND(low).cast("int").alias("right"),
+    ]
 
 
 def _snippets(rows: DataFrame, reps: DataFrame) -> DataFrame:
     """(gram, around, copies, left, rid, pos, piece): the text around the places in ``reps``."""
     places = F.collect_list(F.struct("gram", "around", "copies", "left", "right", "pos"))
     wanted = reps.groupBy("rid").agg(places.alias("places"))
-    ids = materialize(reps.select("rid").distinct(), "rids")
-    few = ids.count() <= BROADCAST_IDS
-    text = rows.join(F.broadcast(ids) if few else ids, "rid", "left_semi").join(wanted, "rid")
+    text = perhaps_in(rows, reps, "rid", bits=True).join(wanted, "rid")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.binary())
@@ -187,18 +192,9 @@ def repeated_in_shard(shard: list[dict], length: int) -> list[tuple[int, int, li
     size = np.array([len(p) for p in pieces])
     start = np.concatenate([[0], np.cumsum(size + 1)[:-1]])
     raw = np.frombuffer(b"\xff".join(pieces) + b"\xff", np.uint8)
-    text = raw.astype(np.int64) + 2
-    text[start + size] = 1
-    text = np.append(text, 0)
     owner = np.repeat(np.arange(len(pieces)), size + 1)
     offset = np.arange(len(raw)) - start[owner]
-    room = np.append(np.maximum(size[owner] - offset, 0), 0)
-    sa = sort_suffixes(text, 258)
-    shared = permuted_prefixes(np.append(raw, np.uint8(0)), sa, room, length)
-    ranked = sa[room[sa] >= length]
-    group = np.cumsum(shared[ranked] < length)
-    if len(ranked):
-        group -= group[0]
+    ranked, group = sort_to_depth(raw, size[owner] - offset, length)
     whose = owner[ranked]
     rid = np.array([s["rid"] for s in shard])[whose]
     place = np.array([s["pos"] - s["left"] for s in shard])[whose] + offset[ranked]
@@ -275,21 +271,25 @@ def _by_grouping(snippets: DataFrame, length: int) -> DataFrame:
 
 def repeated_spans(rows: DataFrame, *, length: int = LENGTH, gram: int = GRAM, shard_bytes: int = SHARD_BYTES, most_snippets: int = MOST_SNIPPETS) -> DataFrame:
     """(rid, spans) of the rows (rid, text) that hold strings starting at two places; spans may overlap."""
-    anchors = materialize(_anchors(rows, length, gram), "anchors")
+    if length > MOST_LENGTH:
+        raise ValueError(f"length is at most {MOST_LENGTH}")
+    every = materialize(_anchors(rows, length, gram), "anchors")
+    # a gram that occurs once shares nothing: only the gram itself travels to tell
+    grams = materialize(every.groupBy("gram").agg(F.count("*").alias("c")).filter("c > 1").select("gram"), "grams")
+    anchors = materialize(perhaps_in(every, grams, "gram", bits=True), "repeated")
+    discard(every, grams)
     # equal surroundings become one row before grams meet, so a passage that very many texts share costs a row a task
-    groups = materialize(
-        anchors.groupBy("gram", "around").agg(F.count("*").alias("copies"), F.min(F.struct("rid", "pos", "left", "right", "before", "after")).alias("r")).select("gram", "around", "copies", "r.*"),
-        "groups",
-    )
+    groups = anchors.groupBy("gram", "around").agg(F.count("*").alias("copies"), F.min(F.struct("rid", "place", "sides")).alias("r"))
+    groups = materialize(groups.select("gram", "around", "copies", "r.rid", *_parts("r.place"), "r.sides"), "groups")
     # surroundings that occur twice are common throughout, whatever else the anchor's group holds
     doubles = groups.filter("copies > 1").select("gram", "around", F.array(F.struct((-F.col("left")).alias("a"), F.col("right").alias("b"))).alias("spans"))
     mixed = materialize(groups.groupBy("gram").agg(F.count("*").alias("kinds")).filter("kinds > 1").select("gram"), "mixed")
     reps = materialize(groups.join(mixed, "gram"), "alternatives")
     # a common string reaches over half of what a gram leaves free, before it or after it: without company there, nothing is common
-    sides = reps.select("gram", "around", F.explode(F.array("before", "after")).alias("side"))
+    sides = reps.select("gram", "around", F.explode(F.array(F.shiftright("sides", 32) * 2, F.col("sides").bitwiseAND(F.lit(0xFFFFFFFF)) * 2 + 1)).alias("side"))
     shared = materialize(sides.groupBy("gram", "side").agg(F.count("*").alias("c")).filter("c > 1").select("gram", "side"), "shared")
     company = sides.join(shared, ["gram", "side"]).select("gram", "around").distinct()
-    reps = materialize(reps.join(company, ["gram", "around"], "left_semi").drop("before", "after"), "reps")
+    reps = materialize(reps.join(company, ["gram", "around"], "left_semi").drop("sides"), "reps")
     many = materialize(reps.groupBy("gram").agg(F.count("*").alias("c")).filter(F.col("c") > most_snippets).select("gram"), "many")
     size = reps.agg(F.sum(F.col("left") + F.col("right")).alias("n")).first()["n"] or 0
     shards = max(1, -(-size // (2 * shard_bytes)))
@@ -302,7 +302,7 @@ def repeated_spans(rows: DataFrame, *, length: int = LENGTH, gram: int = GRAM, s
         )  # at most one gram in ``many`` for each ``most_snippets`` anchors
     marks = materialize(marks.unionByName(doubles), "marks")
     discard(groups, mixed, reps, shared, many, snippets)
-    placed = anchors.select("gram", "around", "rid", "pos").join(marks, ["gram", "around"]).select("rid", F.explode("spans").alias("s"), F.col("pos").alias("p"))
+    placed = anchors.select("gram", "around", "rid", F.shiftright("place", 32).cast("int").alias("p")).join(marks, ["gram", "around"]).select("rid", F.explode("spans").alias("s"), "p")
     placed = placed.select("rid", F.struct((F.col("p") + F.col("s.a")).alias("a"), (F.col("p") + F.col("s.b")).alias("b")).alias("s"))
     found = materialize(placed.groupBy("rid").agg(F.collect_set("s").alias("spans")), "spans")
     discard(anchors, marks)
@@ -353,7 +353,7 @@ def _windows(rows: DataFrame, wanted: DataFrame, words: int, gram: int) -> DataF
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c).view(np.int64)) for c in cols], ["h", "g", "rid"])
 
     grams = wanted.groupBy("rid").agg(F.collect_set("gram").alias("grams"))
-    return rows.join(grams, "rid").select("rid", "text", "grams").mapInArrow(emit, "h long, g long, rid long")
+    return perhaps_in(rows, wanted, "rid", bits=True).join(grams, "rid").select("rid", "text", "grams").mapInArrow(emit, "h long, g long, rid long")
 
 
 def _elsewhere(table: DataFrame, *keys: str) -> DataFrame:
@@ -365,7 +365,7 @@ def rows_with_passages(rows: DataFrame, *, words: int = PASSAGE, gram: int = WOR
     """(rid) of the rows (rid, text) that hold ``words`` words in a row which another row holds too."""
     anchors = materialize(_word_anchors(rows, words, gram), "word_anchors")
     grams = materialize(_elsewhere(anchors, "gram"), "word_grams")
-    common = materialize(anchors.join(grams, "gram"), "common")
+    common = materialize(perhaps_in(anchors, grams, "gram", bits=True).join(grams, "gram"), "common")
     alike = materialize(_elsewhere(common, "gram", "around"), "alike")
     sure = materialize(common.join(alike, ["gram", "around"]).select("rid").distinct(), "sure")
     # the others are known by their single strings, which only anchors that one of them holds can share
@@ -392,9 +392,12 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     rows = _numbered(docs, id_col, text_col)
     spans = repeated_spans(rows.select("rid", "text"), length=length, gram=gram, most_snippets=most_snippets)
     passages = rows_with_passages(rows.select("rid", "text")).withColumn("passage", F.lit(True))
-    joined = rows.join(spans, "rid", "left").join(passages, "rid", "left").select("doc_id", "text", "spans", F.coalesce("passage", F.lit(False)).alias("passage"))
-    kind = joined.schema["doc_id"].dataType.simpleString()
-    schema = f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, passage boolean" + (", kept binary" if with_bytes else "")
+    # only texts that lose something travel, to their spans; the digests of all then meet the flags
+    split = marked(rows, spans, "rid")
+    lose = split.filter("met").select("rid", "doc_id", "text").join(spans, "rid", "left")
+    whole = split.filter("NOT met").select("rid", "doc_id", "text", F.lit(None).cast(spans.schema["spans"].dataType).alias("spans"))
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    schema = f"rid long, doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if with_bytes else "")
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, "text"):
@@ -410,8 +413,10 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
                 out.append((len(raw), len(raw) - len(rest), len(gone), hashlib.sha256(rest).hexdigest(), rest))
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary())
             *cols, kept = [pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)]
-            names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "passage"]
-            cols = [part.column("doc_id"), *cols, part.column("passage")]
+            names = ["rid", "doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
+            cols = [part.column("rid"), part.column("doc_id"), *cols]
             yield pa.RecordBatch.from_arrays([*cols, kept], [*names, "kept"]) if with_bytes else pa.RecordBatch.from_arrays(cols, names)
 
-    return joined.mapInArrow(remove, schema)
+    digests = whole.mapInArrow(remove, schema).union(lose.mapInArrow(remove, schema)).join(passages, "rid", "left")
+    names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
+    return digests.select(*names, F.coalesce("passage", F.lit(False)).alias("passage"), *(["kept"] if with_bytes else []))

@@ -6,6 +6,10 @@ sorted again by recursion; the other suffixes follow by two induction scans. A
 scan moves whole waves of a bucket at once: what a wave induces into later
 buckets keeps its order, so a wave is one stable sort by character. Where names
 are many (the recursion) buckets are tiny and plain loops take over.
+
+Where only a bounded number of bytes counts, ``sort_to_depth`` gives the same order up
+to that depth: ranks by 8 bytes are doubled, and a round ranks only the suffixes that a
+later round asks for.
 """
 
 from __future__ import annotations
@@ -177,3 +181,32 @@ def permuted_prefixes(data: np.ndarray, sa: np.ndarray, room: np.ndarray, most:
         k += 8
         out[at] = np.minimum(k, cap)
     return out
+
+
+def sort_to_depth(data: np.ndarray, room: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+    """Suffixes that have ``depth`` bytes in their piece, ordered by these bytes, and a number for each that equal bytes share.
+
+    ``data`` are bytes, ``room[i]`` is what is left of the piece that holds position i.
+    """
+    first = min(8, depth)
+    depths = [first]
+    while depths[-1] < depth:
+        depths.append(min(2 * depths[-1], depth))
+    asked = [np.flatnonzero(room >= depth)]
+    for m, k in zip(depths[:0:-1], depths[-2::-1], strict=True):
+        mark = np.zeros(len(data), bool)
+        mark[asked[-1]] = mark[asked[-1] + (m - k)] = True
+        asked.append(np.flatnonzero(mark))
+    at = asked.pop()
+    padded = np.concatenate([data.astype(np.uint8), np.zeros(8, np.uint8)])
+    key = np.ndarray((len(data),), ">u8", padded, strides=(1,))[at].astype(np.uint64) >> np.uint64(64 - 8 * first)
+    rank = np.zeros(len(data), np.uint64)
+    for m, k in zip([*depths[1:], 0], depths, strict=True):
+        order = np.argsort(key)
+        ordered = key[order]
+        number = np.cumsum(np.concatenate([[0], ordered[1:] != ordered[:-1]])) if len(at) else np.zeros(0, np.int64)
+        if m:
+            rank[at[order]] = number.astype(np.uint64)
+            at = asked.pop()
+            key = rank[at] << np.uint64(32) | rank[at + (m - k)]
+    return at[order], number
