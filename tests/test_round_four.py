@@ -97,3 +97,24 @@ def test_a_seed_may_go_on_in_the_next_batch():
     batches = (pa.RecordBatch.from_arrays([pa.array([x[k] for x in part], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.float64()))], ["seed", "node", "mass"]) for part in parts)
     got = [(s, n.tolist(), m.tolist()) for s, n, m in cluster._by_seed(batches)]
     assert got == [(1, [10, 11, 12], [0.5, 0.25, 0.25]), (2, [20], [1.0]), (3, [30], [1.0])]
+
+
+@pytest.mark.parametrize("most", [1, 3, 10**6])
+def test_rounds_over_all_entries_look_shares_up_by_slot(monkeypatch, most):
+    """Entries of a node with equal weights are one slot; rows may be empty, and nodes may gain nothing."""
+    g = _random(80, 900, most)
+    keep = np.arange(80) % 9 != 0  # rows that are not there, as in a graph of fetched rows
+    entry = np.concatenate([np.arange(a, b) for a, b, k in zip(g.start[:-1], g.start[1:], keep, strict=True) if k])
+    entry = entry[g.near[entry] != 7]
+    row = np.repeat(np.arange(80), np.diff(g.start))[entry]
+    wdeg = np.bincount(row, weights=g.weight[entry], minlength=80).astype(np.int64)
+    g = kernel.Csr(g.nodes, np.searchsorted(row, np.arange(81)), g.near[entry], g.weight[entry], wdeg, int(wdeg.sum()))
+    monkeypatch.setattr(kernel, "PART", 64)
+    active = np.flatnonzero(keep)[::2]
+    rest = np.random.default_rng(1).integers(1, 10**9, len(active))
+    ends = []
+    for rounds in (0, kernel.ROUNDS_BEFORE):
+        g.dense_rounds = rounds
+        ends.append([x.tolist() for x in kernel._send_all(g, active, rest)])
+    assert ends[0] == ends[1] and sum(ends[1][0]) == sum(ends[1][1]) > 0
+    assert len(g.columns().owner) == len(np.unique(row * (most + 1) + g.weight)) and ends[1][1][7] == 0
