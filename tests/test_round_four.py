@@ -57,11 +57,12 @@ def test_a_sweep_ends_where_its_first_minimum_is_settled(monkeypatch):
 
 def test_entries_are_ordered_alike_as_one_number_or_by_place():
     rng = np.random.default_rng(2)
-    row, near, weight = rng.integers(0, 50, 400), rng.permutation(400) % 50, rng.integers(0, 9, 400)
+    row, near, weight = rng.integers(0, 50, 400), rng.permutation(400) % 50, np.append(0, rng.integers(0, 9, 399))
     pairs = np.unique(row * 50 + near, return_index=True)[1]
     row, near, weight = row[pairs][::-1], near[pairs][::-1], weight[pairs][::-1]
-    one, by_place = kernel._in_order(row, near, weight, 50), kernel._in_order(row, near, weight, 1 << 31)
-    assert all(a.tolist() == b.tolist() for a, b in zip(one, by_place, strict=True))
+    one, by_place = kernel._in_order(row, near, weight, 50), kernel._in_order(row, near, weight - 1, 50)
+    assert one[0].tolist() == by_place[0].tolist() and one[1].tolist() == by_place[1].tolist()  # a weight below 0 has no place in the number
+    assert one[2].tolist() == (by_place[2] + 1).tolist() and one[1].dtype == one[2].dtype == np.int32
 
 
 def test_kinds_of_triangles_are_found_in_one_pass(spark, monkeypatch):
